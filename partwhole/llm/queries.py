@@ -7,7 +7,7 @@ from collections.abc import Callable
 from partwhole import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import simhash, tokens
+from . import secrets, simhash, tokens
 from .common import table
 
 
@@ -20,5 +20,9 @@ def op2_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.read_shards(shards)
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_simhash, op2_token_ids)}
-ORACLES: dict[str, str] = {}
+def op3_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.secrets(table(spark, sf_dir, "documents"))
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_simhash, op2_token_ids, op3_secrets)}
+ORACLES: dict[str, str] = {"op3_secrets": secrets.oracle()}
