@@ -7,7 +7,7 @@ from collections.abc import Callable
 from partwhole import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, secrets, simhash, tokens
+from . import decontaminate, pii, secrets, simhash, tokens
 from .common import table
 
 
@@ -28,5 +28,9 @@ def op4_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_simhash, op2_token_ids, op3_secrets, op4_decontamination)}
+def op5_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.personal_data(table(spark, sf_dir, "documents"))
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_simhash, op2_token_ids, op3_secrets, op4_decontamination, op5_personal_data)}
 ORACLES: dict[str, str] = {"op3_secrets": secrets.oracle()}
