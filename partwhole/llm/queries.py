@@ -7,7 +7,7 @@ from collections.abc import Callable
 from partwhole import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, pii, secrets, simhash, tokens
+from . import decontaminate, pii, secrets, simhash, tokens, toxicity
 from .common import table
 
 
@@ -32,5 +32,10 @@ def op5_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.personal_data(table(spark, sf_dir, "documents"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_simhash, op2_token_ids, op3_secrets, op4_decontamination, op5_personal_data)}
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.scores(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_simhash, op2_token_ids, op3_secrets, op4_decontamination, op5_personal_data, op6_toxicity)}
 ORACLES: dict[str, str] = {"op3_secrets": secrets.oracle()}
