@@ -7,7 +7,7 @@ from collections.abc import Callable
 from partwhole import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, pii, secrets, simhash, tokens, toxicity
+from . import decontaminate, pieces, pii, secrets, simhash, tokens, toxicity
 from .common import table
 
 
@@ -37,5 +37,9 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.scores(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_simhash, op2_token_ids, op3_secrets, op4_decontamination, op5_personal_data, op6_toxicity)}
+def op9_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pieces.encoded(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_simhash, op2_token_ids, op3_secrets, op4_decontamination, op5_personal_data, op6_toxicity, op9_pieces)}
 ORACLES: dict[str, str] = {"op3_secrets": secrets.oracle()}

@@ -15,8 +15,10 @@ Spark reads can hold them; :func:`export_shards` puts them into plain files.
 
 from __future__ import annotations
 
+import re
 import struct
 import zlib
+from array import array
 from collections.abc import Iterator
 from pathlib import Path
 
@@ -90,6 +92,24 @@ class Shard:
         return self.read(int(self.first[k]), int(self.first[k + 1]))
 
 
+class Memo(dict):
+    """Results of a function by text, in two generations: what is still used outlives a full memo."""
+
+    def __init__(self, make, limit: int = 500_000, longest: int = 100):
+        self.make, self.limit, self.longest, self.before = make, limit, longest, {}
+
+    def __missing__(self, key: str) -> bytes:
+        out = self.before.get(key)
+        if out is None:
+            out = self.make(key)
+        if len(key) <= self.longest:
+            if len(self) >= self.limit:
+                self.before = dict(self)
+                self.clear()
+            self[key] = out
+        return out
+
+
 class ByteLevelEncoder:
     """Byte-level BPE of the ``tokenizers`` library behind a bounded memo of word pieces.
 
@@ -97,7 +117,6 @@ class ByteLevelEncoder:
     text falls apart there and equal pieces are encoded once for each worker.
     """
 
-    LIMIT = 600_000
     _loaded: dict[str, ByteLevelEncoder] = {}
 
     def __init__(self, path: str):
@@ -112,27 +131,9 @@ class ByteLevelEncoder:
         other = iter(range(256, 512))
         self.alphabet = {b: chr(b if b in shown else next(other)) for b in range(256)}
         self.split = regex.compile(r"(?<=\S)(?= \S)").split
-        self.spaces = regex.compile(r"\s\s").search
-        encoder = self
-
-        class Pieces(dict):
-            def __missing__(self, piece: str) -> bytes:
-                if len(self) >= encoder.LIMIT:
-                    self.clear()
-                out = encoder.piece(" " + piece)
-                if len(piece) < 200:
-                    self[piece] = out
-                return out
-
-        class Words(dict):
-            def __missing__(self, word: str) -> bytes:
-                if len(self) >= encoder.LIMIT:
-                    self.clear()
-                raw = "".join(map(encoder.alphabet.__getitem__, word.encode("utf-8", "replace")))
-                out = self[word] = np.array([t.id for t in encoder.model.tokenize(raw)], "<u4").tobytes()
-                return out
-
-        self.known, self.parts = Pieces(), Words()
+        self.spaces = re.compile(r"\s\s").search
+        self.ascii = {b: self.alphabet[b] for b in [*range(33), 127]}
+        self.known, self.parts = Memo(lambda p: self.piece(" " + p)), Memo(self.word)
 
     @classmethod
     def load(cls, path: str) -> ByteLevelEncoder:
@@ -140,9 +141,12 @@ class ByteLevelEncoder:
             cls._loaded[path] = cls(path)
         return cls._loaded[path]
 
+    def word(self, word: str) -> bytes:
+        """Ids of one word of the pre-tokenizer, as little-endian unsigned 32-bit integers."""
+        raw = word.translate(self.ascii) if word.isascii() else "".join(map(self.alphabet.__getitem__, word.encode("utf-8", "replace")))
+        return array("I", [t.id for t in self.model.tokenize(raw)]).tobytes()
+
     def piece(self, piece: str) -> bytes:
-        if len(piece) > 200:  # rare and not worth keeping
-            return np.array(self.whole.encode(piece, add_special_tokens=False).ids, "<u4").tobytes()
         return b"".join(map(self.parts.__getitem__, self.words(piece)))
 
     def encode(self, text: str) -> np.ndarray:
