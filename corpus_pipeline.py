@@ -1,17 +1,58 @@
-"""Cleaning pipeline over ``documents``."""
+"""Cleaning pipeline over ``documents``: five stages, each written as Parquet and read again.
+
+Every stage but the last returns the columns it was given; the last adds the
+ids of the cleaned text. No stage is expressible in SQL as a whole, so the
+stages are tested against brute-force versions.
+"""
 
 from __future__ import annotations
 
+from partwhole import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from partwhole.llm import decontaminate, pieces, pii, simhash, toxicity
+from partwhole.llm.common import table, written
+
+
+def toxicity_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that score under 0.5; the classifier learns from the documents it is given."""
+    return toxicity.without_toxic(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each SimHash group."""
+    return simhash.keep_one(docs)
+
+
+def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold no benchmark item."""
+    return decontaminate.clean(docs, table(spark, sf_dir, "benchmark"))
+
+
+def redaction(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Personal data replaced by its kind; ``n_chars`` follows the text."""
+    return pii.redact(docs).withColumn("n_chars", F.char_length("text").cast("long")).select(*docs.columns)
+
+
+def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The documents with the piece ids of their texts."""
+    return pieces.with_ids(docs, _tokenizer_assets.path("piece_bpe_32k.model"))
+
 
-from partwhole.llm.common import written
+STAGES = [
+    ("toxicity", toxicity_filter),
+    ("near-duplicates", near_duplicates),
+    ("decontamination", decontamination),
+    ("personal-data", redaction),
+    ("encoding", encoding),
+]
 
-STAGES: list = []
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs = table(spark, sf_dir, "documents")
     for _, stage in STAGES:
         docs = written(stage(spark, docs, sf_dir))
     return docs
