@@ -7,7 +7,7 @@ from collections.abc import Callable
 from partwhole import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, neighbours, pieces, pii, scoring, secrets, simhash, tokens, toxicity
+from . import decontaminate, neighbours, pieces, pii, repeats, scoring, secrets, simhash, tokens, toxicity
 from .common import table
 
 
@@ -49,5 +49,9 @@ def op9_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pieces.encoded(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_simhash, op2_token_ids, op3_secrets, op4_decontamination, op5_personal_data, op6_toxicity, op7_embeddings, op8_pseudo_likelihood, op9_pieces)}
+def op10_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.without_repeats(table(spark, sf_dir, "documents")).drop("kept")
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_simhash, op2_token_ids, op3_secrets, op4_decontamination, op5_personal_data, op6_toxicity, op7_embeddings, op8_pseudo_likelihood, op9_pieces, op10_repeats)}
 ORACLES: dict[str, str] = {"op3_secrets": secrets.oracle(), "op7_embeddings": neighbours.oracle()}
