@@ -316,12 +316,12 @@ def v3(sp: SparkSession, d: str) -> DataFrame:
 ORDER = ["linenumber", "returnflag"]
 BYKEY = "PARTITION BY linestatus ORDER BY linenumber, returnflag"
 add("w_running_share", lambda sp, d: frames.running_share(v3(sp, d), ["linestatus"], ORDER), f"SELECT *, round(sum(pct) OVER ({BYKEY} ROWS UNBOUNDED PRECEDING), 9) AS running FROM ({V3})")
-WIN = Window.partitionBy("linestatus").orderBy("linenumber")
-add("w_rank_dense_rownum_ntile", lambda sp, d: v3(sp, d).select(*E3, F.rank().over(WIN).alias("r"), F.dense_rank().over(WIN).alias("dr"), F.row_number().over(WIN.orderBy(*ORDER)).alias("rn"), F.ntile(4).over(WIN.orderBy(*ORDER)).alias("q")), f"SELECT linestatus, linenumber, returnflag, CAST(rank() OVER (PARTITION BY linestatus ORDER BY linenumber) AS INTEGER) AS r, CAST(dense_rank() OVER (PARTITION BY linestatus ORDER BY linenumber) AS INTEGER) AS dr, CAST(row_number() OVER ({BYKEY}) AS INTEGER) AS rn, CAST(ntile(4) OVER ({BYKEY}) AS INTEGER) AS q FROM ({V3})")
-FULL = Window.partitionBy("linestatus").orderBy(*ORDER)
-add("w_lag_lead_first_last", lambda sp, d: v3(sp, d).select(*E3, F.lag("pct").over(FULL).alias("before"), F.lead("pct").over(FULL).alias("after"), F.first("pct").over(FULL).alias("first"), F.last("pct").over(FULL.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("last")), f"SELECT linestatus, linenumber, returnflag, lag(pct) OVER ({BYKEY}) AS before, lead(pct) OVER ({BYKEY}) AS after, first_value(pct) OVER ({BYKEY}) AS first, last_value(pct) OVER ({BYKEY} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS last FROM ({V3})")
+WIN = lambda: Window.partitionBy("linestatus").orderBy("linenumber")
+add("w_rank_dense_rownum_ntile", lambda sp, d: v3(sp, d).select(*E3, F.rank().over(WIN()).alias("r"), F.dense_rank().over(WIN()).alias("dr"), F.row_number().over(WIN().orderBy(*ORDER)).alias("rn"), F.ntile(4).over(WIN().orderBy(*ORDER)).alias("q")), f"SELECT linestatus, linenumber, returnflag, CAST(rank() OVER (PARTITION BY linestatus ORDER BY linenumber) AS INTEGER) AS r, CAST(dense_rank() OVER (PARTITION BY linestatus ORDER BY linenumber) AS INTEGER) AS dr, CAST(row_number() OVER ({BYKEY}) AS INTEGER) AS rn, CAST(ntile(4) OVER ({BYKEY}) AS INTEGER) AS q FROM ({V3})")
+FULL = lambda: Window.partitionBy("linestatus").orderBy(*ORDER)
+add("w_lag_lead_first_last", lambda sp, d: v3(sp, d).select(*E3, F.lag("pct").over(FULL()).alias("before"), F.lead("pct").over(FULL()).alias("after"), F.first("pct").over(FULL()).alias("first"), F.last("pct").over(FULL().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("last")), f"SELECT linestatus, linenumber, returnflag, lag(pct) OVER ({BYKEY}) AS before, lead(pct) OVER ({BYKEY}) AS after, first_value(pct) OVER ({BYKEY}) AS first, last_value(pct) OVER ({BYKEY} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS last FROM ({V3})")
 add("w_range_frame", lambda sp, d: load(sp, d, "events").groupBy("event_type", F.datediff("ts", F.lit("2024-01-01")).alias("day")).agg(F.count(F.lit(1)).alias("n")).select("event_type", "day", F.sum("n").over(Window.partitionBy("event_type").orderBy("day").rangeBetween(-6, 0)).alias("week")), "SELECT event_type, day, CAST(sum(n) OVER (PARTITION BY event_type ORDER BY day RANGE BETWEEN 6 PRECEDING AND CURRENT ROW) AS BIGINT) AS week FROM (SELECT event_type, CAST(date_diff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS INTEGER) AS day, count(*) AS n FROM events GROUP BY ALL)")
-add("w_percent_rank_cume_dist", lambda sp, d: v3(sp, d).select(*E3, F.round(F.percent_rank().over(FULL), 9).alias("pr"), F.round(F.cume_dist().over(FULL), 9).alias("cd")), f"SELECT linestatus, linenumber, returnflag, round(percent_rank() OVER ({BYKEY}), 9) AS pr, round(cume_dist() OVER ({BYKEY}), 9) AS cd FROM ({V3})")
+add("w_percent_rank_cume_dist", lambda sp, d: v3(sp, d).select(*E3, F.round(F.percent_rank().over(FULL()), 9).alias("pr"), F.round(F.cume_dist().over(FULL()), 9).alias("cd")), f"SELECT linestatus, linenumber, returnflag, round(percent_rank() OVER ({BYKEY}), 9) AS pr, round(cume_dist() OVER ({BYKEY}), 9) AS cd FROM ({V3})")
 add("o_sort", lambda sp, d: v3(sp, d).orderBy(*E3), V3)
 add("o_limit", lambda sp, d: v3(sp, d).orderBy(*E3).limit(5), f"SELECT * FROM ({V3}) ORDER BY linestatus, linenumber, returnflag LIMIT 5")
 add("o_topk", lambda sp, d: frames.top_cells(v3(sp, d), ["linestatus"], [F.desc("pct"), *ORDER], 3), f"SELECT * FROM (SELECT *, CAST(row_number() OVER (PARTITION BY linestatus ORDER BY pct DESC, linenumber, returnflag) AS INTEGER) AS rank FROM ({V3})) WHERE rank <= 3")
