@@ -8,9 +8,13 @@ from collections.abc import Callable
 from dataclasses import dataclass
 from statistics import median
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .operators.vertical import cells, join_totals, keys_of, measures
+from .sources.storage import insert
+from .spec import Vertical, share
+
 
 @dataclass(frozen=True)
 class CostReport:
@@ -55,3 +59,37 @@ def largest_error(result: DataFrame, groups: tuple[str, ...], pct: str) -> float
     """Largest distance of a group's sum of shares from 1; groups of NULLs do not count."""
     sums = result.groupBy(*groups).agg(F.sum(pct).alias("s")).where("s IS NOT NULL")
     return sums.agg(F.max(F.abs(F.col("s") - 1))).first()[0] or 0.0
+
+
+def phases(fact: DataFrame, group_by: tuple[str, ...], term: Vertical, update: bool = False) -> dict[str, float]:
+    """Share of the time spent on cells, totals and result when each step is written, as ``{step: share}``.
+
+    With ``update`` the result replaces the table of cells: files cannot change in
+    place, so all columns of all cells are written again.
+    """
+    groups, named = keys_of(group_by, term), measures([term])
+    times = {}
+
+    def step(name: str, make: Callable[[], DataFrame]) -> DataFrame:
+        began = time.perf_counter()
+        out = insert(make())
+        times[name] = time.perf_counter() - began
+        return out
+
+    column = named[term.measure]
+    held = step("cells", lambda: cells(fact, group_by, [term]))
+    totals = step("totals", lambda: held.groupBy(*groups).agg(F.sum(column).alias("_whole")))
+    divided = join_totals(held, totals, groups).withColumn(term.alias, share(F.col(column), F.col("_whole")))
+    step("result", lambda: divided if update else divided.select(*group_by, term.alias))
+    return {k: v / sum(times.values()) for k, v in times.items()}
+
+
+def shuffled_bytes(spark: SparkSession) -> tuple[int, int]:
+    """Bytes written to shuffles and spilled to disk by all stages the session still lists."""
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None)
+    listed = [stages.apply(i) for i in range(stages.size())]
+    return sum(s.shuffleWriteBytes() for s in listed), sum(s.diskBytesSpilled() for s in listed)
+
+
+def speedup(baseline: CostReport, other: CostReport) -> float:
+    return baseline.seconds / other.seconds

@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from partwhole.catalog import EXAMPLE, WEEK, DAYS, WEEK_ROWS
-from partwhole.metrics import aggregations, largest_error, measure_run, plan_text, slot_tests
+from partwhole.metrics import aggregations, largest_error, measure_run, phases, plan_text, shuffled_bytes, slot_tests, speedup
 from partwhole.operators import frames, gaps
 from partwhole.operators.horizontal import horizontal, rejoin, slots
 from partwhole.operators.lattice import lattice, plan_lattice
@@ -207,3 +207,12 @@ def test_brute_force(spark):
 def test_round_to_100(week):
     v = vertical(week, ("store", "day"), [Vertical("amount", ("day",))])
     assert {r.s for r in frames.round_to_100(v, ["store"], ["day"]).groupBy("store").agg(F.sum("units").alias("s")).collect()} == {100}
+
+
+def test_measures(spark, cities):
+    for update in (False, True):
+        shares = phases(cities, ("state", "city"), CITY, update)
+        assert list(shares) == ["cells", "totals", "result"] and sum(shares.values()) == pytest.approx(1)
+    a = measure_run(lambda: vertical(cities, ("state", "city"), [CITY]), 1)
+    assert speedup(a, a) == 1 and a.exchanges >= 1 and a.aggregates >= 2
+    assert min(shuffled_bytes(spark)) >= 0
