@@ -30,7 +30,8 @@ from pyspark.sql import functions as F
 from .common import id_text
 
 SYMBOLS, SPAN, DECAY = 64, 7, 0.5
-KEEP = 400_000  # remembered word decisions in a worker
+KEEP = 250_000  # remembered word decisions in a worker
+SLICE = 256  # documents whose words are held at once
 LONG = 64  # longer words are scored by overlapping parts of this length
 INNER = re.compile(r"[\W_]+")
 TOP = 3
@@ -156,6 +157,15 @@ class Model:
         best = [1 / (1 + math.exp(min(30.0, -3 * (d - self.cut)))) for d in heapq.nlargest(TOP, decisions)]
         return best + [0.0] * (TOP - len(best))
 
+    def rate(self, texts: list[str | None]) -> np.ndarray:
+        """Scores of texts; decisions of words stay with the worker."""
+        bags = [set(words_of(t or "")) for t in texts]
+        if len(self.known) > KEEP:
+            self.known.clear()
+        new = list(set().union(*bags).difference(self.known))
+        self.known.update(zip(new, self.decide(new).tolist(), strict=True))
+        return self.score(np.array([self.top(list(map(self.known.__getitem__, w))) for w in bags]).reshape(-1, TOP))
+
     def score(self, tops: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(tops @ self.weights[:TOP] + self.weights[TOP], -30, 30)))
 
@@ -271,21 +281,19 @@ def train(docs: DataFrame, labels: DataFrame, most: int = 3000, id_col: str = "d
     return fit(list(zip(rows.text, rows.y, strict=True)))
 
 
+def sliced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for b in batches:
+        for i in range(0, len(b), SLICE):
+            yield b.slice(i, SLICE)
+
+
 def scores(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, held_out, score, predicted`` per input row; a null id is not held out, a null text is empty."""
     shared = docs.sparkSession.sparkContext.broadcast(model)  # a fixed-size table
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = shared.value
-        known = m.known
-        for b in batches:
-            bags = [set(words_of(t or "")) for t in b.column(1).to_pylist()]
-            if len(known) > KEEP:
-                known.clear()
-            new = list(set().union(*bags).difference(known)) if bags else []
-            known.update(zip(new, m.decide(new).tolist(), strict=True))
-            tops = np.array([m.top(list(map(known.__getitem__, w))) for w in bags]).reshape(-1, TOP)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(m.score(tops))], names=["doc_id", "score"])
+        for b in sliced(batches):
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(shared.value.rate(b.column(1).to_pylist()))], names=["doc_id", "score"])
 
     out = id_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, score double")
     held = F.coalesce(F.expr("crc32(CAST(CAST(doc_id AS string) AS binary)) % 5 = 0"), F.lit(False))
@@ -298,15 +306,7 @@ def without_toxic(docs: DataFrame, model: Model, text_col: str = "text") -> Data
     at = docs.columns.index(text_col)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = shared.value
-        known = m.known
-        for b in batches:
-            bags = [set(words_of(t or "")) for t in b.column(at).to_pylist()]
-            if len(known) > KEEP:
-                known.clear()
-            new = list(set().union(*bags).difference(known)) if bags else []
-            known.update(zip(new, m.decide(new).tolist(), strict=True))
-            tops = np.array([m.top(list(map(known.__getitem__, w))) for w in bags]).reshape(-1, TOP)
-            yield b.filter(pa.array(m.score(tops) < 0.5))
+        for b in sliced(batches):
+            yield b.filter(pa.array(shared.value.rate(b.column(at).to_pylist()) < 0.5))
 
     return docs.mapInArrow(run, docs.schema)
