@@ -193,7 +193,8 @@ def disguised(word: str) -> list[str]:
 
 def fit(rows: list[tuple[str, int]], landmarks: int = 192, rounds: int = 3, negatives: int = 6000) -> Model:
     """Fits on (text, 0 or 1) rows. Without both classes every score is the share of label 1."""
-    bags = [([words_of(s) for s in re.split(r"[.!?\n]+", t or "")], y) for t, y in rows]
+    one: dict[str, str] = {}  # equal words share one string
+    bags = [([[one.setdefault(w, w) for w in words_of(s)] for s in re.split(r"[.!?\n]+", t or "")], y) for t, y in rows]
     share = float(np.mean([y for _, y in rows])) if rows else 0.0
     flat = np.zeros(TOP + 1)
     flat[TOP] = np.log((share + 1e-3) / (1 - share + 1e-3))
