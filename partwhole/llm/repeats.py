@@ -28,7 +28,7 @@ from .common import id_text, written
 LENGTH, ANCHOR = 200, 64
 SPAN = LENGTH - ANCHOR + 1  # anchors inside one string
 ODD = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)  # bases of the two hashes
-BUCKET, SHARDS = 1 << 20, 4  # bytes merged at once, transforms they are cut into
+BUCKET, SHARDS = 1 << 17, 3  # bytes merged at once, small enough for a core's cache; transforms they are cut into
 
 
 class Powers:
@@ -58,35 +58,72 @@ def prefix(data: np.ndarray, which: int) -> np.ndarray:
     return np.concatenate([[np.uint64(0)], np.cumsum((data.astype(np.uint64) + np.uint64(1)) * up[: len(data)])])
 
 
-def anchors(data: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Places, hashes of the anchors there, hashes of their surroundings; none for texts under LENGTH bytes."""
-    n = len(data)
+def anchors(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of all texts together: index of the text, place, hash of the anchor there, hash of its surroundings.
+
+    The least hash of every window is a sliding minimum from minima within
+    blocks; the place is in the low bits, so of equal hashes the first one counts.
+    """
+    data = np.frombuffer(b"".join(texts), np.uint8)
+    sizes = np.array([len(t) for t in texts], np.int64)
+    n, ends = len(data), np.cumsum(sizes)
     if n < LENGTH:
-        return np.empty(0, np.int32), np.empty(0, np.int64), np.empty(0, np.int64)
+        return np.empty(0, np.int64), np.empty(0, np.int32), np.empty(0, np.int64), np.empty(0, np.int64)
     sums = prefix(data, 0)
     grams = mixed((sums[ANCHOR:] - sums[:-ANCHOR]) * POWERS[0].down[: n - ANCHOR + 1])
-    found = []
-    for a in range(0, n - LENGTH + 1, 1 << 15):
-        part = grams[a : a + (1 << 15) + SPAN - 1]
-        least = np.lib.stride_tricks.sliding_window_view(part, SPAN).argmin(1)
-        found.append(np.unique(least + np.arange(len(least))) + a)
-    at = np.unique(np.concatenate(found))
-    lo, hi = np.maximum(at - (LENGTH - ANCHOR), 0), np.minimum(at + LENGTH, n)
+    bits = np.uint64(max(1, int(n).bit_length()))
+    low = (np.uint64(1) << bits) - np.uint64(1)
+    rows = -(-len(grams) // SPAN)
+    keyed = np.full(rows * SPAN, np.iinfo(np.uint64).max, np.uint64)
+    keyed[: len(grams)] = (grams & ~low) | np.arange(len(grams), dtype=np.uint64)
+    keyed = keyed.reshape(rows, SPAN)
+    before = np.minimum.accumulate(keyed, axis=1).ravel()
+    after = np.minimum.accumulate(keyed[:, ::-1], axis=1)[:, ::-1].ravel()
+    windows = n - LENGTH + 1
+    least = (np.minimum(after[:windows], before[SPAN - 1 : SPAN - 1 + windows]) & low).astype(np.int64)
+    whole = np.repeat(ends - LENGTH, sizes)[:windows] >= np.arange(windows)  # windows that end inside their text
+    least = least[whole]
+    at = least[np.flatnonzero(np.diff(least, prepend=-1))]
+    text = np.searchsorted(ends, at, "right")
+    start = (ends - sizes)[text]
+    lo, hi = np.maximum(at - (LENGTH - ANCHOR), start), np.minimum(at + LENGTH, ends[text])
     other = prefix(data, 1)
     around = mixed((other[hi] - other[lo]) * POWERS[1].down[lo] + (at - lo).astype(np.uint64) * np.uint64(ODD[0]) + (hi - at).astype(np.uint64))
-    return at.astype(np.int32), grams[at].view(np.int64), around.view(np.int64)
+    return text, (at - start).astype(np.int32), grams[at].view(np.int64), around.view(np.int64)
+
+
+WIDE = 8  # bytes in a symbol of the transforms: every step refines by so many
 
 
-def transform(text: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Order of the rotations of ``text`` by at least their first LENGTH symbols, and the symbol before each."""
-    rank, step = text.astype(np.int64), 1
+def wide_symbols(parts: list[np.ndarray]) -> list[np.ndarray]:
+    """At every place of each cyclic text the rank of the WIDE symbols that start there, ranked over all texts."""
+    ends = np.cumsum([len(t) for t in parts])[:-1]
+    step = 1
+    while step < WIDE:
+        top = max(int(t.max()) for t in parts) + 1
+        known, ranks = np.unique(np.concatenate([t * top + np.roll(t, -step) for t in parts]), return_inverse=True)
+        parts, step = np.split(ranks.astype(np.int64), ends), 2 * step
+    return [t.astype(np.uint16 if len(known) <= 1 << 16 else np.int32) for t in parts]
+
+
+def transform(text: np.ndarray, stride: int = 1) -> tuple[np.ndarray, np.ndarray]:
+    """Order of the rotations of a cyclic text by at least LENGTH places, and the symbol before each.
+
+    A symbol stands for ``stride`` places, so the one before a rotation starts ``stride`` earlier.
+    """
+    rank, step = text.astype(np.int64), stride
     while step < LENGTH:
-        rank = np.unique(rank * (rank.max() + 1) + np.roll(rank, -step), return_inverse=True)[1]
+        pair = rank * (int(rank.max()) + 1) + np.roll(rank, -step)
+        order = np.argsort(pair)
+        ranked = pair[order]
+        fresh = np.zeros(len(pair), np.int64)
+        np.cumsum(ranked[1:] != ranked[:-1], out=fresh[1:])
+        rank[order] = fresh
         step *= 2
-        if rank.max() + 1 == len(rank):
+        if fresh[-1] + 1 == len(rank):
             break
-    order = np.argsort(rank, kind="stable")
-    return order, text[order - 1]
+    order = np.argsort(rank)
+    return order, text[order - stride]
 
 
 def merge(transforms: list[np.ndarray], steps: int = LENGTH) -> tuple[np.ndarray, np.ndarray]:
@@ -94,20 +131,21 @@ def merge(transforms: list[np.ndarray], steps: int = LENGTH) -> tuple[np.ndarray
 
     Row i of the result is the next unused row of transform ``interleave[i]``.
     """
-    symbols = np.concatenate(transforms)
-    source = np.repeat(np.arange(len(transforms), dtype=np.uint8), [len(t) for t in transforms])
-    first = np.zeros(len(source), bool)
-    first[:1] = True
-    at = np.empty(len(source), symbols.dtype)
+    ends = np.cumsum([0, *map(len, transforms)])
+    source = np.repeat(np.arange(len(transforms), dtype=np.uint8), np.diff(ends))
+    group = np.zeros(len(source), np.int32)
+    at = np.empty(len(source), transforms[0].dtype)
+    first = np.ones(len(source), bool)
     for _ in range(steps):
-        at[np.argsort(source, kind="stable")] = symbols
+        for k, symbols in enumerate(transforms):
+            at[source == k] = symbols
         order = np.argsort(at, kind="stable")
-        group = np.cumsum(first, dtype=np.int32)[order]
-        source, before = source[order], at[order]
-        split = np.ones(len(source), bool)
-        split[1:] = (group[1:] != group[:-1]) | (before[1:] != before[:-1])
-        first = split
-        if first.all():
+        before, above = at[order], group[order]
+        np.not_equal(before[1:], before[:-1], out=first[1:])
+        first[1:] |= above[1:] != above[:-1]
+        source = source[order]
+        group = np.cumsum(first, dtype=np.int32)
+        if group[-1] == len(group):
             break
     return source, first
 
@@ -128,18 +166,19 @@ def repeated(texts: list[bytes], places: list[tuple[int, int]]) -> list[tuple[in
     if held:
         shards.append(held)
     orders, rows, base, starts, owner = [], [], 0, [], []
-    for shard in shards:
-        data = np.concatenate([np.append(np.frombuffer(texts[i], np.uint8).astype(np.uint16) + 1, 0) for i in shard]).astype(np.uint16)
-        order, before = transform(data)
+    parts = [np.concatenate([np.append(np.frombuffer(texts[i], np.uint8).astype(np.int64) + 1, 0) for i in shard]) for shard in shards]
+    for shard, symbols in zip(shards, wide_symbols(parts), strict=True):
+        order, before = transform(symbols, WIDE)
         orders.append(order + base)
         rows.append(before)
         for i in shard:
             starts.append(base)
             owner.append(i)
             base += len(texts[i]) + 1
-    source, first = merge(rows)
+    source, first = merge(rows, LENGTH // WIDE)
     row = np.empty(len(source), np.int64)
-    row[np.argsort(source, kind="stable")] = np.concatenate(orders)
+    for k, order in enumerate(orders):
+        row[source == k] = order
     starts_a, owner_a = np.array(starts), np.array(owner)
     piece = np.searchsorted(starts_a, row, "right") - 1
     who, off = owner_a[piece], row - starts_a[piece]
@@ -173,12 +212,11 @@ def raw(text: str | None) -> bytes:
 def find_anchors(docs: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for i in range(0, len(b), 512):
-                part = b.slice(i, 512)
-                found = [anchors(np.frombuffer(raw(t), np.uint8)) for t in part.column(2).to_pylist()]
-                n = np.repeat(np.arange(len(found)), [len(f[0]) for f in found])
-                at, gram, around = (np.concatenate([f[k] for f in found]) for k in range(3))
-                yield pa.RecordBatch.from_arrays([part.column(0).take(pa.array(n)), part.column(1).take(pa.array(n)), pa.array(at), pa.array(gram), pa.array(around)], names=[*KEY, "at", "gram", "around"])
+            for i in range(0, len(b), 64):
+                part = b.slice(i, 64)
+                text, at, gram, around = anchors([raw(t) for t in part.column(2).to_pylist()])
+                n = pa.array(text)
+                yield pa.RecordBatch.from_arrays([part.column(0).take(n), part.column(1).take(n), pa.array(at), pa.array(gram), pa.array(around)], names=[*KEY, "at", "gram", "around"])
 
     return docs.mapInArrow(run, "doc_id long, tag int, at int, gram long, around long")
 
