@@ -22,6 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from .common import id_text
 from .tokens import Memo
@@ -189,12 +190,19 @@ def encoded(docs: DataFrame, model: str, id_col: str = "doc_id", text_col: str =
 def with_ids(docs: DataFrame, model: str, text_col: str = "text", out: str = "token_ids") -> DataFrame:
     """``docs`` with the ids of its texts in an array column; null texts get an empty array."""
 
-    @F.pandas_udf("array<int>")
-    def ids(texts):
-        v = Vocabulary.load(model)
-        return texts.map(lambda t: v.encode(t).astype(np.int32))
+    at, schema = docs.columns.index(text_col), f"{out} array<int>"
 
-    return docs.withColumn(out, ids(F.col(text_col).cast("string")))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        v = Vocabulary.load(model)
+        for b in batches:
+            for i in range(0, len(b), 128):  # few documents at once: ids take more room than texts
+                part = b.slice(i, 128)
+                ids = [v.encode(t) for t in part.column(at).to_pylist()]
+                ends = np.cumsum([0, *map(len, ids)]).astype(np.int32)
+                held = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(ids).astype(np.int32)))
+                yield pa.RecordBatch.from_arrays([*part.columns, held], names=[*part.schema.names, out])
+
+    return docs.withColumn(text_col, F.col(text_col).cast("string")).mapInArrow(run, StructType([*docs.schema.fields, *StructType.fromDDL(schema).fields]))
 
 
 def with_texts(ids: DataFrame, model: str, ids_col: str = "token_ids", out: str = "text") -> DataFrame:
