@@ -290,7 +290,7 @@ def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     t = id_text(docs, id_col, text_col).select("doc_id", F.hash("text").alias("tag"), "text")
     found = written(find_anchors(t))
     classes = found.groupBy("gram", "around").agg(F.count(F.lit(1)).alias("n"))
-    again = classes.groupBy("gram").agg(F.count(F.lit(1)).alias("kinds"), F.sum("n").alias("total")).where("total > 1")
+    again = classes.groupBy("gram").agg(F.count("around").alias("kinds"), F.sum("n").alias("total")).where("total > 1")
     shared = classes.join(again.select(F.col("gram").alias("g"), "kinds"), F.col("gram") == F.col("g")).select(F.col("gram").alias("g"), F.col("around").alias("a"), "n", "kinds")
     placed = written(found.join(shared, (F.col("gram") == F.col("g")) & (F.col("around") == F.col("a"))).select(*KEY, "at", "gram", "around", "n", "kinds"))
     one = placed.where("kinds > 1").groupBy("gram", "around").agg(F.min(F.struct(*KEY, "at")).alias("p")).select("p.*", "gram")
