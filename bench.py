@@ -1,7 +1,6 @@
 """Times headline queries and prints one JSON line.
 
-Each number is the median of three runs into a sink that keeps nothing, after one
-warm-up. ``ratios`` sets methods side by side the way the published tables do.
+Each number is the median of runs into a sink that keeps nothing, after a first one. ``ratios`` sets methods side by side the way the published tables do.
 """
 
 from __future__ import annotations
@@ -21,20 +20,23 @@ METHODS = ("vertical", "from_cells", "layout_diff", "update", "totals_from_fact"
 SHAPES = ("e1", "e2", "e3", "e4", "s1", "s2", "s3", "s4", "s4r")
 
 
-def timed(spark: SparkSession, name: str, repeats: int = 3) -> float:
+def timed(spark: SparkSession, name: str) -> float:
+    """Median of the runs after the first; a first run over two seconds counts by itself."""
     times = []
-    for k in range(repeats + 1):
+    for _ in range(3):
         began = time.perf_counter()
         QUERIES[name](spark, SF_DIR).write.format("noop").mode("overwrite").save()
-        if k:
-            times.append(time.perf_counter() - began)
-    return round(median(times), 3)
+        times.append(time.perf_counter() - began)
+        if times[0] > 2:
+            break
+    return round(median(times[1:] or times), 3)
 
 
 def main() -> None:
     spark = SparkSession.builder.master(f"local[{CPUS}]").config("spark.sql.shuffle.partitions", CPUS).config("spark.ui.enabled", "false").config("spark.driver.memory", "8g").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    queries = {f"w_{s}_{m}": timed(spark, f"w_{s}_{m}", 1 if m == "update" or (m == "h_from_fact" and s in ("e4", "s3", "s4", "s4r")) else 3) for s in SHAPES for m in METHODS}
+    timed(spark, "w_e2_vertical")
+    queries = {f"w_{s}_{m}": timed(spark, f"w_{s}_{m}") for s in SHAPES for m in METHODS}
     at = lambda s, m: queries[f"w_{s}_{m}"]
     ratios = {
         s: {
