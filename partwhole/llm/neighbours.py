@@ -23,6 +23,7 @@ from .common import empty, release, written
 from .components import connected_components
 
 EDGE = "u long, v long, cos double"
+BLOCK = 1024
 
 
 def classes(vectors: DataFrame, id_col: str, vec_col: str, label_col: str) -> tuple[DataFrame, DataFrame]:
@@ -41,7 +42,7 @@ def unit(vec: pa.ListArray) -> np.ndarray:
 
 
 def leaf_edges(held: DataFrame, threshold: float, k: int, floor: float, trees: range, leaf: int) -> DataFrame:
-    """Edges ``(u, v, cos)`` with u < v from the leaves of the given trees."""
+    """Edges ``(u, v, cos)`` with u < v from the leaves of the given trees; of links, all that share a leaf."""
     sizes = held.groupBy("label", F.size("vec").alias("dim")).count()
     bits = F.least(F.lit(40), F.greatest(F.lit(0), F.ceil(F.log2(F.col("count") / leaf)))).cast("int")
     sized = held.select("rep", "label", "vec", F.size("vec").alias("dim")).join(sizes.select("label", "dim", bits.alias("bits")), ["label", "dim"])
@@ -62,27 +63,33 @@ def leaf_edges(held: DataFrame, threshold: float, k: int, floor: float, trees: r
 
     cut_up = sized.select("rep", "label", "vec", "bits", "dim").mapInArrow(cut, "rep long, label string, vec array<double>, dim int, tree int, code long")
     counts = cut_up.groupBy("label", "dim", "tree", "code").agg(F.count(F.lit(1)).alias("n"))
-    salted = cut_up.join(counts, ["label", "dim", "tree", "code"]).withColumn("salt", F.expr(f"pmod(xxhash64(rep, tree), CAST(ceil(n / {4 * leaf}.0) AS bigint))"))
-    names = ["label", "dim", "tree", "code", "salt"]
-    grouped = salted.select(F.xxhash64(*names).alias("leaf"), "rep", "vec", "dim").repartition("leaf").sortWithinPartitions("leaf", "dim")
+    salted = cut_up.join(counts, ["label", "dim", "tree", "code"]).withColumn("salts", F.expr(f"CAST(ceil(n / {BLOCK}.0) AS int)"))
+    salted = salted.withColumn("salt", F.expr("CAST(pmod(xxhash64(rep, tree), salts) AS int)")).withColumn("other", F.explode(F.expr("sequence(0, salts - 1)")))
+    names = ["label", "dim", "tree", "code", F.least("salt", "other"), F.greatest("salt", "other")]  # blocks of a large leaf meet in pairs
+    grouped = salted.select(F.xxhash64(*names).alias("leaf"), "rep", "vec", "dim", F.expr("CAST(sign(salt - other) AS int)").alias("side")).repartition("leaf").sortWithinPartitions("leaf", "dim")
 
-    def inside(rep: np.ndarray, x: np.ndarray) -> pa.RecordBatch:
+    def compared(rep: np.ndarray, x: np.ndarray, side: np.ndarray) -> pa.RecordBatch:
+        """Edges within one block (side 0), or between two (sides -1 and 1)."""
         us, vs, cs = [], [], []
-        for a in range(0, len(rep), 512):  # a leaf is bounded; its products are taken in strips all the same
-            cos = x[a : a + 512] @ x.T
-            cos[np.arange(len(cos)), np.arange(a, a + len(cos))] = -2
-            near = cos >= threshold
-            if len(rep) > k:
-                kth = np.partition(cos, -k, axis=1)[:, -k]
-                near |= cos >= np.maximum(kth, floor)[:, None]
-            else:
-                near |= cos >= floor
-            i, j = np.nonzero(near)
-            us.append(rep[i + a])
-            vs.append(rep[j])
-            cs.append(cos[i, j])
-        u, v, c = map(np.concatenate, (us, vs, cs))
-        return pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v)), pa.array(c)], names=["u", "v", "cos"])
+        one = not side.any()
+        lefts, rights = (np.arange(len(rep)),) * 2 if one else (np.flatnonzero(side < 0), np.flatnonzero(side > 0))
+        for mine, theirs in [(lefts, rights)] if one else [(lefts, rights), (rights, lefts)]:
+            for a in range(0, len(mine) if len(theirs) else 0, 512):  # a block is bounded; its products are taken in strips all the same
+                strip = mine[a : a + 512]
+                cos = x[strip] @ x[theirs].T
+                if one:
+                    cos[np.arange(len(strip)), strip] = -2
+                least = np.full(len(strip), floor)
+                if len(theirs) > k:
+                    least = np.maximum(np.partition(cos, -k, axis=1)[:, -k], floor)
+                i, j = np.nonzero(cos >= np.minimum(least, threshold)[:, None])
+                c, u, v = cos[i, j], strip[i], theirs[j]
+                ok = np.where(c >= threshold, rep[u] < rep[v], c >= least[i])  # a link is met from both its ends, and needed once
+                us.append(rep[u[ok]])
+                vs.append(rep[v[ok]])
+                cs.append(c[ok])
+        u, v = (np.concatenate([np.empty(0, np.int64), *q]) for q in (us, vs))
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v)), pa.array(np.concatenate([np.empty(0), *cs]))], names=["u", "v", "cos"])
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
@@ -102,9 +109,9 @@ def leaf_edges(held: DataFrame, threshold: float, k: int, floor: float, trees: r
 
     def leafed(parts: list[pa.RecordBatch]) -> pa.RecordBatch:
         t = pa.Table.from_batches(parts).combine_chunks()
-        return inside(np.asarray(t.column(1)), unit(t.column(3).chunk(0)))
+        return compared(np.asarray(t.column(1)), unit(t.column(3).chunk(0)), np.asarray(t.column(4)))
 
-    found = grouped.select("leaf", "rep", "dim", "vec").mapInArrow(join, EDGE)
+    found = grouped.select("leaf", "rep", "dim", "vec", "side").mapInArrow(join, EDGE)
     return found.groupBy("u", "v").agg(F.max("cos").alias("cos"))
 
 
@@ -125,18 +132,26 @@ def cosines(pairs: DataFrame, held: DataFrame, at_least: float) -> DataFrame:
     return both.mapInArrow(run, EDGE)
 
 
-def descend(edges: DataFrame, held: DataFrame, threshold: float, k: int, floor: float, rounds: int) -> DataFrame:
-    """NN-descent: rounds until none finds a new edge, ``rounds`` at the most."""
-    fresh = edges
+def descend(edges: DataFrame, held: DataFrame, threshold: float, k: int, floor: float, rounds: int, fresh: DataFrame | None = None) -> DataFrame:
+    """NN-descent: rounds until none finds a new edge, ``rounds`` at the most; ``fresh`` are the edges not yet joined, all by default.
+
+    A vector meets the lists of its ``k`` nearest, and of those it is among the ``k``
+    nearest of. The lists met hold all links, so the work grows with the links, not
+    with the square of a list.
+    """
+    fresh = edges if fresh is None else fresh
     for _ in range(rounds):
-        ends = edges.select("u", "v", "cos").unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"), "cos"))
+        marked = edges.join(fresh.select("u", "v", F.lit(True).alias("new")), ["u", "v"], "left").select("u", "v", "cos", F.coalesce("new", F.lit(False)).alias("new"))
+        ends = marked.unionByName(marked.select(F.col("v").alias("u"), F.col("u").alias("v"), "cos", "new"))
         nth = F.row_number().over(Window.partitionBy("u").orderBy(F.desc("cos"), "v"))
-        lists = ends.withColumn("nth", nth).where(F.col("nth") <= k).select(F.col("u").alias("mid"), F.col("v").alias("end"))
-        new = fresh.select("u", "v").unionByName(fresh.select(F.col("v").alias("u"), F.col("u").alias("v"))).select(F.col("u").alias("mid"), F.col("v").alias("from"))
-        new = new.join(lists.select("mid", F.col("end").alias("from")), ["mid", "from"])  # of new edges, those that made a list
-        paths = new.join(lists, "mid").where(F.col("from") != F.col("end"))
+        lists = written(ends.withColumn("nth", nth).where((F.col("nth") <= k) | (F.col("cos") >= threshold)))
+        best = lists.where(F.col("nth") <= k)
+        best = best.select(F.col("u").alias("from"), F.col("v").alias("mid"), "new").unionByName(best.select(F.col("v").alias("from"), F.col("u").alias("mid"), "new")).distinct()
+        far = lists.select(F.col("u").alias("mid"), F.col("v").alias("end"), F.col("new").alias("late"))
+        paths = best.join(far, "mid").where((F.col("new") | F.col("late")) & (F.col("from") != F.col("end")))
         pairs = paths.select(F.least("from", "end").alias("u"), F.greatest("from", "end").alias("v")).distinct().join(edges.select("u", "v"), ["u", "v"], "left_anti")
         found = written(cosines(pairs, held, floor))
+        release(lists)
         if empty(found.where(F.col("cos") >= threshold)):
             release(found)
             break

@@ -254,6 +254,22 @@ def test_neighbours(spark):
     assert neighbours.near_duplicates(frame.where("false")).count() == 0
 
 
+def dense(spark, n: int, spread: float, dims: int = 16):
+    g = np.random.default_rng(2)
+    x = g.standard_normal(dims) + g.standard_normal((n, dims)) * spread
+    return x, spark.createDataFrame([(i, [float(c) for c in v], 1) for i, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
+
+
+def test_neighbours_of_dense_groups(spark, monkeypatch):
+    monkeypatch.setattr(neighbours, "BLOCK", 64, raising=False)
+    _, held = neighbours.classes(dense(spark, 600, 1e-7)[1], "vec_id", "embedding", "label")
+    assert neighbours.leaf_edges(held, 0.93, 12, 0.8, range(1), 8).where("cos >= 0.93").count() == 600 * 599 // 2
+    _, held = neighbours.classes(dense(spark, 80, 1e-3)[1], "vec_id", "embedding", "label")
+    ring = spark.createDataFrame([(min(i, j), max(i, j), 0.99) for i in range(80) for j in [(i + d) % 80 for d in (1, 2, 3)]], neighbours.EDGE)
+    found = neighbours.descend(ring, held, 0.93, 12, 0.8, 8)
+    assert found.select("u", "v").distinct().count() == found.count() == 80 * 79 // 2
+
+
 def test_pseudo_likelihood(spark, docs, nothing):
     out = {r.doc_id: r for r in scoring.pseudo_likelihood(docs).collect()}
     assert out[4].n_tokens == 0 and out[4].log_probability == 0 and out[5].mean_log_probability is None and out[1].log_probability < 0
