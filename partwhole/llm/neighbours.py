@@ -4,9 +4,10 @@ Equal vectors become one class first. Random hyperplanes cut each label into
 leaves of bounded size, several times over; the best neighbours within the leaves
 are the first graph. Rounds of NN-descent then join each vector's neighbours
 with their neighbours and keep what is closer. A list holds the ``k`` nearest,
-and is enlarged to all above the threshold where those alone fill it. A bounded
-sample is compared with everything to audit recall; leaves are added while it
-falls short. Edges at or over the threshold are the links.
+and is enlarged to all above the threshold where those alone fill it. Another bounded
+sample each turn is compared with everything to audit recall; leaves are added while
+it falls short, and where they do not help, or samples have too few links to tell,
+every pair of a label is compared. Edges at or over the threshold are the links.
 """
 
 from __future__ import annotations
@@ -16,6 +17,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -115,6 +117,11 @@ def leaf_edges(held: DataFrame, threshold: float, k: int, floor: float, trees: r
     return found.groupBy("u", "v").agg(F.max("cos").alias("cos"))
 
 
+def every_pair(held: DataFrame, threshold: float, k: int) -> DataFrame:
+    """All links: each label is one leaf."""
+    return leaf_edges(held, threshold, k, 2.0, range(1), 1 << 62)
+
+
 def cosines(pairs: DataFrame, held: DataFrame, at_least: float) -> DataFrame:
     """``(u, v, cos)`` of candidate pairs at or over ``at_least``."""
     vec = held.select(F.col("rep").alias("r"), "vec")
@@ -159,10 +166,31 @@ def descend(edges: DataFrame, held: DataFrame, threshold: float, k: int, floor:
     return edges
 
 
-def recall(held: DataFrame, edges: DataFrame, threshold: float, sample: int = 1000, block: int = 4096) -> tuple[float, DataFrame]:
-    """Share of the true links of the first ``sample`` classes by hash that ``edges`` holds, and those links."""
-    asked = held.orderBy(F.xxhash64("rep"), "rep").limit(sample).select("rep", "label", "vec").toArrow()  # a bounded sample
-    shared = held.sparkSession.sparkContext.broadcast(asked)
+def audit(held: DataFrame, edges: DataFrame, threshold: float, turn: int, sample: int = 1000, most: int = 16000, evidence: int = 100, block: int = 4096) -> tuple[float | None, DataFrame]:
+    """Share of the true links of a sample of classes that ``edges`` holds, and those links.
+
+    Every ``turn`` draws other classes. The share is the lesser of that of all links
+    and the mean over classes that have links. A sample with less than ``evidence``
+    links is drawn again four times as large; the share is None if ``most`` classes,
+    still not all, have too few.
+    """
+    spark, total = held.sparkSession, held.count()
+    while True:
+        asked = held.orderBy(F.xxhash64("rep", F.lit(turn)), "rep").limit(sample).select("rep", "label", "vec").toArrow()  # a bounded sample
+        true = written(links_of(held, spark.sparkContext.broadcast(asked), threshold, block))
+        ends = true.select("asked", F.least("asked", "v").alias("u"), F.greatest("asked", "v").alias("v"), "cos")
+        found = ends.join(edges.select("u", "v", F.lit(1).alias("hit")), ["u", "v"], "left").groupBy("asked").agg(F.count(F.lit(1)).alias("n"), F.count("hit").alias("hits"))
+        n, hits, mean = found.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("hits"), F.lit(0)), F.avg(F.col("hits") / F.col("n"))).first()
+        links = ends.select("u", "v", "cos").distinct()
+        if n >= evidence or sample >= total:
+            return (min(hits / n, mean) if n else 1.0), links
+        if sample >= most:
+            return None, links
+        sample = min(4 * sample, most)
+
+
+def links_of(held: DataFrame, shared: Broadcast, threshold: float, block: int) -> DataFrame:
+    """``(asked, v, cos)``: every link of the classes in ``shared``, by brute force."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, groups = shared.value.combine_chunks(), {}
@@ -176,19 +204,17 @@ def recall(held: DataFrame, edges: DataFrame, threshold: float, sample: int = 10
             keys = list(zip(b.column(1).to_pylist(), pa.compute.list_value_length(b.column(2)).to_pylist(), strict=True))
             for key in set(keys) & set(known):
                 p = b.filter(pa.array([q == key for q in keys]))
-                rep, x = known[key]
-                i, j = np.nonzero((cos := unit(p.column(2)) @ x.T) >= threshold)
-                u, v, c = np.asarray(p.column(0))[i], rep[j], cos[i, j]
-                ok = u != v
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)[ok]), pa.array(np.maximum(u, v)[ok]), pa.array(c[ok])], names=["u", "v", "cos"])
+                (rep, x), own, y = known[key], np.asarray(p.column(0)), unit(p.column(2))
+                for a in range(0, len(rep), block):
+                    i, j = np.nonzero((cos := y @ x[a : a + block].T) >= threshold)
+                    v, asked, c = own[i], rep[a + j], cos[i, j]
+                    ok = asked != v
+                    yield pa.RecordBatch.from_arrays([pa.array(asked[ok]), pa.array(v[ok]), pa.array(c[ok])], names=["asked", "v", "cos"])
 
-    true = written(held.select("rep", "label", "vec").mapInArrow(run, EDGE).groupBy("u", "v").agg(F.max("cos").alias("cos")))
-    n = true.count()
-    hit = true.join(edges.select("u", "v"), ["u", "v"], "left_semi").count()
-    return (hit / n if n else 1.0), true
+    return held.select("rep", "label", "vec").mapInArrow(run, "asked long, v long, cos double")
 
 
-def near_duplicates(vectors: DataFrame, threshold: float = 0.93, k: int = 12, floor: float = 0.8, trees: int = 16, leaf: int = 48, rounds: int = 6, target: float = 0.999, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label") -> DataFrame:
+def near_duplicates(vectors: DataFrame, threshold: float = 0.93, k: int = 12, floor: float = 0.8, trees: int = 16, leaf: int = 48, rounds: int = 6, target: float = 0.999, turns: int = 4, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label") -> DataFrame:
     """``vec_id, n_links, component_id, kept``, one row per input row.
 
     Links join vectors of one label, one length and a cosine of at least
@@ -200,14 +226,20 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.93, k: int = 12, fl
     rows, held = classes(vectors, id_col, vec_col, label_col)
     held = written(held)
     edges = written(leaf_edges(held, threshold, k, floor, range(trees), leaf))
-    for more in range(1, 5):
-        edges = descend(edges, held, threshold, k, floor, rounds)
-        share, true = recall(held, edges, threshold)
-        edges = written(edges.unionByName(true).groupBy("u", "v").agg(F.max("cos").alias("cos")))
-        if share >= target:
+    fresh = audited = None  # what audits find is kept apart, so that none scores the links of another
+    for turn in range(1, turns + 1):
+        edges = descend(edges, held, threshold, k, floor, rounds, fresh)
+        share, true = audit(held, edges, threshold, turn)
+        audited = true if audited is None else audited.unionByName(true)
+        if share is not None and share >= target:
+            break
+        if share is None or turn == turns:
+            edges = every_pair(held, threshold, k)
             break
-        again = leaf_edges(held, threshold, k, floor, range(trees * more, trees * (more + 1)), leaf)
-        edges = written(edges.unionByName(again).groupBy("u", "v").agg(F.max("cos").alias("cos")))
+        again = leaf_edges(held, threshold, k, floor, range(trees * turn, trees * (turn + 1)), leaf)
+        fresh = written(again.join(edges.select("u", "v"), ["u", "v"], "left_anti"))
+        edges = written(edges.unionByName(fresh))
+    edges = written(edges.unionByName(audited).groupBy("u", "v").agg(F.max("cos").alias("cos")))
     links = edges.where(F.col("cos") >= threshold)
     both = links.select("u", "v").unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
     weight = held.select(F.col("rep").alias("v"), "copies")

@@ -270,6 +270,26 @@ def test_neighbours_of_dense_groups(spark, monkeypatch):
     assert found.select("u", "v").distinct().count() == found.count() == 80 * 79 // 2
 
 
+def test_recall_is_secured(spark):
+    g = np.random.default_rng(3)
+    base = g.standard_normal((300, 16))
+    x = base[np.arange(2400) % 300] + g.standard_normal((2400, 16)) * 0.2
+    frame = spark.createDataFrame([(i, [float(c) for c in v], 1) for i, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
+    y = x / np.linalg.norm(x, axis=1, keepdims=True)
+    want = (y @ y.T >= 0.93).sum(1) - 1
+    got = {r.vec_id: r.n_links for r in neighbours.near_duplicates(frame, trees=1, leaf=8, rounds=0).collect()}
+    assert [got[i] for i in range(2400)] == want.tolist()
+    _, held = neighbours.classes(frame, "vec_id", "embedding", "label")
+    none = spark.createDataFrame([], neighbours.EDGE)
+    (share, one), (_, two) = (neighbours.audit(held, none, 0.93, t, sample=100) for t in (1, 2))
+    assert share == 0 and one.exceptAll(two).count() > 0
+    i, j = np.nonzero(np.triu(y @ y.T >= 0.93, 1))
+    half = spark.createDataFrame([(int(a), int(b), 1.0) for a, b in zip(i[::2], j[::2], strict=True)], neighbours.EDGE)
+    assert 0.35 < neighbours.audit(held, half, 0.93, 3)[0] < 0.6
+    alone = held.where("rep < 300")
+    assert neighbours.audit(alone, none, 0.999, 1, sample=10, most=100)[0] is None and neighbours.audit(alone, none, 0.999, 1)[0] == 1
+
+
 def test_pseudo_likelihood(spark, docs, nothing):
     out = {r.doc_id: r for r in scoring.pseudo_likelihood(docs).collect()}
     assert out[4].n_tokens == 0 and out[4].log_probability == 0 and out[5].mean_log_probability is None and out[1].log_probability < 0
