@@ -1,34 +1,41 @@
 """Masked pseudo-likelihood of documents.
 
-A token is a frequent word of the corpus or, for the rest, one of a fixed number
-of shapes. A small network sees a window on both sides of a place, never the
-place itself, and predicts its token; a document's score is the sum of the
-conditional log-probabilities of all its tokens.
+A token's class is itself if it is a frequent word of the corpus or, for the rest, one
+of a fixed number of shapes. A small network sees the classes of a window on both
+sides of a place, never the place itself, and predicts its class. For a word of a
+shape, its log-probability within the shape is added, from smoothed counts of all
+words of the corpus; a document's score is the sum of the conditional
+log-probabilities of all its tokens.
 
 Training covers every document. Each task makes one pass of gradient steps over its
 own documents, and the parameters are averaged over tasks, weighted by tokens,
 through a shuffle; rounds start from the average before. What is gathered is
 word counts and parameter sums, both growing with the corpus; the driver sees the
-fixed-size vocabulary and model.
+fixed-size vocabulary and model. Words meet their counts in a join: a task lists the
+documents of each word, so a word crosses the shuffle once for each task, not for each place.
 """
 
 from __future__ import annotations
 
 import math
+import uuid
 import zlib
 from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text
+from .common import id_text, written
 
 WORDS, SHAPES, SIDE, WIDTH = 95, 32, 2, 16
+PARTS = ["chunk", "word", "at", "doc_id", "n_tokens", "value"]
 EDGE = WORDS + SHAPES  # stands outside a document
 CHUNK = 16384
+ADDED = 0.5  # to the count of every word of a shape, and of one not seen
 
 
 def tokens(text: str | None) -> list[str]:
@@ -40,6 +47,11 @@ def shape(word: str) -> int:
     return WORDS + (min(len(word) // 4, 3) * 8 + zlib.crc32(word[-2:].encode("utf-8", "surrogatepass")) % 8) % SHAPES
 
 
+def shape_sql(word: str = "word") -> str:
+    """:func:`shape` in SQL."""
+    return f"{WORDS} + CAST((least(length({word}) DIV 4, 3) * 8 + crc32(encode(right({word}, 2), 'UTF-8')) % 8) % {SHAPES} AS int)"
+
+
 class Ids(dict):
     """Token ids by word; ``vocabulary`` lists the frequent words."""
 
@@ -114,8 +126,8 @@ class Network:
             self.e[self.slot[k] : self.slot[k] + EDGE + 1] -= hot
 
 
-def vocabulary(docs: DataFrame) -> list[str]:
-    """The WORDS most frequent words of the whole corpus; ties by word. Tasks count their own words before the shuffle."""
+def word_counts(docs: DataFrame) -> DataFrame:
+    """``(word, n)`` for every word of the corpus. Tasks count their own words before the shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def out(counts: Counter) -> pa.RecordBatch:
@@ -130,8 +142,16 @@ def vocabulary(docs: DataFrame) -> list[str]:
                 counts = Counter()
         yield out(counts)
 
-    total = docs.mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    return [r.word for r in total.orderBy(F.desc("n"), "word").limit(WORDS).collect()]
+    return written(docs.mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")))
+
+
+def frequent(counts: DataFrame) -> list[str]:
+    """The WORDS most frequent words; ties by word."""
+    return [r.word for r in counts.orderBy(F.desc("n"), "word").limit(WORDS).collect()]
+
+
+def vocabulary(docs: DataFrame) -> list[str]:
+    return frequent(word_counts(docs))
 
 
 def average(docs: DataFrame, words: list[str], start: np.ndarray, rate: float) -> np.ndarray:
@@ -169,32 +189,110 @@ def average(docs: DataFrame, words: list[str], start: np.ndarray, rate: float) -
     return out
 
 
-def train(docs: DataFrame, rounds: int = 1, rate: float = 0.08, id_col: str = "doc_id", text_col: str = "text") -> tuple[list[str], Network]:
+def train(docs: DataFrame, rounds: int = 1, rate: float = 0.08, id_col: str = "doc_id", text_col: str = "text") -> tuple[list[str], Network, DataFrame]:
     t = id_text(docs, id_col, text_col)
-    words = vocabulary(t)
+    counts = word_counts(t)
+    words = frequent(counts)
     flat = Network().flat
     for _ in range(rounds):
         flat = average(t, words, flat, rate)
-    return words, Network(flat)
+    return words, Network(flat), counts
+
+
+class Places(dict):
+    """Numbers of words in order of first sight, and the class of each."""
 
+    def __init__(self, fixed: dict[str, int]):
+        super().__init__()
+        self.fixed, self.classes = fixed, []
 
-def scores(docs: DataFrame, words: list[str], net: Network, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    def __missing__(self, word: str) -> int:
+        out = self[word] = len(self.classes)
+        known = self.fixed.get(word)
+        self.classes.append(shape(word) if known is None else known)
+        return out
+
+
+def scores(docs: DataFrame, words: list[str], net: Network, counts: DataFrame | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_tokens, log_probability, mean_log_probability`` per input row.
 
+    ``counts`` are those of the corpus (by default of ``docs``). Within a shape of N
+    places and V words, a word with n of them has (n + ADDED) / (N + ADDED * (V + 1)),
+    and one not counted ADDED / (N + ADDED * (V + 1)).
     Empty and null texts have no tokens, sum 0 and mean null; null ids stay null;
     repeated rows each return a row.
     """
+    t = id_text(docs, id_col, text_col)
+    counts = word_counts(t) if counts is None else counts
     shared = docs.sparkSession.sparkContext.broadcast((words, net.flat))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """One row for each document (word null, ``at`` its number) and one for each rarer word of a chunk (``at`` the numbers of its places' documents)."""
         words, flat = shared.value
-        ids_of, net = Ids(words), Network(flat)
-        for b in batches:
-            held = [np.fromiter(map(ids_of.__getitem__, tokens(t)), np.int32) for t in b.column(1).to_pylist()]
-            sums = [float(net.log_probabilities(i).sum()) for i in held]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(i) for i in held], pa.int64()), pa.array(sums, pa.float64())], names=["doc_id", "n_tokens", "log_probability"])
+        fixed, net = {w: i for i, w in enumerate(words)}, Network(flat)
+        places, held, first, size = Places(fixed), [], 0, 0
+        chunk = uuid.uuid4().int >> 65
+
+        def listed() -> pa.RecordBatch:
+            number, doc = np.concatenate(held), np.repeat(np.arange(first, first + len(held), dtype=np.int32), [len(h) for h in held])
+            rare = np.asarray(places.classes, np.int32) >= WORDS
+            keep = rare[number]
+            number, doc = number[keep], doc[keep]
+            ends = np.cumsum(np.bincount(number, minlength=len(rare)))[rare]
+            at = pa.ListArray.from_arrays(pa.array(np.append(0, ends).astype(np.int32)), pa.array(doc[np.argsort(number, kind="stable")]))
+            names = pa.array(list(places), pa.string()).filter(pa.array(rare))
+            n = len(names)
+            return pa.RecordBatch.from_arrays([pa.array(np.full(n, chunk)), names, at, pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.float64())], names=PARTS)
 
-    out = id_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, n_tokens long, log_probability double")
+        for b in batches:
+            sums = []
+            for text in b.column(1).to_pylist():
+                numbers = np.fromiter(map(places.__getitem__, tokens(text)), np.int32)
+                held.append(numbers)
+                size += len(numbers)
+                sums.append(float(net.log_probabilities(np.fromiter(map(places.classes.__getitem__, numbers.tolist()), np.int32, len(numbers))).sum()))
+            n = len(sums)
+            at = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32)), pa.array(np.arange(first + len(held) - n, first + len(held), dtype=np.int32)))
+            lengths = pa.array([len(h) for h in held[len(held) - n :]], pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(n, chunk)), pa.nulls(n, pa.string()), at, b.column(0), lengths, pa.array(sums, pa.float64())], names=PARTS)
+            if len(places) > 400_000 or size > 4_000_000:
+                yield listed()
+                first, held, size, places = first + len(held), [], 0, Places(fixed)
+        if held:
+            yield listed()
+
+    parts = written(t.mapInArrow(run, "chunk long, word string, at array<int>, doc_id long, n_tokens long, value double"))
+    kinds = counts.where(~F.col("word").isin(words)) if words else counts
+    held = {r.shape: (r.n, r.v) for r in kinds.groupBy(F.expr(shape_sql()).alias("shape")).agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("v")).collect()}  # SHAPES rows
+    below = [math.log(n + ADDED * (v + 1)) for n, v in (held.get(WORDS + k, (0, 0)) for k in range(SHAPES))]
+    known = kinds.select(F.col("word").alias("w"), F.log(F.col("n") + F.lit(ADDED)).alias("above"))
+    term = F.coalesce("above", F.lit(math.log(ADDED))) - F.element_at(F.array(*map(F.lit, below)), F.expr(f"{shape_sql()} - {WORDS - 1}"))
+    rare = parts.where("word IS NOT NULL").join(known, F.col("word") == F.col("w"), "left").select("chunk", "at", "doc_id", "n_tokens", term.alias("value"))
+    dealt = rare.unionByName(parts.where("word IS NULL").select("chunk", "at", "doc_id", "n_tokens", "value")).repartition("chunk")
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Adds the terms of a chunk's words to its documents; what is held is a sum and a row for each document of the partition."""
+        sums: dict[int, np.ndarray] = {}
+        rows: list[tuple[int, np.ndarray, pa.RecordBatch]] = []
+        for b in batches:
+            chunks, at = np.asarray(b.column(0)), b.column(1)
+            of = np.repeat(np.arange(len(b)), np.asarray(pa.compute.list_value_length(at)))
+            docs, values = np.asarray(at.flatten()), np.asarray(b.column(4))[of]
+            for c in np.unique(chunks).tolist():
+                here = chunks[of] == c
+                got = np.bincount(docs[here], values[here])
+                old = sums.get(c, got[:0])
+                if len(old) < len(got):
+                    old, got = got, old
+                old[: len(got)] += got
+                sums[c] = old
+                whole = b.filter(pa.compute.and_(pa.array(chunks == c), pa.compute.is_valid(b.column(3))))
+                if len(whole):
+                    rows.append((c, np.asarray(whole.column(1).flatten()), whole.select([2, 3])))
+        for c, number, whole in rows:
+            yield pa.RecordBatch.from_arrays([*whole.columns, pa.array(sums[c][number])], names=["doc_id", "n_tokens", "log_probability"])
+
+    out = dealt.mapInArrow(add, "doc_id long, n_tokens long, log_probability double")
     return out.withColumn("mean_log_probability", F.expr("CASE WHEN n_tokens > 0 THEN log_probability / n_tokens END"))
 
 

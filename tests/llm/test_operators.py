@@ -309,6 +309,32 @@ def test_pseudo_likelihood(spark, docs, nothing):
     assert np.mean([r.mean_log_probability for r in scoring.scores(text, vocab, scoring.Network(flat)).collect()]) > before + 0.2
 
 
+def test_pseudo_likelihood_of_rare_words(spark):
+    rare = [f"{a}{b}ing" for a in "bcdfghjklm" for b in "aeiou"] * 2 + [f"{a}oo{b}" for a in "bcdfghjklm" for b in "nt"] + ["déjà", "\U0010ffff", "é"] * 3
+    texts = [(i, " ".join([f"w{j}" for j in range(scoring.WORDS)] * 4 + rare[i::5] + ["zing"])) for i in range(5)] + [(5, rare[0]), (5, rare[0]), (None, rare[1]), (6, None)]
+    frame = spark.createDataFrame(texts, "doc_id long, text string")
+    words, net, counts = scoring.train(frame)
+    n = Counter(w for _, t in texts for w in scoring.tokens(t) if w not in words)
+    ids = scoring.Ids(words)
+    assert {r.word: r.s for r in spark.createDataFrame([(w,) for w in n], "word string").select("word", F.expr(scoring.shape_sql()).alias("s")).collect()} == {w: scoring.shape(w) for w in n}
+    total, kinds = Counter(), Counter(map(ids.__getitem__, n))
+    for w, c in n.items():
+        total[ids[w]] += c
+
+    def brute(text):
+        w = scoring.tokens(text)
+        ids_of = np.array([ids[x] for x in w], np.int32)
+        return net.log_probabilities(ids_of).sum() + sum(np.log((n[x] + scoring.ADDED) / (total[ids[x]] + scoring.ADDED * (kinds[ids[x]] + 1))) for x in w if x not in words)
+
+    got = sorted((repr(r.doc_id), r.n_tokens, r.log_probability) for r in scoring.scores(frame, words, net, counts).collect())
+    for (i, m, p), (j, q, w) in zip(got, sorted((repr(d), len(scoring.tokens(t)), brute(t)) for d, t in texts), strict=True):
+        assert (i, m) == (j, q) and p == pytest.approx(w, abs=1e-6)
+    new = spark.createDataFrame([(1, "plain baing words"), (2, "plain qxing words")], "doc_id long, text string")
+    junk = {r.doc_id: r.log_probability for r in scoring.scores(new, words, net, counts).collect()}
+    assert scoring.shape("baing") == scoring.shape("qxing") and junk[2] < junk[1]
+    assert junk[2] == pytest.approx(brute("plain qxing words"), abs=1e-6)
+
+
 def test_pieces(spark, docs, nothing):
     v, r = pieces.Vocabulary.load(SPM), random.Random(1)
 
