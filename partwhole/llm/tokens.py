@@ -115,6 +115,8 @@ class ByteLevelEncoder:
 
     A space between two non-space characters always starts a new piece, so a
     text falls apart there and equal pieces are encoded once for each worker.
+    ``encode`` takes all of a text as words; ``encode_default`` also finds the
+    added tokens of the file, as the library does by default.
     """
 
     _loaded: dict[str, ByteLevelEncoder] = {}
@@ -126,6 +128,8 @@ class ByteLevelEncoder:
         whole = Tokenizer.from_file(path)
         whole.encode_special_tokens = True
         self.size, self.whole, self.model = whole.get_vocab_size(), whole, whole.model
+        self.default = Tokenizer.from_file(path)
+        self.added = [t.content for t in self.default.get_added_tokens_decoder().values()]
         self.words = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+").findall
         shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # fixed values of the byte-level alphabet
         other = iter(range(256, 512))
@@ -158,6 +162,12 @@ class ByteLevelEncoder:
             first, *rest = text.split(" ")
         return np.frombuffer(self.piece(first) + b"".join(map(self.known.__getitem__, rest)), "<u4")
 
+    def encode_default(self, text: str) -> np.ndarray:
+        """Ids of the library's ``encode`` with its default settings; texts that hold an added token go to the library itself."""
+        if any(a in text for a in self.added):
+            return np.array(self.default.encode(text, add_special_tokens=False).ids, "<u4")
+        return self.encode(text)
+
 
 def encode_shards(docs: DataFrame, tokenizer: str, end_id: int = 0, block: int = 4096, shard_ids: int = 1 << 20, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``(part, seq, n_ids, payload)``: shard images in ascending id order, written and read back.
@@ -178,7 +188,7 @@ def encode_shards(docs: DataFrame, tokenizer: str, end_id: int = 0, block: int =
         for b in batches:
             for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 names.append(doc_id)
-                kept.append(np.append(encoder.encode(text or ""), np.uint32(end_id)))
+                kept.append(np.append(encoder.encode_default(text or ""), np.uint32(end_id)))
                 total += len(kept[-1])
                 if total >= shard_ids:
                     yield shard()

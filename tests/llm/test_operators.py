@@ -122,6 +122,19 @@ def test_encoder_equals_library():
         assert e.encode(s).tolist() == t.encode(s, add_special_tokens=False).ids, repr(s)
 
 
+def test_added_tokens_equal_library(spark):
+    from tokenizers import Tokenizer
+
+    t, e, r = Tokenizer.from_file(BPE), tokens.ByteLevelEncoder.load(BPE), random.Random(3)
+    for _ in range(2000):
+        s = "".join(r.choice([" ", "  ", "\n", "a", "the", "é", "<|endoftext|>", "<|endoftext", "|>", "!?"]) for _ in range(r.randint(0, 10)))
+        assert e.encode_default(s).tolist() == t.encode(s, add_special_tokens=False).ids, repr(s)
+    texts = ["a <|endoftext|> b", "plain", "<|endoftext|><|endoftext|>"]
+    got = sorted(tokens.read_shards(tokens.encode_shards(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), BPE)).collect(), key=lambda r: r.start)
+    want = [np.array([*t.encode(x, add_special_tokens=False).ids, 0], "<u4") for x in texts]
+    assert [(x.start, x.n_tokens, x.ids_crc32) for x in got] == [(sum(map(len, want[:i])), len(w), zlib.crc32(w.tobytes())) for i, w in enumerate(want)]
+
+
 SECRETS = [
     ("assign", r"""(?a:(?i:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+))""", lambda m: len(m.group(1)) >= 6),
     ("access", r"AKIA[A-Z0-9]+", lambda m: len(m.group()) >= 20),
