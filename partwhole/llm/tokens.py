@@ -15,7 +15,8 @@ Spark reads can hold them; :func:`export_shards` puts them into plain files.
 
 from __future__ import annotations
 
-import re
+import json
+import os
 import struct
 import zlib
 from array import array
@@ -24,6 +25,7 @@ from pathlib import Path
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -56,10 +58,12 @@ def unpack(data: bytes | memoryview, bits: int, n: int) -> np.ndarray:
     return (field.astype(np.uint32) << np.arange(bits, dtype=np.uint32)).sum(1, dtype=np.uint32)
 
 
-def image(doc_ids: list[int | None], docs: list[np.ndarray], bits: int, block: int) -> bytes:
-    """One shard image of whole documents."""
-    counts = np.array([len(d) for d in docs], np.uint64)
+def image(doc_ids: list[int | None], docs: list[np.ndarray], bits: int, block: int, end_id: int | None = None) -> bytes:
+    """One shard image of whole documents, each with ``end_id`` after it if there is one."""
+    counts = np.array([len(d) for d in docs], np.int64)
     ids = np.concatenate(docs) if docs else np.empty(0, np.uint32)
+    if end_id is not None:
+        ids, counts = np.insert(ids, np.cumsum(counts), end_id), counts + 1
     blocks = [pack(ids[i : i + block], bits) for i in range(0, len(ids), block)]
     index = np.empty((len(docs), 2), np.int64)
     index[:, 0] = [NO_ID if d is None else d for d in doc_ids]
@@ -102,6 +106,18 @@ class Memo(dict):
         out = self.before.get(key)
         if out is None:
             out = self.make(key)
+        return self.keep(key, out)
+
+    def seen(self, keys: list[str]) -> list[bytes | None]:
+        """What the memo holds for ``keys``."""
+        out = list(map(self.get, keys))
+        if self.before:
+            for k, found in enumerate(out):
+                if found is None and (old := self.before.get(keys[k])) is not None:
+                    out[k] = self.keep(keys[k], old)
+        return out
+
+    def keep(self, key: str, out: bytes) -> bytes:
         if len(key) <= self.longest:
             if len(self) >= self.limit:
                 self.before = dict(self)
@@ -110,34 +126,72 @@ class Memo(dict):
         return out
 
 
+def space_runs(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Per byte of UTF-8: does a white-space character start here, and does one end here? Control characters 28 to 31 count too."""
+    first = (data == 32) | ((data >= 9) & (data <= 13)) | ((data >= 28) & (data <= 31))
+    if not (data >= 0x80).any():
+        return first, first
+    last, d = first.copy(), np.concatenate([data, np.zeros(2, np.uint8)])
+    one, two = d[1:-1], d[2:]
+    wide = (data == 0xC2) & ((one == 0x85) | (one == 0xA0))  # U+0085, U+00A0
+    far = (data == 0xE1) & (((one == 0x9A) & (two == 0x80)) | ((one == 0xA0) & (two == 0x8E)))  # U+1680, U+180E
+    far |= (data == 0xE2) & (((one == 0x80) & ((two <= 0x8A) | (two == 0xA8) | (two == 0xA9) | (two == 0xAF))) | ((one == 0x81) & (two == 0x9F)))  # U+2000-200A, 2028, 2029, 202F, 205F
+    far |= (data == 0xE3) & (one == 0x80) & (two == 0x80)  # U+3000
+    last[np.flatnonzero(wide) + 1] = True
+    last[np.flatnonzero(far) + 2] = True
+    return first | wide | far, last
+
+
+#: Classes of ASCII bytes in the pre-tokenizer: letters, digits, white space, other characters; 4 for all else (28 to 31 are white space to some).
+LETTER, DIGIT, SPACE, OTHER, UNSURE = range(5)
+BYTE_CLASS = np.array([UNSURE if c >= 128 or 28 <= c <= 31 else SPACE if chr(c).isspace() else LETTER if chr(c).isalpha() else DIGIT if chr(c).isdigit() else OTHER for c in range(256)], np.uint8)
+
+
+def cuts(data: np.ndarray) -> np.ndarray:
+    """Per byte of UTF-8: may a text be cut before it, so that both sides have the words of the pre-tokenizer that they have together?
+
+    A word is a contraction or a run of one class, with a space in front if there is one. So a
+    cut is safe where a class ends, but for the apostrophe of a contraction; before a space between two
+    characters that are no space; and after another single white-space character between two such.
+    """
+    first, last = space_runs(data)
+    kind = BYTE_CLASS[data]
+    out = np.zeros(len(data), bool)
+    if len(data) < 3:
+        return out
+    out[1:] = (kind[1:] != kind[:-1]) & (kind[:-1] != SPACE) & (kind[1:] != UNSURE) & (kind[:-1] != UNSURE) & (data[:-1] != 39)
+    out[1:-1] |= (data[1:-1] == 32) & ~last[:-2] & ~first[2:]
+    out[2:] |= (kind[1:-1] == SPACE) & (data[1:-1] != 32) & ~last[:-2] & ~first[2:]
+    return out
+
+
 class ByteLevelEncoder:
-    """Byte-level BPE of the ``tokenizers`` library behind a bounded memo of word pieces.
+    """Byte-level BPE of the ``tokenizers`` library behind a bounded memo of pieces.
 
-    A space between two non-space characters always starts a new piece, so a
-    text falls apart there and equal pieces are encoded once for each worker.
-    ``encode`` takes all of a text as words; ``encode_default`` also finds the
-    added tokens of the file, as the library does by default.
+    Texts fall apart at the :func:`cuts`. All pieces of a batch are found at once, equal
+    pieces meet in a dictionary, and only pieces not met before go to the library, many
+    in one call; their ids are told apart by the bytes they stand for. Texts that hold an
+    added token of the file, and all texts where the file asks for anything but plain
+    byte-level words, go to the library whole.
     """
 
     _loaded: dict[str, ByteLevelEncoder] = {}
 
     def __init__(self, path: str):
-        import regex
         from tokenizers import Tokenizer
 
-        whole = Tokenizer.from_file(path)
-        whole.encode_special_tokens = True
-        self.size, self.whole, self.model = whole.get_vocab_size(), whole, whole.model
-        self.default = Tokenizer.from_file(path)
-        self.added = [t.content for t in self.default.get_added_tokens_decoder().values()]
-        self.words = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+").findall
-        shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # fixed values of the byte-level alphabet
-        other = iter(range(256, 512))
-        self.alphabet = {b: chr(b if b in shown else next(other)) for b in range(256)}
-        self.split = regex.compile(r"(?<=\S)(?= \S)").split
-        self.spaces = re.compile(r"\s\s").search
-        self.ascii = {b: self.alphabet[b] for b in [*range(33), 127]}
-        self.known, self.parts = Memo(lambda p: self.piece(" " + p)), Memo(self.word)
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks share the cores already
+        self.library = Tokenizer.from_file(path)
+        self.size = self.library.get_vocab_size()
+        added = self.library.get_added_tokens_decoder()
+        self.added = [t.content for t in added.values()]
+        asked = json.loads(self.library.to_str())
+        words = asked["pre_tokenizer"] or {}
+        self.plain = not asked["normalizer"] and words.get("type") == "ByteLevel" and not words["add_prefix_space"] and words["use_regex"]
+        self.width = np.zeros(1 + max(self.library.get_vocab().values(), default=0), np.int64)
+        for token, i in self.library.get_vocab().items():
+            self.width[i] = len(token)  # one character of the byte-level alphabet for each byte
+        self.known = Memo(self.alone)
 
     @classmethod
     def load(cls, path: str) -> ByteLevelEncoder:
@@ -145,78 +199,129 @@ class ByteLevelEncoder:
             cls._loaded[path] = cls(path)
         return cls._loaded[path]
 
-    def word(self, word: str) -> bytes:
-        """Ids of one word of the pre-tokenizer, as little-endian unsigned 32-bit integers."""
-        raw = word.translate(self.ascii) if word.isascii() else "".join(map(self.alphabet.__getitem__, word.encode("utf-8", "replace")))
-        return array("I", [t.id for t in self.model.tokenize(raw)]).tobytes()
-
-    def piece(self, piece: str) -> bytes:
-        return b"".join(map(self.parts.__getitem__, self.words(piece)))
+    def alone(self, text: str) -> bytes:
+        return array("I", self.library.encode(text, add_special_tokens=False).ids).tobytes()
+
+    def learn(self, pieces: list[str]) -> list[bytes]:
+        """Ids of pieces that end in no white space, as little-endian unsigned 32-bit integers, from few calls: a line feed, always one id, keeps apart what has no space in front."""
+        out: list[bytes] = []
+        for a in range(0, len(pieces), 4096):
+            part = [p if p[0] == " " else "\n" + p for p in pieces[a : a + 4096]]
+            ids = np.array(self.library.encode_batch_fast(["".join(part)], add_special_tokens=False)[0].ids, "<u4")
+            ends = np.searchsorted(np.cumsum(self.width[ids]), np.cumsum([len(p.encode()) for p in part]), "left") + 1
+            raw, at = ids.tobytes(), 0
+            for p, end in zip(part, (4 * ends).tolist(), strict=True):
+                out.append(raw[at + 4 * (p[0] == "\n") : end])
+                at = end
+        return out
 
-    def encode(self, text: str) -> np.ndarray:
-        """Ids of one text. ``known`` holds the pieces after the first without their space."""
-        if self.spaces(text):
-            first, *rest = self.split(text)
-            rest = [p[1:] for p in rest]
+    def batch(self, texts: pa.StringArray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts (null: empty), one after the other, and their number for each text. Equal to the library's ``encode`` without special tokens."""
+        texts = pc.fill_null(texts, "")
+        offsets = np.frombuffer(texts.buffers()[1], np.int32)[texts.offset : texts.offset + len(texts) + 1].astype(np.int64)
+        data = np.frombuffer(texts.buffers()[2] or b"", np.uint8)[offsets[0] : offsets[-1]] if len(texts) else np.empty(0, np.uint8)
+        offsets = offsets - offsets[0]
+        filled = np.flatnonzero(np.diff(offsets))
+        whole = np.zeros(len(texts), bool) if self.plain else np.ones(len(texts), bool)
+        for token in self.added:
+            whole |= np.asarray(pc.match_substring(texts, token))
+        starts = np.zeros(len(data) + 1, bool)
+        if not whole.all():
+            starts[:-1] = cuts(data)
+            ends = offsets[1:][filled]
+            starts[ends - 1] &= BYTE_CLASS[data[ends - 1]] != SPACE  # what follows is another text
+            for k in np.flatnonzero(whole).tolist():
+                starts[offsets[k] : offsets[k + 1]] = False
+        starts[offsets[:-1][filled]] = True
+        at = np.flatnonzero(starts[:-1])
+        pieces = pa.StringArray.from_buffers(len(at), pa.py_buffer(np.append(at, len(data)).astype(np.int32)), pa.py_buffer(np.ascontiguousarray(data))).dictionary_encode()
+        unique, number = pieces.dictionary.to_pylist(), np.asarray(pieces.indices)
+        if whole.any():  # an added token may lie in a piece: the whole text is one piece, and not one for the memo's joined calls
+            odd = set(number[np.searchsorted(at, offsets[:-1][whole & (np.diff(offsets) > 0)])].tolist())
         else:
-            first, *rest = text.split(" ")
-        return np.frombuffer(self.piece(first) + b"".join(map(self.known.__getitem__, rest)), "<u4")
-
-    def encode_default(self, text: str) -> np.ndarray:
-        """Ids of the library's ``encode`` with its default settings; texts that hold an added token go to the library itself."""
-        if any(a in text for a in self.added):
-            return np.array(self.default.encode(text, add_special_tokens=False).ids, "<u4")
-        return self.encode(text)
+            odd = set()
+        found = self.known.seen(unique)
+        for k in odd:
+            found[k] = self.alone(unique[k])
+        missing = [k for k, f in enumerate(found) if f is None]
+        fresh = [k for k in missing if not (unique[k][0].isspace() and unique[k][0] != " " or unique[k][-1].isspace() or "\u180e" in unique[k])]
+        for k, ids in zip(fresh, self.learn([unique[k] for k in fresh]), strict=True):
+            found[k] = self.known.keep(unique[k], ids)
+        for k in missing:
+            if found[k] is None:
+                found[k] = self.alone(unique[k])
+        taken = pa.array(found, pa.large_binary()).take(pieces.indices)
+        ends = np.frombuffer(taken.buffers()[1], np.int64)[: len(taken) + 1] // 4 if len(taken) else np.zeros(1, np.int64)
+        ids = np.frombuffer(taken.buffers()[2] or b"", "<u4")[: ends[-1]]
+        return ids, np.diff(ends[np.searchsorted(at, offsets)])
+
+    def encode(self, text: str | None) -> np.ndarray:
+        return self.batch(pa.array([text], pa.string()))[0]
+
+
+def by_bytes(texts: pa.StringArray, most: int = 4 << 20) -> Iterator[tuple[int, int]]:
+    """Row ranges of about ``most`` bytes of text; a longer text stands alone."""
+    sizes = np.asarray(pc.fill_null(pc.binary_length(texts), 0)).astype(np.int64)
+    block = np.cumsum(sizes) // most
+    cuts = np.concatenate([[0], np.flatnonzero(np.diff(block)) + 1, [len(texts)]]).tolist()
+    return zip(cuts, cuts[1:], strict=False)
 
 
 def encode_shards(docs: DataFrame, tokenizer: str, end_id: int = 0, block: int = 4096, shard_ids: int = 1 << 20, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``(part, seq, n_ids, payload)``: shard images in ascending id order, written and read back.
+    """``(part, seq, before, n_ids, payload)``: shard images in ascending id order, written and read back.
 
-    ``part`` is the range partition, ``seq`` the image within it. Null text is
-    empty; every document gets ``end_id``. Null ids come first; rows that repeat
-    an id follow each other by text. An empty table gives no shards.
+    ``part`` is the range partition, ``seq`` the image within it, ``before`` the ids of
+    earlier images of the partition. Null text is empty; every document gets ``end_id``.
+    Null ids come first; rows that repeat an id follow each other by text, and the first
+    characters of the text also cut the ranges, so no id is bound to one task. An empty
+    table gives no shards.
     """
     bits = bits_for(ByteLevelEncoder.load(tokenizer).size)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, part, seq = ByteLevelEncoder.load(tokenizer), TaskContext.get().partitionId(), 0
+        encoder, part, seq, before = ByteLevelEncoder.load(tokenizer), TaskContext.get().partitionId(), 0, 0
         names, kept, total = [], [], 0
 
         def shard() -> pa.RecordBatch:
-            return pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "seq": pa.array([seq], pa.int32()), "n_ids": [total], "payload": pa.array([image(names, kept, bits, block)], pa.binary())})
+            return pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "seq": pa.array([seq], pa.int32()), "before": [before], "n_ids": [total], "payload": pa.array([image(names, kept, bits, block, end_id)], pa.binary())})
 
         for b in batches:
-            for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                names.append(doc_id)
-                kept.append(np.append(encoder.encode_default(text or ""), np.uint32(end_id)))
-                total += len(kept[-1])
-                if total >= shard_ids:
-                    yield shard()
-                    names, kept, total, seq = [], [], 0, seq + 1
+            texts, doc_ids = b.column(1), b.column(0).to_pylist()
+            for i, j in by_bytes(texts):
+                ids, count = encoder.batch(texts.slice(i, j - i))
+                ends = np.cumsum(count).tolist()
+                for doc_id, start, end in zip(doc_ids[i:j], [0, *ends], ends, strict=False):
+                    names.append(doc_id)
+                    kept.append(ids[start:end])
+                    total += end - start + 1
+                    if total >= shard_ids:
+                        yield shard()
+                        names, kept, total, seq, before = [], [], 0, seq + 1, before + total
         if names:
             yield shard()
 
-    ordered = id_text(docs, id_col, text_col).repartitionByRange(F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
-    return written(ordered.mapInArrow(run, "part int, seq int, n_ids long, payload binary"))
+    order = [F.col("doc_id").asc_nulls_first(), F.substring("text", 1, 64)]
+    ordered = id_text(docs, id_col, text_col).repartitionByRange(*order).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
+    return written(ordered.mapInArrow(run, "part int, seq int, before long, n_ids long, payload binary"))
 
 
 def read_shards(shards: DataFrame) -> DataFrame:
     """``(doc_id, start, n_tokens, ids_crc32)`` from the images alone; ``start`` counts ids over all shards."""
     sizes = shards.groupBy("part").agg(F.sum("n_ids").alias("held"))
-    before = F.sum("held").over(Window.orderBy("part")) - F.col("held")  # one row for each range partition
-    inside = F.sum("n_ids").over(Window.partitionBy("part").orderBy("seq")) - F.col("n_ids")
-    at = shards.select("part", "seq", "n_ids").withColumn("inside", inside).join(sizes.select("part", before.alias("before")), "part")
-    base = at.select(F.col("part").alias("p"), F.col("seq").alias("s"), (F.col("before") + F.col("inside")).alias("base"))
+    earlier = F.sum("held").over(Window.orderBy("part")) - F.col("held")
+    base = F.broadcast(sizes.select(F.col("part").alias("p"), earlier.alias("earlier")))  # a row for each range partition, whose number a setting bounds
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for first, payload in zip(b.column(0).to_pylist(), b.column(1), strict=True):
                 shard = Shard(payload.as_py())
-                sums = [zlib.crc32(shard.document(k).astype("<u4").tobytes()) for k in range(shard.documents)]
-                ids = pa.array(shard.doc_ids, mask=shard.doc_ids == NO_ID)
-                yield pa.RecordBatch.from_arrays([ids, pa.array(shard.first[:-1] + first), pa.array(np.diff(shard.first)), pa.array(sums, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
+                ids = memoryview(shard.read(0, shard.ids).astype("<u4", copy=False))
+                at = shard.first.tolist()
+                sums = [zlib.crc32(ids[i:j]) for i, j in zip(at, at[1:], strict=False)]
+                names = pa.array(shard.doc_ids, mask=shard.doc_ids == NO_ID)
+                yield pa.RecordBatch.from_arrays([names, pa.array(shard.first[:-1] + first), pa.array(np.diff(shard.first)), pa.array(sums, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
-    joined = shards.join(base, (F.col("part") == F.col("p")) & (F.col("seq") == F.col("s"))).select("base", "payload")
+    joined = shards.join(base, F.col("part") == F.col("p")).select((F.col("earlier") + F.col("before")).alias("base"), "payload")
     return joined.mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 

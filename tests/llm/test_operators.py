@@ -90,7 +90,6 @@ def test_token_files(docs, nothing, tmp_path):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(BPE)
-    t.encode_special_tokens = True
     shards = tokens.encode_shards(docs, BPE, shard_ids=50, block=7)
     got = sorted(tokens.read_shards(shards).collect(), key=lambda r: r.start)
     want, start = [], 0
@@ -113,22 +112,24 @@ def test_packing(bits):
 
 
 def test_encoder_equals_library():
+    import pyarrow as pa
     from tokenizers import Tokenizer
 
     t, e, r = Tokenizer.from_file(BPE), tokens.ByteLevelEncoder.load(BPE), random.Random(1)
-    t.encode_special_tokens = True
-    for _ in range(3000):
-        s = "".join(r.choice([" ", "  ", "\n", "a", "the", "'s", "1", "é", "你", "\x1c", "\0", "<|endoftext|>", "!?", " "]) for _ in range(r.randint(0, 12)))
-        assert e.encode(s).tolist() == t.encode(s, add_special_tokens=False).ids, repr(s)
+    parts = [" ", "  ", "\n", "\n\n", "\t", "\r\n", "a", "the", "The", "'s", "'", "''", "'re", "s", "1", "23", "é", "你", "\x1c", "\x1f", "\0", "\x7f", ".", "!?", "###", "<|endoftext|>", "<|endof", "　", " ", " ", "\x85", "“", "ª", "½", "\U0001f600", "_", "-"]
+    for _ in range(400):
+        texts = [None if r.random() < 0.05 else "".join(r.choice(parts) for _ in range(r.randint(0, 12))) for _ in range(10)]
+        ids, n = e.batch(pa.array(texts, pa.string()))
+        want = [t.encode(s or "", add_special_tokens=False).ids for s in texts]
+        assert n.tolist() == list(map(len, want)) and ids.tolist() == sum(want, []), texts
+        assert e.encode(texts[0]).tolist() == want[0]
+    assert list(tokens.by_bytes(pa.array(["ab", None, "c" * 9, "", "d"], pa.string()), 4)) == [(0, 2), (2, 4), (4, 5)]
 
 
 def test_added_tokens_equal_library(spark):
     from tokenizers import Tokenizer
 
-    t, e, r = Tokenizer.from_file(BPE), tokens.ByteLevelEncoder.load(BPE), random.Random(3)
-    for _ in range(2000):
-        s = "".join(r.choice([" ", "  ", "\n", "a", "the", "é", "<|endoftext|>", "<|endoftext", "|>", "!?"]) for _ in range(r.randint(0, 10)))
-        assert e.encode_default(s).tolist() == t.encode(s, add_special_tokens=False).ids, repr(s)
+    t = Tokenizer.from_file(BPE)
     texts = ["a <|endoftext|> b", "plain", "<|endoftext|><|endoftext|>"]
     got = sorted(tokens.read_shards(tokens.encode_shards(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), BPE)).collect(), key=lambda r: r.start)
     want = [np.array([*t.encode(x, add_special_tokens=False).ids, 0], "<u4") for x in texts]
