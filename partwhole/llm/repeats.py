@@ -6,11 +6,18 @@ the surroundings of anchors that occur again can hold repeats, and all places
 of one repeat meet at one anchor. Surroundings that are equal as a whole are one
 class (its places are repeats throughout); of each class one text is kept.
 
-The texts that meet are cut into shards. Each shard gets its own transform; the
-transforms are merged by refining the interleave of their rows, one symbol in
+A string around an anchor reaches 0 to LENGTH - ANCHOR bytes to its left. All strings of a
+range of reaches have a core in common, so two places share one of them only if their
+cores are equal. Places meet by the cores of the two halves of the reaches, and then
+of smaller ranges: a place whose core no other place has holds no repeat there, and
+places that agree on all a range can cover are repeats throughout. What is left are
+places that agree on a core and differ beside it.
+
+In their texts the core becomes one symbol, so that a string of LENGTH bytes is one of
+RANGE symbols. The texts are cut into shards. Each shard gets its own transform; the
+transforms are merged by refining the interleave of their rows, one wide symbol in
 each step, without sorting the suffixes of the union. A step also splits the groups of rows
-with a common prefix, so after LENGTH steps the groups of two or more places are
-the repeats.
+with a common prefix, so at the end the groups of two or more places are the repeats.
 """
 
 from __future__ import annotations
@@ -20,6 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -28,7 +36,9 @@ from .common import id_text, written
 LENGTH, ANCHOR = 200, 64
 SPAN = LENGTH - ANCHOR + 1  # anchors inside one string
 ODD = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)  # bases of the two hashes
-BUCKET, SHARDS = 1 << 17, 3  # bytes merged at once, small enough for a core's cache; transforms they are cut into
+SIDES = ((0, SPAN // 2 - 1), (SPAN // 2, SPAN - 1))  # halves of the reaches to the left of an anchor
+RANGE = 16  # reaches in a smaller range
+BUCKET, SHARDS = 1 << 17, 3  # symbols merged at once, small enough for a core's cache; transforms they are cut into
 
 
 class Powers:
@@ -92,7 +102,7 @@ def anchors(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.
     return text, (at - start).astype(np.int32), grams[at].view(np.int64), around.view(np.int64)
 
 
-WIDE = 8  # bytes in a symbol of the transforms: every step refines by so many
+WIDE = 4  # places in a wide symbol of the transforms: every step refines by so many
 
 
 def wide_symbols(parts: list[np.ndarray]) -> list[np.ndarray]:
@@ -106,13 +116,13 @@ def wide_symbols(parts: list[np.ndarray]) -> list[np.ndarray]:
     return [t.astype(np.uint16 if len(known) <= 1 << 16 else np.int32) for t in parts]
 
 
-def transform(text: np.ndarray, stride: int = 1) -> tuple[np.ndarray, np.ndarray]:
-    """Order of the rotations of a cyclic text by at least LENGTH places, and the symbol before each.
+def transform(text: np.ndarray, stride: int = 1, length: int = LENGTH) -> tuple[np.ndarray, np.ndarray]:
+    """Order of the rotations of a cyclic text by at least ``length`` places, and the symbol before each.
 
     A symbol stands for ``stride`` places, so the one before a rotation starts ``stride`` earlier.
     """
     rank, step = text.astype(np.int64), stride
-    while step < LENGTH:
+    while step < length:
         pair = rank * (int(rank.max()) + 1) + np.roll(rank, -step)
         order = np.argsort(pair)
         ranked = pair[order]
@@ -150,45 +160,30 @@ def merge(transforms: list[np.ndarray], steps: int = LENGTH) -> tuple[np.ndarray
     return source, first
 
 
-def repeated(texts: list[bytes], places: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    """``(index, offset)`` of the strings of LENGTH bytes in ``texts`` that start at two places or more.
+def repeated(flat: np.ndarray, sizes: np.ndarray, doc: np.ndarray, start: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
+    """Text and offset of the strings of ``length`` symbols that start in two places or more.
 
-    ``places`` gives each text's document and offset there; texts of one document may overlap.
+    ``flat`` holds the texts one after the other, each with a 0 at its end; ``sizes`` count it. ``doc`` and
+    ``start`` give each text's document and place there; texts of one document may overlap.
     """
-    size = sum(map(len, texts)) + len(texts)
-    shards, held, room = [], [], 0
-    for i, t in enumerate(texts):
-        held.append(i)
-        room += len(t) + 1
-        if room * SHARDS >= size:
-            shards.append(held)
-            held, room = [], 0
-    if held:
-        shards.append(held)
-    orders, rows, base, starts, owner = [], [], 0, [], []
-    parts = [np.concatenate([np.append(np.frombuffer(texts[i], np.uint8).astype(np.int64) + 1, 0) for i in shard]) for shard in shards]
-    for shard, symbols in zip(shards, wide_symbols(parts), strict=True):
-        order, before = transform(symbols, WIDE)
+    ends = np.cumsum(sizes)
+    cut = np.unique(np.append(ends[np.searchsorted(ends, ends[-1] * np.arange(1, SHARDS) // SHARDS)], ends[-1]))
+    orders, rows = [], []
+    for base, symbols in zip(np.append(0, cut[:-1]), wide_symbols(np.split(flat, cut[:-1])), strict=True):
+        order, before = transform(symbols, WIDE, length)
         orders.append(order + base)
         rows.append(before)
-        for i in shard:
-            starts.append(base)
-            owner.append(i)
-            base += len(texts[i]) + 1
-    source, first = merge(rows, LENGTH // WIDE)
+    source, first = merge(rows, -(-length // WIDE))
     row = np.empty(len(source), np.int64)
     for k, order in enumerate(orders):
         row[source == k] = order
-    starts_a, owner_a = np.array(starts), np.array(owner)
-    piece = np.searchsorted(starts_a, row, "right") - 1
-    who, off = owner_a[piece], row - starts_a[piece]
-    inside = off + LENGTH <= np.array([len(t) for t in texts])[who]
-    doc = np.unique([p[0] for p in places], return_inverse=True)[1][who]
-    spot = (doc.astype(np.int64) << 40) + np.array([p[1] for p in places], np.int64)[who] + off
+    text = np.searchsorted(ends, row, "right")
+    off = row - (ends - sizes)[text]
+    spot = (doc[text] << 40) + start[text] + off
     heads = np.flatnonzero(first)
     apart = np.minimum.reduceat(spot, heads) != np.maximum.reduceat(spot, heads)
-    good = np.repeat(apart, np.diff(np.append(heads, len(first)))) & inside
-    return list(zip(who[good].tolist(), off[good].tolist(), strict=True))
+    good = np.repeat(apart, np.diff(np.append(heads, len(first)))) & (off + length < sizes[text])
+    return text[good], off[good]
 
 
 def runs(starts: np.ndarray, ends: np.ndarray) -> list[tuple[int, int]]:
@@ -203,6 +198,7 @@ def runs(starts: np.ndarray, ends: np.ndarray) -> list[tuple[int, int]]:
 
 
 KEY = ["doc_id", "tag"]
+CUTS = "doc_id long, tag long, side byte, at int, left short, core long, bytes binary"
 
 
 def raw(text: str | None) -> bytes:
@@ -218,12 +214,18 @@ def find_anchors(docs: DataFrame) -> DataFrame:
                 n = pa.array(text)
                 yield pa.RecordBatch.from_arrays([part.column(0).take(n), part.column(1).take(n), pa.array(at), pa.array(gram), pa.array(around)], names=[*KEY, "at", "gram", "around"])
 
-    return docs.mapInArrow(run, "doc_id long, tag int, at int, gram long, around long")
+    return docs.mapInArrow(run, "doc_id long, tag long, at int, gram long, around long")
+
+
+def covered(left: int, right: int, low: int, high: int) -> tuple[int, int] | None:
+    """Reaches from ``low`` to ``high`` that strings around an anchor have, with ``left`` bytes before its start and ``right`` from it on."""
+    low, high = max(low, LENGTH - right), min(high, left)
+    return (low, high) if low <= high else None
 
 
 def surroundings(asked: DataFrame, docs: DataFrame) -> DataFrame:
-    """The bytes around one place of each class that meets another class."""
-    wanted = asked.groupBy(*KEY).agg(F.collect_list(F.struct("gram", "at")).alias("cuts"))
+    """The bytes around one place of each class that meets another class, a row for each side that strings have."""
+    wanted = asked.groupBy(*KEY).agg(F.collect_list("at").alias("cuts"))
     joined = same_document(wanted, docs).select("doc_id", "tag", "text", "cuts")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -232,14 +234,16 @@ def surroundings(asked: DataFrame, docs: DataFrame) -> DataFrame:
                 rows = []
                 for doc_id, tag, text, cuts in zip(*(c.to_pylist() for c in b.slice(i, 256).columns), strict=True):
                     data = raw(text)
-                    for c in cuts:
-                        lo = max(0, c["at"] - (LENGTH - ANCHOR))
-                        rows.append((doc_id, tag, lo, c["gram"], data[lo : c["at"] + LENGTH]))
-                kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.binary())
-                cols = list(zip(*rows, strict=True)) or [()] * 5
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=[*KEY, "lo", "gram", "bytes"])
+                    for at in cuts:
+                        for side, (low, high) in enumerate(SIDES):
+                            if has := covered(at, len(data) - at, low, high):
+                                core = xxhash.xxh64_intdigest(data[at - low : at + LENGTH - high], side)
+                                rows.append((doc_id, tag, side, at, has[1], core - (1 << 63), data[at - has[1] : at + LENGTH - has[0]]))
+                kinds = (pa.int64(), pa.int64(), pa.int8(), pa.int32(), pa.int16(), pa.int64(), pa.binary())
+                cols = list(zip(*rows, strict=True)) or [()] * 7
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=[*KEY, "side", "at", "left", "core", "bytes"])
 
-    return joined.mapInArrow(run, "doc_id long, tag int, lo int, gram long, bytes binary")
+    return joined.mapInArrow(run, CUTS)
 
 
 def same_document(small: DataFrame, docs: DataFrame, how: str = "inner") -> DataFrame:
@@ -248,36 +252,115 @@ def same_document(small: DataFrame, docs: DataFrame, how: str = "inner") -> Data
     return docs.join(other, F.col("doc_id").eqNullSafe(F.col("_doc_id")) & (F.col("tag") == F.col("_tag")), how)
 
 
+Place = tuple[int | None, int, int]  # id, tag, where the anchor starts
+
+
+class Spans(dict):
+    """What is repeated around each place: all strings there hold the anchor, so that is one span."""
+
+    def add(self, place: Place, start: int, end: int) -> None:
+        old = self.get(place)
+        self[place] = (start, end) if old is None else (min(start, old[0]), max(end, old[1]))
+
+
+class Asked:
+    """Texts to merge, as the bytes before and after a core that several texts have."""
+
+    def __init__(self) -> None:
+        self.cores, self.size = 0, 0
+        self.texts: list[tuple[Place, int, int, int, bytes, bytes]] = []  # place, start, core, its symbols, before, after
+
+    def add(self, core: int, width: int, place: Place, start: int, before: bytes, after: bytes) -> None:
+        self.texts.append((place, start, core, width, before, after))
+        self.size += len(before) + width + len(after) + 1
+
+    def merge(self, spans: Spans) -> None:
+        """Moves what the merged transforms find to ``spans``."""
+        if not self.texts:
+            return
+        docs: dict[tuple, int] = {}
+        places, starts, cores, widths, before, after = zip(*self.texts, strict=True)
+        doc = np.array([docs.setdefault(p[:2], len(docs)) for p in places])
+        flat = np.frombuffer(b"".join([x for b, w, a in zip(before, widths, after, strict=True) for x in (b, bytes(w), a, b"\0")]), np.uint8).astype(np.int64) + 1
+        lead, width = np.fromiter(map(len, before), np.int64), np.array(widths)
+        sizes = lead + width + np.fromiter(map(len, after), np.int64) + 1
+        ends = np.cumsum(sizes)
+        flat[ends - 1] = 0
+        begin = np.repeat(ends - sizes + lead - (np.cumsum(width) - width), width) + np.arange(width.sum())
+        flat[begin] = 257 + np.repeat(np.array(cores), width)
+        text, off = repeated(flat, sizes, doc, np.array(starts), RANGE)
+        order = np.lexsort((off, text))
+        text, off = text[order], off[order]
+        heads = np.flatnonzero(np.diff(text, prepend=-1))
+        for i, a, z in zip(text[heads].tolist(), off[heads].tolist(), off[np.append(heads[1:], len(text)) - 1].tolist(), strict=True) if len(text) else ():
+            spans.add(places[i], starts[i] + a, starts[i] + z + LENGTH)
+        self.__init__()
+
+
+def settle(side: int, texts: dict[tuple[int, bytes], list[Place]], spans: Spans, asked: Asked) -> None:
+    """Of the texts that have the core of a side in common: what is known to be repeated goes to ``spans``, what must be merged to ``asked``.
+
+    The key of a text is its reach to the left of the anchor and its bytes.
+    """
+    first, last = SIDES[side]
+    for low in range(first, last + 1, RANGE):
+        high = min(low + RANGE - 1, last)
+        met: dict[bytes, dict[tuple[int, bytes], list[Place]]] = {}
+        for (left, data), places in texts.items():
+            if has := covered(left, len(data) - left, low, high):
+                whole = has[1], data[left - has[1] : left + LENGTH - has[0]]
+                met.setdefault(data[left - low : left + LENGTH - high], {}).setdefault(whole, []).extend(places)
+        for core, kinds in met.items():
+            for (reach, data), places in kinds.items():
+                if len(places) > 1:
+                    for p in places:
+                        spans.add(p, p[2] - reach, p[2] - reach + len(data))
+                if len(kinds) > 1:
+                    asked.add(asked.cores, RANGE - (high - low), places[0], places[0][2] - reach, data[: reach - low], data[reach - low + len(core) :])
+            asked.cores += len(kinds) > 1
+
+
 def merged_repeats(cuts: DataFrame) -> DataFrame:
-    """``(doc_id, tag, lo, hi)``: repeats among texts that meet at an anchor, found bucket by bucket."""
+    """``(doc_id, tag, lo, hi)``: repeats among texts that meet at a core; what :func:`settle` leaves is merged bucket by bucket."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
-        size = 0
+        spans, asked, rest = Spans(), Asked(), None
 
         def out() -> pa.RecordBatch:
-            docs = {}
-            for r in held:
-                docs.setdefault(r[:2], len(docs))
-            spans: dict[int, list[int]] = {}
-            for i, off in repeated([r[4] for r in held], [(docs[r[:2]], r[2]) for r in held]):
-                spans.setdefault(i, []).append(off + held[i][2])
-            rows = [(*held[i][:2], a, b) for i, at in spans.items() for a, b in runs(np.array(at), np.array(at) + LENGTH)]
+            rows = [(*p[:2], a, z) for p, (a, z) in spans.items()]
+            spans.clear()
             cols = list(zip(*rows, strict=True)) or [()] * 4
-            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int32(), pa.int32(), pa.int32()), strict=True)], names=[*KEY, "lo", "hi"])
-
-        for b in batches:
-            for r in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                if size >= BUCKET and r[3] != held[-1][3]:
-                    yield out()
-                    held, size = [], 0
-                held.append(r)
-                size += len(r[4])
-        if held:
-            yield out()
-
-    ordered = cuts.repartition("gram").sortWithinPartitions("gram", "bytes")
-    return ordered.mapInArrow(run, "doc_id long, tag int, lo int, hi int")
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.int64(), pa.int32(), pa.int32()), strict=True)], names=[*KEY, "lo", "hi"])
+
+        def groups() -> Iterator[pa.RecordBatch]:
+            """Rows of one core, where there are two or more."""
+            nonlocal rest
+            for b in batches:
+                if rest is not None:
+                    b = pa.Table.from_batches([rest, b]).combine_chunks().to_batches()[0]
+                core = np.asarray(b.column(5))
+                ends = np.append(np.flatnonzero(core[1:] != core[:-1]) + 1, len(core))
+                starts = np.append(0, ends[:-1])
+                for a, z in zip(starts[:-1].tolist(), ends[:-1].tolist(), strict=True):
+                    if z - a > 1:
+                        yield b.slice(a, z - a)
+                rest = b.slice(int(starts[-1]))
+            if rest is not None and len(rest) > 1:
+                yield rest
+
+        for g in groups():
+            side, texts = g.column(2)[0].as_py(), {}
+            for doc_id, tag, at, left, data in zip(*(g.column(k).to_pylist() for k in (0, 1, 3, 4, 6)), strict=True):
+                texts.setdefault((left, data), []).append((doc_id, tag, at))
+            settle(side, texts, spans, asked)
+            if asked.size >= BUCKET or len(spans) >= BUCKET:  # texts of one core stay together
+                asked.merge(spans)
+                yield out()
+        asked.merge(spans)
+        yield out()
+
+    ordered = cuts.repartition("core").sortWithinPartitions("core")
+    return ordered.mapInArrow(run, "doc_id long, tag long, lo int, hi int")
 
 
 def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -287,13 +370,13 @@ def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     removed; what remains of a text is ``kept`` (binary). Null texts are empty; null ids are kept
     apart by their texts; repeated rows are two places. An empty table returns no rows.
     """
-    t = id_text(docs, id_col, text_col).select("doc_id", F.hash("text").alias("tag"), "text")
+    t = id_text(docs, id_col, text_col).select("doc_id", F.xxhash64("text").alias("tag"), "text")
     found = written(find_anchors(t))
     classes = found.groupBy("gram", "around").agg(F.count(F.lit(1)).alias("n"))
     again = classes.groupBy("gram").agg(F.count("around").alias("kinds"), F.sum("n").alias("total")).where("total > 1")
     shared = classes.join(again.select(F.col("gram").alias("g"), "kinds"), F.col("gram") == F.col("g")).select(F.col("gram").alias("g"), F.col("around").alias("a"), "n", "kinds")
     placed = written(found.join(shared, (F.col("gram") == F.col("g")) & (F.col("around") == F.col("a"))).select(*KEY, "at", "gram", "around", "n", "kinds"))
-    one = placed.where("kinds > 1").groupBy("gram", "around").agg(F.min(F.struct(*KEY, "at")).alias("p")).select("p.*", "gram")
+    one = placed.where("kinds > 1").groupBy("gram", "around").agg(F.min(F.struct(*KEY, "at")).alias("p")).select("p.*")
     differing = merged_repeats(surroundings(one, t))
     equal = placed.where("n > 1").select(*KEY, F.greatest(F.col("at") - (LENGTH - ANCHOR), F.lit(0)).alias("lo"), (F.col("at") + LENGTH).alias("hi"))
     spans = equal.unionByName(differing).groupBy(*KEY).agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))

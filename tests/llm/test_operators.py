@@ -376,26 +376,53 @@ def test_pieces(spark, docs, nothing):
     assert sorted((x.text or "") for x in back.collect()) == sorted((x.text or "") for x in docs.collect())
 
 
-def test_repeats(docs, nothing):
-    shared = words(20, 60)
-    extra = [(60, words(21, 50) + shared + words(22, 50)), (61, shared + words(23, 70)), (62, words(24, 70) + shared), (63, ("ab" * 300)), (64, "q" * 199), (65, "q" * 199), (66, "w" * 200), (67, "w" * 200), (68, words(25, 60) + words(26, 9) + words(25, 60))]
-    frame = docs.unionByName(docs.sparkSession.createDataFrame([(i, t, "", "", 0, 0) for i, t in extra], SCHEMA))
-    rows = frame.collect()
-    data = [(r.text or "").encode() for r in rows]
+def repeats_by_brute_force(rows: list[tuple]) -> list[tuple]:
+    data = [(t or "").encode() for _, t in rows]
     count = Counter(b[i : i + 200] for b in data for i in range(len(b) - 199))
     want = []
-    for r, b in zip(rows, data, strict=True):
+    for (doc_id, _), b in zip(rows, data, strict=True):
         gone = np.zeros(len(b) + 2, np.int8)
         for i in range(len(b) - 199):
             if count[b[i : i + 200]] > 1:
                 gone[i + 1 : i + 201] = 1
         rest = bytes(np.frombuffer(b, np.uint8)[gone[1:-1] == 0])
-        want.append((r.doc_id, len(b), int(gone.sum()), int((np.diff(gone) == 1).sum()), hashlib.sha256(rest).hexdigest()))
+        want.append((doc_id, len(b), int(gone.sum()), int((np.diff(gone) == 1).sum()), hashlib.sha256(rest).hexdigest()))
+    return sorted(want, key=repr)
+
+
+def test_repeats(docs, nothing):
+    shared = words(20, 60)
+    extra = [(60, words(21, 50) + shared + words(22, 50)), (61, shared + words(23, 70)), (62, words(24, 70) + shared), (63, ("ab" * 300)), (64, "q" * 199), (65, "q" * 199), (66, "w" * 200), (67, "w" * 200), (68, words(25, 60) + words(26, 9) + words(25, 60))]
+    frame = docs.unionByName(docs.sparkSession.createDataFrame([(i, t, "", "", 0, 0) for i, t in extra], SCHEMA))
     got = repeats.without_repeats(frame)
-    assert sorted(map(tuple, got.drop("kept").collect()), key=repr) == sorted(want, key=repr)
+    assert sorted(map(tuple, got.drop("kept").collect()), key=repr) == repeats_by_brute_force([(r.doc_id, r.text) for r in frame.collect()])
     assert repeats.without_repeats(nothing).count() == 0
 
 
+@pytest.mark.parametrize("bucket", [1, 1 << 17])
+def test_repeats_of_edited_passages(spark, monkeypatch, bucket):
+    monkeypatch.setattr(repeats, "BUCKET", bucket)
+    r = random.Random(bucket)
+    passages = ["".join(r.choice("abcde ") for _ in range(n)) for n in (150, 199, 200, 201, 230, 260, 300, 400, 700)]
+
+    def text():
+        out = []
+        for _ in range(r.randint(1, 4)):
+            p = r.choice(passages)
+            if r.random() < 0.5:
+                k = r.randrange(len(p))
+                p = p[:k] + r.choice(["", "X", "YZ"]) + p[k + 1 :]
+            if r.random() < 0.3:
+                p = p[r.randint(0, 60) : len(p) - r.randint(0, 60)]
+            out += ["".join(r.choice("abcde ") for _ in range(r.choice([0, 1, 30, 90]))), p]
+        return "".join(out)
+
+    rows = [(i if i % 9 else None, text()) for i in range(150)]
+    rows += rows[3:5]
+    got = repeats.without_repeats(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert sorted(map(tuple, got.drop("kept").collect()), key=repr) == repeats_by_brute_force(rows)
+
+
 def test_merge_equals_sorting():
     r = np.random.default_rng(2)
     shards = [r.integers(0, 3, n).astype(np.uint16) for n in (50, 37, 64)]
