@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -15,13 +16,15 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """Shared folder named by ``spark.checkpoint.dir``; a temporary one only where it is unset."""
+    """Shared folder named by ``spark.checkpoint.dir``; a temporary one only where it is unset and all runs in one process."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         sc = spark.sparkContext
         known = sc._jsc.sc().getCheckpointDir()
         if known.isDefined():
             return known.get()
+        if not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         root = tempfile.mkdtemp(prefix="partwhole-")
         sc.setCheckpointDir(root)
         root = sc._jsc.sc().getCheckpointDir().get()
@@ -47,6 +50,19 @@ def release(df: DataFrame | None) -> None:
         p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
+def sweep(spark: SparkSession) -> None:
+    """Lets Spark's cleaner delete the shuffle files of plans that have run and that nothing refers to: it learns of them when the driver's JVM collects garbage."""
+    spark._jvm.System.gc()
+
+
+def fresh(name: str, df: DataFrame) -> str:
+    """``name``, with as many underscores after it as it takes not to be a column of ``df``."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def empty(df: DataFrame) -> bool:
     return not df.limit(1).count()
 

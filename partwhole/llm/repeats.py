@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text, written
+from .common import id_text, release, sweep, written
 
 LENGTH, ANCHOR = 200, 64
 SPAN = LENGTH - ANCHOR + 1  # anchors inside one string
@@ -371,11 +371,14 @@ def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     apart by their texts; repeated rows are two places. An empty table returns no rows.
     """
     t = id_text(docs, id_col, text_col).select("doc_id", F.xxhash64("text").alias("tag"), "text")
-    found = written(find_anchors(t))
+    anchors_of = written(find_anchors(t))
+    found = anchors_of.where("gram IS NOT NULL AND around IS NOT NULL")  # always so; said here, joins need not add it, and both uses of classes share one exchange
     classes = found.groupBy("gram", "around").agg(F.count(F.lit(1)).alias("n"))
     again = classes.groupBy("gram").agg(F.count("around").alias("kinds"), F.sum("n").alias("total")).where("total > 1")
     shared = classes.join(again.select(F.col("gram").alias("g"), "kinds"), F.col("gram") == F.col("g")).select(F.col("gram").alias("g"), F.col("around").alias("a"), "n", "kinds")
     placed = written(found.join(shared, (F.col("gram") == F.col("g")) & (F.col("around") == F.col("a"))).select(*KEY, "at", "gram", "around", "n", "kinds"))
+    release(anchors_of)
+    sweep(docs.sparkSession)
     one = placed.where("kinds > 1").groupBy("gram", "around").agg(F.min(F.struct(*KEY, "at")).alias("p")).select("p.*")
     differing = merged_repeats(surroundings(one, t))
     equal = placed.where("n > 1").select(*KEY, F.greatest(F.col("at") - (LENGTH - ANCHOR), F.lit(0)).alias("lo"), (F.col("at") + LENGTH).alias("hi"))
