@@ -14,10 +14,10 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text, written
+from .common import fresh, written
 from .components import connected_components
 
 LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
@@ -43,7 +43,7 @@ def fingerprint(text: str | None, shingle: int = 3) -> int:
     return int(np.packbits(ones * 2 > n, bitorder="little").view(np.uint64)[0])
 
 
-def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3) -> DataFrame:
+def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3, id_type: str = "long") -> DataFrame:
     """``(doc_id, fp)``, one row per input row, ``fp`` as a signed long. Null text counts as empty (0)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -51,7 +51,8 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             fps = np.array([fingerprint(t, shingle) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps)], names=["doc_id", "fp"])
 
-    return id_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, fp long")
+    rows = docs.select(F.col(id_col).cast(id_type).alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    return rows.mapInArrow(run, f"doc_id {id_type}, fp long")
 
 
 def hamming_links(fps: DataFrame, radius: int = 3, halves: int = 2) -> DataFrame:
@@ -75,6 +76,15 @@ def hamming_links(fps: DataFrame, radius: int = 3, halves: int = 2) -> DataFrame
     return probes.join(stored, "slot").where((F.col("a") < F.col("b")) & near).select("a", "b")
 
 
+def components(per_row: DataFrame, best: Column, radius: int) -> DataFrame:
+    """``(fp, best)``: each fingerprint with the least ``best`` of its component."""
+    distinct = written(per_row.groupBy("fp").agg(F.min(best).alias("best")))
+    roots = connected_components(hamming_links(distinct, radius))
+    rooted = distinct.join(roots, F.col("fp") == F.col("node"), "left").select("fp", "best", F.coalesce("root", "fp").alias("root"))
+    least = rooted.groupBy("root").agg(F.min("best").alias("best"))
+    return rooted.select("fp", "root").join(least, "root").select("fp", "best")
+
+
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = 3, shingle: int = 3) -> DataFrame:
     """One row per input row: ``doc_id, fingerprint, component_id``.
 
@@ -84,27 +94,24 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     and null texts share fingerprint zero. Repeated rows each return a row. An
     empty table returns no rows.
     """
-    per_doc = written(fingerprints(docs, id_col, text_col, shingle))
-    distinct = written(per_doc.groupBy("fp").agg(F.min("doc_id").alias("least_id")))
-    roots = connected_components(hamming_links(distinct, radius))
-    rooted = distinct.join(roots, F.col("fp") == F.col("node"), "left").select("fp", "least_id", F.coalesce("root", "fp").alias("root"))
-    best = rooted.groupBy("root").agg(F.min("least_id").alias("component_id"))
-    of = rooted.join(best, "root").select(F.col("fp").alias("key"), "component_id")
+    per_row = written(fingerprints(docs, id_col, text_col, shingle))
+    of = components(per_row, F.col("doc_id"), radius).select(F.col("fp").alias("key"), F.col("best").alias("component_id"))
     hexed = F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint")
-    return per_doc.join(of, F.col("fp") == F.col("key")).select("doc_id", hexed, "component_id")
+    return per_row.join(of, F.col("fp") == F.col("key")).select("doc_id", hexed, "component_id")
 
 
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = 3) -> DataFrame:
-    """The rows of ``docs`` whose id is the smallest of its component, with all their columns.
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = 3, shingle: int = 3) -> DataFrame:
+    """One row of each component, with all its columns.
 
-    Of rows that repeat a kept id the one with the smallest text stays. Rows
-    without an id cannot be named as a duplicate and stay.
+    It is the row with the smallest id, rows without an id coming last; of rows with
+    that id the one with the least hash of its text. Rows equal in id and text are
+    copies, of which one stays. Rows are told apart by id and text, so one that only shares its
+    id with another stays. Empty and null texts are one component. Columns of any name pass.
     """
-    found = near_duplicates(docs, id_col, text_col, radius)
-    kept = found.where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("_kept")).distinct()
-    from pyspark.sql import Window
-
-    ranked = docs.join(kept, F.col(id_col).cast("long") == F.col("_kept"), "left_semi")
-    nth = F.row_number().over(Window.partitionBy(id_col).orderBy(F.col(text_col)))
-    once = ranked.withColumn("_nth", nth).where("_nth = 1").drop("_nth")
-    return once.unionByName(docs.where(F.col(id_col).isNull()))
+    spark_id, text = F.col(id_col).cast("long"), F.col(text_col).cast("string")
+    keys = {"at": F.coalesce(spark_id, F.lit(0)), "unnamed": spark_id.isNull(), "hash": F.coalesce(F.xxhash64(text), F.lit(0)), "size": F.coalesce(F.length(text), F.lit(-1))}
+    named = {k: fresh(f"_{k}", docs) for k in keys}
+    per_row = written(fingerprints(docs.select(text.alias("text"), F.struct(*[keys[k].alias(k) for k in ("unnamed", "at", "hash", "size")]).alias("row")), "row", "text", shingle, "struct<unnamed:boolean,at:long,hash:long,size:int>"))
+    winners = components(per_row, F.col("doc_id"), radius).select(*[F.col(f"best.{k}").alias(n) for k, n in named.items()]).distinct()
+    marked = docs.withColumns({n: keys[k] for k, n in named.items()})
+    return marked.join(winners, list(named.values()), "left_semi").dropDuplicates(list(named.values())).select(*docs.columns)
