@@ -12,14 +12,16 @@ counts as one space, so markup or punctuation between words costs nothing.
 from __future__ import annotations
 
 import re
+import uuid
 from collections.abc import Iterator
+from functools import reduce
 
 import ahocorasick
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text
+from .common import id_text, written
 
 MARKS = re.compile(r"[^\w\s]+|_+")
 
@@ -64,7 +66,16 @@ def myers(item: str, text: str, budget: int) -> tuple[int, int] | None:
 
 
 class Matcher:
-    """All items of one benchmark, searched together."""
+    """The items of one block of a benchmark, searched together."""
+
+    _ready: tuple[str, Matcher] | None = None
+
+    @classmethod
+    def load(cls, name: str, items: list[tuple[int, str]], rate: float) -> Matcher:
+        """The matcher of the block ``name``: a worker builds it once and holds one."""
+        if cls._ready is None or cls._ready[0] != name:
+            cls._ready = name, cls(items, rate)
+        return cls._ready[1]
 
     def __init__(self, items: list[tuple[int, str]], rate: float):
         self.items, found = [], {}
@@ -81,7 +92,7 @@ class Matcher:
             self.automaton.make_automaton()
 
     def search(self, text: str | None) -> list[tuple[int, int, int]]:
-        """``(item, distance, end)``, one row per item within its budget: its least distance, then its first end."""
+        """``(number of the item, distance, end)``, one row per item within its budget: its least distance, then its first end."""
         doc = plain(text)
         if not self.items or not doc:
             return []
@@ -98,43 +109,58 @@ class Matcher:
                     held.append([a, b])
         out = []
         for k, held in spans.items():
-            item_id, item, budget = self.items[k]
+            _, item, budget = self.items[k]
             ends = [(r[0], a + r[1]) for a, b in held if (r := myers(item, doc[a:b], budget))]
             if ends:
-                out.append((item_id, *min(ends)))
+                out.append((k, *min(ends)))
         return out
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, rate: float = 0.08, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", max_bytes: int = 256 << 20) -> DataFrame:
+def blocks(benchmark: DataFrame, item_col: str, item_text: str, most: int) -> Iterator[list[tuple[int, str]]]:
+    """Items in order of their ids, in blocks of at most ``most`` characters (a longer item stands alone); the driver holds one block."""
+    items = benchmark.select(F.col(item_col).cast("long").alias("item_id"), F.coalesce(F.col(item_text).cast("string"), F.lit("")).alias("text"))
+    block, size = [], 0
+    for r in items.orderBy("item_id", "text").toLocalIterator():
+        if block and size + len(r.text) > most:
+            yield block
+            block, size = [], 0
+        block.append((r.item_id, r.text))
+        size += len(r.text)
+    if block:
+        yield block
+
+
+def contaminated(docs: DataFrame, benchmark: DataFrame, rate: float = 0.08, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", most: int = 2 << 20) -> DataFrame:
     """``doc_id, item_id, distance, item_chars, end``: each benchmark item that a document holds within ``rate`` edits per character.
 
     Documents without one have no row. Offsets count the plain form of
     :func:`plain`. Null and empty texts hold nothing; items without letters or
     digits are held by nothing; repeated rows of documents or items each give
     their rows; null ids stay null. The benchmark is a stated query set: it is
-    sent to the executors in blocks of at most ``max_bytes`` of text, each block one
-    pass over the documents.
+    sent to the executors in blocks of at most ``most`` characters, so that the automaton of one
+    fits a worker. Each block is one pass over the documents; where there are several,
+    each pass is written before the next block is read.
     """
-    items = benchmark.select(F.col(item_col).cast("long").alias("item_id"), F.coalesce(F.col(item_text).cast("string"), F.lit("")).alias("text"))
-    blocks, block, size = [], [], 0
-    for r in items.orderBy("item_id", "text").toLocalIterator():
-        if block and size + len(r.text) > max_bytes:
-            blocks, block, size = [*blocks, block], [], 0
-        block.append((r.item_id, r.text))
-        size += len(r.text)
     t = id_text(docs, id_col, text_col)
-    schema, out = "doc_id long, item_id long, distance int, item_chars int, end int", None
-    for held in [*blocks, block]:
-        out = (part := t.mapInArrow(_search(docs.sparkSession.sparkContext.broadcast(held), rate), schema)) if out is None else out.unionByName(part)
-    return out
+    schema, done, held = "doc_id long, item_id long, distance int, item_chars int, end int", [], None
+    for block in blocks(benchmark, item_col, item_text, most):
+        if held is not None:
+            done.append(written(t.mapInArrow(_search(held, rate), schema)))
+            held.destroy()
+        held = docs.sparkSession.sparkContext.broadcast(block)
+    if held is None:
+        return docs.sparkSession.createDataFrame([], schema)
+    last = t.mapInArrow(_search(held, rate), schema)
+    return reduce(DataFrame.unionByName, done, written(last) if done else last)
 
 
 def _search(held, rate: float):
+    name = uuid.uuid4().hex
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        matcher = Matcher(held.value, rate)
-        chars = {i: len(item) for i, item, _ in matcher.items}
+        matcher = Matcher.load(name, held.value, rate)
         for b in batches:
-            rows = [(d, i, k, chars[i], e) for d, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for i, k, e in matcher.search(text)]
+            rows = [(d, matcher.items[k][0], n, len(matcher.items[k][1]), e) for d, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for k, n, e in matcher.search(text)]
             cols = list(zip(*rows, strict=True)) or [()] * 5
             kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32())
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["doc_id", "item_id", "distance", "item_chars", "end"])
@@ -142,15 +168,28 @@ def _search(held, rate: float):
     return run
 
 
-def clean(docs: DataFrame, benchmark: DataFrame, rate: float = 0.08, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` without the documents that hold a benchmark item; rows without an id are judged by their text alone.
+def _without(held, rate: float, at: int):
+    name = uuid.uuid4().hex
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        matcher = Matcher.load(name, held.value, rate)
+        for b in batches:
+            yield b.filter(pa.array([not matcher.search(text) for text in b.column(at).to_pylist()], pa.bool_()))
+
+    return run
+
+
+def clean(docs: DataFrame, benchmark: DataFrame, rate: float = 0.08, text_col: str = "text", item_col: str = "item_id", item_text: str = "text", most: int = 2 << 20) -> DataFrame:
+    """``docs`` without the rows whose text holds a benchmark item, with all their columns.
 
-    The ids found are few but not bounded, so they meet the documents in a left
-    anti join; rows without an id are judged where they are.
+    Each row is judged by its own text, where it is: ids do not matter, and nothing
+    is shuffled. Null and empty texts stay. Blocks as in :func:`contaminated`.
     """
-    bad = contaminated(docs.where(F.col(id_col).isNotNull()), benchmark, rate, id_col, text_col).select(F.col("doc_id").alias("_bad")).distinct()
-    named = docs.where(F.col(id_col).isNotNull()).join(bad, F.col(id_col).cast("long") == F.col("_bad"), "left_anti")
-    unnamed = docs.where(F.col(id_col).isNull()).withColumn("_text", F.col(text_col).cast("string"))
-    found = contaminated(unnamed.select(F.xxhash64("_text").alias("h"), "_text").distinct(), benchmark, rate, "h", "_text").select(F.col("doc_id").alias("_bad")).distinct()
-    rest = unnamed.join(found, F.xxhash64("_text") == F.col("_bad"), "left_anti").drop("_text")
-    return named.unionByName(rest)
+    docs = docs.withColumn(text_col, F.col(text_col).cast("string"))
+    at, held = docs.columns.index(text_col), None
+    for block in blocks(benchmark, item_col, item_text, most):
+        if held is not None:
+            docs = written(docs.mapInArrow(_without(held, rate, at), docs.schema))
+            held.destroy()
+        held = docs.sparkSession.sparkContext.broadcast(block)
+    return docs if held is None else docs.mapInArrow(_without(held, rate, at), docs.schema)
