@@ -32,7 +32,7 @@ from .common import id_text
 SYMBOLS, SPAN, DECAY = 64, 7, 0.5
 KEEP = 250_000  # remembered word decisions in a worker
 SLICE = 256  # documents whose words are held at once
-LONG = 64  # longer words are scored by overlapping parts of this length
+LONG = 64  # longer words are learnt and scored by parts of this length that overlap by half
 INNER = re.compile(r"[\W_]+")
 TOP = 3
 
@@ -66,6 +66,13 @@ def words_of(sentence: str) -> list[str]:
     return words
 
 
+def parts(word: str) -> list[str]:
+    """A word of up to LONG characters, or parts of a longer one; whatever is up to half as long is whole in one of them."""
+    if len(word) <= LONG:
+        return [word]
+    return [word[a : a + LONG] for a in range(0, len(word) - LONG, LONG // 2)] + [word[-LONG:]]
+
+
 _PLACES: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
@@ -100,10 +107,9 @@ def norms(codes: np.ndarray, weights: np.ndarray) -> np.ndarray:
 
 
 def sparse(words: list[str]) -> list[tuple[np.ndarray, np.ndarray]]:
-    """Normalised feature vector of each word: codes and weights."""
+    """Normalised feature vector of each word of up to LONG characters: codes and weights."""
     out: list = [None] * len(words)
     for i, w in enumerate(words):
-        w = w[:LONG]
         if len(w) < 2:
             out[i] = np.empty(0, np.int64), np.empty(0, np.float32)
             continue
@@ -140,8 +146,7 @@ class Model:
         groups: dict[int, list[tuple[int, str]]] = {}
         for i, w in enumerate(words):
             if len(w) > LONG:
-                parts = [w[a : a + LONG] for a in range(0, len(w) - SPAN, LONG - SPAN)]
-                out[i] = self.decide(parts).max()
+                out[i] = self.decide(parts(w)).max()
             elif len(w) > 1:
                 groups.setdefault(len(w), []).append((i, w))
         for n, held in groups.items():
@@ -194,7 +199,7 @@ def disguised(word: str) -> list[str]:
 def fit(rows: list[tuple[str, int]], landmarks: int = 192, rounds: int = 3, negatives: int = 6000) -> Model:
     """Fits on (text, 0 or 1) rows. Without both classes every score is the share of label 1."""
     one: dict[str, str] = {}  # equal words share one string
-    bags = [([[one.setdefault(w, w) for w in words_of(s)] for s in re.split(r"[.!?\n]+", t or "")], y) for t, y in rows]
+    bags = [([[one.setdefault(w, w) for word in words_of(s) for w in parts(word)] for s in re.split(r"[.!?\n]+", t or "")], y) for t, y in rows]
     share = float(np.mean([y for _, y in rows])) if rows else 0.0
     flat = np.zeros(TOP + 1)
     flat[TOP] = np.log((share + 1e-3) / (1 - share + 1e-3))
