@@ -29,7 +29,7 @@ from .tokens import Memo
 
 MARK = "▁"
 UNKNOWN = 10.0  # penalty of an unknown character under the lowest score
-STEP = 256  # positions between two looks for a common boundary
+STEP = 64  # positions between two looks for a common boundary
 
 
 class Vocabulary:
@@ -71,69 +71,47 @@ class Vocabulary:
 
     def segment(self, text: str) -> list[int]:
         """Ids of a text whose spaces are marks already."""
-        n = len(text)
-        if n > STEP:
-            return list(self.stream(text))
-        get, longest, least = self.trie.get, self.longest, self.least  # one window holds it all: the same steps without commits
-        best, back, ids = [None] * (n + 1), [0] * (n + 1), [-1] * (n + 1)
-        best[0] = 0.0
-        for i in range(n):
-            here, single = best[i], False
-            for j in range(i + 1, min(n, i + longest) + 1):
-                hit = get(text[i:j], 0)
-                if hit:
-                    score = here + hit[0]
-                    if best[j] is None or score > best[j]:
-                        best[j], back[j], ids[j] = score, j - i, hit[1]
-                    if j == i + 1:
-                        single = True
-                elif hit == 0:
-                    break
-            if not single and (best[i + 1] is None or here + least > best[i + 1]):
-                best[i + 1], back[i + 1], ids[i + 1] = here + least, 1, -1
-        return self._ids(text, 0, back, ids, n)
-
-    def stream(self, text: str) -> Iterator[int]:
-        """Ids in order, each as soon as it is final."""
-        trie, n, longest = self.trie, len(text), self.longest
-        base = 0  # positions before it are committed
-        best, back, ids = [0.0], [0], [-1]  # of position base + k: score, length of the last piece, its id
-        for i in range(n):
-            k = i - base
-            here, last = best[k], min(n, i + longest)
-            single = False
-            for j in range(i + 1, last + 1):
-                hit = trie.get(text[i:j], 0)
-                if hit == 0:
-                    break
-                if hit is not None:
-                    single = single or j == i + 1
-                    self._reach(best, back, ids, j - base, here + hit[0], j - i, hit[1])
-            if not single:
-                self._reach(best, back, ids, k + 1, here + self.least, 1, -1)
-            if k >= STEP and k % STEP == 0:
-                heads = {p for p in range(k + 1, len(best)) if back[p]}  # every surviving path ends in one of these
-                while len(heads) > 1 or max(heads) > k:
-                    p = max(heads)
-                    heads.remove(p)
-                    heads.add(p - back[p])
-                common = heads.pop()
-                if common:
-                    yield from self._ids(text, base, back, ids, common)
-                    base += common
-                    shift = best[common]
-                    best, back, ids = [b - shift if b is not None else None for b in best[common:]], back[common:], ids[common:]
-                    back[0] = 0
+        return list(self.stream(text))
+
+    def stream(self, text: str, step: int = STEP) -> Iterator[int]:
+        """Ids in order, each as soon as it is final. Held are ``step`` positions since the last look, those before them that are not final yet, and ``longest`` ahead."""
+        get, longest, least, n = self.trie.get, self.longest, self.least, len(text)
+        base, best, back, ids = 0, [0.0], [0], [-1]  # of position base + k: score, length of the last piece, its id
+        for start in range(0, n, step):
+            stop = min(start + step, n)
+            room = min(stop - 1 + longest, n) - base + 1 - len(best)
+            best += [None] * room
+            back += [0] * room
+            ids += [-1] * room
+            for i in range(start, stop):
+                here, single, k = best[i - base], False, i - base
+                for j in range(i + 1, min(n, i + longest) + 1):
+                    hit = get(text[i:j], 0)
+                    if hit:
+                        to, score = j - base, here + hit[0]
+                        if best[to] is None or score > best[to]:
+                            best[to], back[to], ids[to] = score, j - i, hit[1]
+                        if j == i + 1:
+                            single = True
+                    elif hit == 0:
+                        break
+                if not single and (best[k + 1] is None or here + least > best[k + 1]):
+                    best[k + 1], back[k + 1], ids[k + 1] = here + least, 1, -1
+            if stop < n and (common := self._common(back, stop - base)):
+                yield from self._ids(text, base, back, ids, common)
+                base, shift = base + common, best[common]
+                best, back, ids = [b - shift if b is not None else None for b in best[common:]], [0, *back[common + 1 :]], ids[common:]
         yield from self._ids(text, base, back, ids, n - base)
 
     @staticmethod
-    def _reach(best, back, ids, k, score, length, piece) -> None:
-        while len(best) <= k:
-            best.append(None)
-            back.append(0)
-            ids.append(-1)
-        if best[k] is None or score > best[k]:
-            best[k], back[k], ids[k] = score, length, piece
+    def _common(back: list[int], done: int) -> int:
+        """The last boundary up to ``done`` through which every surviving path leads; every path ends in a position from ``done`` on that has a pointer."""
+        heads = {p for p in range(done, len(back)) if back[p]}
+        while len(heads) > 1 or max(heads) > done:
+            p = max(heads)
+            heads.remove(p)
+            heads.add(p - back[p])
+        return heads.pop()
 
     def _ids(self, text: str, base: int, back: list[int], ids: list[int], end: int) -> list[int]:
         path = []
@@ -188,8 +166,9 @@ def encoded(docs: DataFrame, model: str, id_col: str = "doc_id", text_col: str =
 
 
 def with_ids(docs: DataFrame, model: str, text_col: str = "text", out: str = "token_ids") -> DataFrame:
-    """``docs`` with the ids of its texts in an array column; null texts get an empty array."""
+    """``docs`` with the ids of its texts in an array column, in place of one of that name; null texts get an empty array."""
 
+    docs = docs.drop(*[c for c in docs.columns if c.lower() == out.lower()])
     at, schema = docs.columns.index(text_col), f"{out} array<int>"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
