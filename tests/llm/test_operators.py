@@ -61,7 +61,7 @@ def test_simhash(docs, nothing):
     kept = simhash.keep_one(docs)
     assert kept.columns == docs.columns
     ids = Counter(r.doc_id for r in kept.collect())
-    assert ids[2] == 0 and ids[1] == 1 and ids[9] == 1 and ids[None] == 2
+    assert ids[2] == 0 and ids[1] == 1 and ids[9] == 1 and ids[None] == 1  # the row without id or text is a copy of the empty one
 
 
 def test_hamming_links_by_brute_force(spark):
@@ -242,6 +242,9 @@ def test_toxicity(spark, docs, nothing):
     got = toxicity.scores(frame, model).join(frame, "doc_id").where("held_out").collect()
     assert len(got) > 80 and np.mean([x.predicted == x.toxic for x in got]) > 0.97
     assert all(x.held_out == (zlib.crc32(str(x.doc_id).encode()) % 5 == 0) for x in got)
+    long = "".join(word() for _ in range(60))[:150] + "idiot" + "".join(word() for _ in range(60))[:150]
+    assert all(len(p) == toxicity.LONG for p in toxicity.parts(long)) and "idiot" in " ".join(toxicity.parts(long)) and toxicity.parts("ab") == ["ab"]
+    assert all(any(long[a : a + 32] in p for p in toxicity.parts(long)) for a in range(len(long) - 32))
     assert toxicity.words_of("such a M-o-r-o-n, i d i o t!") == ["such", "moron", "idiot"] or "moron" in toxicity.words_of("such a M-o-r-o-n")
     odd = toxicity.scores(docs, model).collect()
     assert len(odd) == docs.count() and all(0 <= x.score <= 1 for x in odd)
@@ -349,6 +352,19 @@ def test_pseudo_likelihood_of_rare_words(spark):
     assert junk[2] == pytest.approx(brute("plain qxing words"), abs=1e-6)
 
 
+MARK_RUN = pieces.MARK.join(["", "the", "window", "moves", "on"])
+
+
+class Watched(str):
+    """A text that notes how far it has been read."""
+
+    seen = 0
+
+    def __getitem__(self, k):
+        self.seen = max(self.seen, k.start if isinstance(k, slice) else k)
+        return str.__getitem__(self, k)
+
+
 def test_pieces(spark, docs, nothing):
     v, r = pieces.Vocabulary.load(SPM), random.Random(1)
 
@@ -369,7 +385,11 @@ def test_pieces(spark, docs, nothing):
     for k in range(60):
         s = pieces.MARK + "".join(r.choice("abcdeghinorst") for _ in range(40 if k else 4000))
         ids = v.segment(s)
-        assert sum(known[i] for i in ids) == best(s) and list(v.stream(s)) == ids
+        assert sum(known[i] for i in ids) == pytest.approx(best(s), abs=1e-9) and list(v.stream(s, 7)) == ids == list(v.stream(s, 10_000))
+    lazy, long = 0, MARK_RUN * 400
+    for n, _ in enumerate(v.stream(iter_text := Watched(long))):
+        lazy += iter_text.seen < len(long) // 2
+    assert lazy > 100 and n > lazy  # ids come out long before the text is read through
     out = pieces.encoded(docs, SPM)
     assert out.where("NOT exact").count() == 0 and out.count() == docs.count() and pieces.encoded(nothing, SPM).count() == 0
     back = pieces.with_texts(pieces.with_ids(docs, SPM).drop("text"), SPM)
