@@ -20,9 +20,9 @@ from .plans import planner
 from .plans.sqltext import aggregate_sql, amount_sql, percent_sql, slot_name, to_spark_sql
 from .rules import total_keys
 from .sources.storage import EMPLOYEE_SQL, SALES_SQL, employee, load, roundtrip, sales, write_bucketed, write_partitioned
-from .spec import Aggregate, Horizontal, PercentQuery, Vertical, amount, share
+from .spec import Aggregate, Horizontal, PercentQuery, Vertical, share
 from .streaming import streams
-from .workloads import HORIZONTAL_METHODS, VERTICAL_METHODS, WORKLOADS, domain, run_horizontal, run_olap, run_vertical
+from .workloads import HORIZONTAL_METHODS, METHODS, WORKLOADS, domain, run_workload
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -34,9 +34,19 @@ def add(name: str, query: Callable[[SparkSession, str], DataFrame], sql: str | N
         ORACLES[name] = sql
 
 
+WHOLE = ("cents",)  # columns of whole numbers
+
+
+def measure_sql(t: Vertical | Horizontal) -> str:
+    """A measure in DuckDB: whole numbers and decimals as they are, money columns as what they hold, cents."""
+    if t.measure in WHOLE or t.measure.startswith("CAST("):
+        return t.measure
+    return amount_sql(t.measure, t.decimal)
+
+
 def vsql(src: str, keys: tuple[str, ...], terms: list[Vertical], aggregates: list[Aggregate] = (), where: str = "", scale: int = 1, groups: list | None = None) -> str:
     names = ", ".join(keys)
-    sums = ", ".join(f"sum({amount_sql(t.measure)}) AS s{i}" for i, t in enumerate(terms))
+    sums = ", ".join(f"sum({measure_sql(t)}) AS s{i}" for i, t in enumerate(terms))
     extra = "".join(f", {aggregate_sql(a)}" for a in aggregates)
     times = f" * {scale}" if scale != 1 else ""
 
@@ -53,7 +63,7 @@ def hsql(src: str, keys: tuple[str, ...], terms: list[Horizontal], aggregates: l
     lit = lambda v: "NULL" if v is None else f"'{v}'" if isinstance(v, str) else str(v)
     cols = []
     for t in terms:
-        m = amount_sql(t.measure)
+        m = measure_sql(t)
         for values in t.domain:
             test = " AND ".join(f"{c} IS NOT DISTINCT FROM {lit(v)}" for c, v in zip(t.by, values, strict=True))
             cols.append(f"CAST(coalesce(sum({m}) FILTER ({test}), 0) AS DOUBLE) / nullif(CAST(sum({m}) AS DOUBLE), 0) AS {slot_name(t.alias, values)}")
@@ -90,12 +100,13 @@ def changed(column: str, expr: str) -> tuple[Callable, str]:
 E2, E3 = ("linestatus", "returnflag"), ("linestatus", "linenumber", "returnflag")
 PRICE = Vertical("price", ("returnflag",))
 STATUS = Horizontal("price", ("returnflag",), "pct", domain(("returnflag",)))
+PRICE3 = Vertical("price", ("linenumber", "returnflag"))
 ALL = [Aggregate(f, "price", f"{f}_price") for f in ("sum", "count", "avg", "min", "max")]
 
 # Vertical plans: all give the rows of one SQL text.
 for s in STRATEGIES:
     add(f"v_{s.removesuffix('_single_stmt')}", lambda sp, d, s=s: vertical(employee(sp, d), E3, [Vertical("price", ("linenumber", "returnflag"))], strategy=s), vsql(EMPLOYEE_SQL, E3, [Vertical("price", ("linenumber", "returnflag"))]))
-for n, o in {"insert": {"materialize": "insert"}, "update": {"materialize": "update"}, "pipelined": {}, "layout_same": {"layout": "same"}, "layout_diff": {"layout": "different"}, "layout_none": {}, "join_broadcast": {"join": "broadcast"}, "join_merge": {"join": "merge"}, "join_shuffle_hash": {"join": "shuffle_hash"}}.items():
+for n, o in {"insert": {"materialize": "insert"}, "update": {"materialize": "update"}, "layout_same": {"layout": "same"}, "layout_diff": {"layout": "different"}, "layout_none": {"materialize": "insert"}, "join_broadcast": {"join": "broadcast"}, "join_merge": {"join": "merge"}, "join_shuffle_hash": {"join": "shuffle_hash"}}.items():
     add(f"v_{n}", lambda sp, d, o=o: vertical(employee(sp, d), E2, [PRICE], strategy="totals_from_cells", **o), vsql(EMPLOYEE_SQL, E2, [PRICE]))
 
 
@@ -121,6 +132,24 @@ v("v_multi_measure", E2, [PRICE, Vertical("1", ("returnflag",), "rows_pct")])
 MULTI = [Vertical("price", ("returnflag",), "a"), Vertical("price", ("linenumber", "returnflag"), "b"), Vertical("price", None, "c")]
 v("v_multi_by", E3, MULTI, strategy="totals_from_cells")
 v("v_scale_100", E2, [PRICE], scale=100)
+TWENTIETH = "CAST(quantity AS DOUBLE) / 20000"  # finer than a cent
+add("v_fine_measure", lambda sp, d: vertical(employee(sp, d), E2, [Vertical(TWENTIETH, ("returnflag",))]), vsql(EMPLOYEE_SQL, E2, [Vertical("CAST(quantity AS DECIMAL(9,0)) * CAST(0.00005 AS DECIMAL(9,5))", ("returnflag",))]))
+LARGE = "CAST(quantity AS DOUBLE) * 144115188075855872"  # a power of two: whole, and over what two decimals hold
+add("v_large_measure", lambda sp, d: vertical(employee(sp, d), E2, [Vertical(LARGE, ("returnflag",), decimal=(38, 0))]), vsql(EMPLOYEE_SQL, E2, [Vertical("CAST(quantity AS DECIMAL(38,0))", ("returnflag",))]))
+add("v_decimal_option", lambda sp, d: vertical(employee(sp, d), E2, [Vertical("price * discount", ("returnflag",), decimal=(18, 4))]), vsql(EMPLOYEE_SQL, E2, [Vertical("CAST(price AS DECIMAL(18,2)) * CAST(discount AS DECIMAL(9,2))", ("returnflag",))]))
+CLASH = [Vertical("cents", ("c",), "x"), Vertical("cents", ("a_b", "c"), "y"), Vertical("cents", ("a", "b", "c"), "z")]
+CLASH_KEYS, CLASH_SQL = ("a", "b", "a_b", "c"), f"(SELECT linestatus AS a, returnflag AS b, linenumber AS a_b, quantity % 2 AS c, cents FROM {EMPLOYEE_SQL} AS e)"
+for s in ("agg_window", "totals_from_cells", "shared_scan", "derived_single_stmt"):
+    add(f"v_multi_by_clash_{s.split('_')[0]}", lambda sp, d, s=s: vertical(employee(sp, d).selectExpr("linestatus AS a", "returnflag AS b", "linenumber AS a_b", "quantity % 2 AS c", "cents"), CLASH_KEYS, CLASH, strategy=s), vsql(CLASH_SQL, CLASH_KEYS, CLASH))
+TEXTS = [Aggregate("count", "linestatus", "n"), Aggregate("min", "linestatus", "least"), Aggregate("count_distinct", "linenumber", "lines"), Aggregate("avg", "price", "mean")]
+TEXTS_SQL = "count(linestatus) AS n, min(linestatus) AS least, count(DISTINCT linenumber) AS lines, CAST(sum(CAST(price AS DECIMAL(18,2))) AS DOUBLE) / count(price) AS mean"
+for s in ("agg_window", "totals_from_cells", "shared_scan", "array_regroup"):
+    add(f"v_text_aggs_{s.split('_')[0]}", lambda sp, d, s=s: vertical(employee(sp, d), E2, [PRICE], TEXTS, strategy=s), f"SELECT * FROM ({vsql(EMPLOYEE_SQL, E2, [PRICE])}) JOIN (SELECT linestatus, returnflag, {TEXTS_SQL} FROM {EMPLOYEE_SQL} AS e GROUP BY ALL) USING (linestatus, returnflag)")
+for s in ("totals_from_cells", "totals_from_fact", "shared_scan"):
+    for m in ("insert", "update"):
+        add(f"v_{m}_{s}", lambda sp, d, s=s, m=m: vertical(employee(sp, d), E3, MULTI, ALL, strategy=s, materialize=m), vsql(EMPLOYEE_SQL, E3, MULTI, ALL))
+add("v_lattice_with_aggs", lambda sp, d: lattice(employee(sp, d), E3, MULTI, "bottom_up", aggregates=ALL, scale=100), vsql(EMPLOYEE_SQL, E3, MULTI, ALL, scale=100))
+add("v_broadcast_totals", lambda sp, d: planner.run(employee(sp, d), PercentQuery(E3, (PRICE3,), options={"stats": {"distinct": {"linestatus": 2, "linenumber": 7, "returnflag": 10**6}}})), vsql(EMPLOYEE_SQL, E3, [PRICE3]))
 add("v_ordered", lambda sp, d: planner.run(employee(sp, d), PercentQuery(E2, (PRICE,), options={"ordered": True})), vsql(EMPLOYEE_SQL, E2, [PRICE]))
 add("v_where_having", lambda sp, d: planner.run(employee(sp, d), PercentQuery(E2, (PRICE,), where="quantity > 10", having="pct > 0.3")), f"SELECT * FROM ({vsql(EMPLOYEE_SQL, E2, [PRICE], where='WHERE quantity > 10')}) WHERE pct > 0.3")
 for how in ("bottom_up", "from_cells", "from_fact", "grouping_sets", "windows"):
@@ -143,6 +172,30 @@ def _generated(sp: SparkSession, d: str) -> DataFrame:
 add("q_percent_sql", _text, vsql(EMPLOYEE_SQL, E2, [PRICE], [Aggregate("sum", "price", "total")], where="WHERE quantity > 5"))
 add("q_generated_sql", _generated, vsql(EMPLOYEE_SQL, E2, [PRICE]))
 
+
+def statement(sp: SparkSession, d: str, text: str, **options) -> DataFrame:
+    """An extended SELECT over the employee fact."""
+    employee(sp, d).createOrReplaceTempView("partwhole_employee")
+    return percent_sql(sp, text, **options)
+
+
+def generated(sp: SparkSession, d: str, q: PercentQuery, strategy: str) -> DataFrame:
+    """The statements of a plan, run one after the other."""
+    employee(sp, d).createOrReplaceTempView("partwhole_employee")
+    *before, last = to_spark_sql("partwhole_employee", q, strategy, sp)
+    for text in before:
+        sp.sql(text)
+    return sp.sql(last)
+
+
+add("q_subquery", lambda sp, d: statement(sp, d, "SELECT vertical_pct(cents BY returnflag) AS pct, linestatus AS status, returnflag FROM (SELECT * FROM partwhole_employee WHERE quantity > 5) AS q GROUP BY linestatus, returnflag ORDER BY status DESC"), f"SELECT linestatus AS status, returnflag, pct FROM ({vsql(EMPLOYEE_SQL, E2, [Vertical('cents', ('returnflag',))], where='WHERE quantity > 5')})")
+add("q_expressions", lambda sp, d: statement(sp, d, "SELECT returnflag, sum(cents) / count(*) AS mean, 100 * vertical_pct(cents BY returnflag) AS percent, linestatus, count(DISTINCT linenumber) lines FROM partwhole_employee GROUP BY linestatus, returnflag HAVING count(*) > 10 AND vertical_pct(cents BY returnflag) > 0.1"), f"SELECT returnflag, s / n AS mean, 100 * pct AS percent, linestatus, lines FROM (SELECT linestatus, returnflag, CAST(sum(cents) AS DOUBLE) AS s, count(*) AS n, count(DISTINCT linenumber) AS lines FROM {EMPLOYEE_SQL} AS e GROUP BY ALL) JOIN ({vsql(EMPLOYEE_SQL, E2, [Vertical('cents', ('returnflag',))])}) USING (linestatus, returnflag) WHERE n > 10 AND pct > 0.1")
+add("q_horizontal", lambda sp, d: statement(sp, d, "SELECT max(price) AS top, horizontal_pct(cents BY returnflag) AS pct, linestatus FROM partwhole_employee GROUP BY linestatus HAVING sum(cents) > 0 ORDER BY linestatus"), f"SELECT * FROM ({hsql(EMPLOYEE_SQL, ('linestatus',), [Horizontal('cents', ('returnflag',), 'pct', domain(('returnflag',)))])}) JOIN (SELECT linestatus, max(price) AS top FROM {EMPLOYEE_SQL} AS e GROUP BY 1) USING (linestatus)")
+for s in ("totals_from_cells", "totals_from_fact", "insert", "update"):
+    add(f"q_generated_{s}", lambda sp, d, s=s: generated(sp, d, PercentQuery(E3, (PRICE3, Vertical("1", None, "rows_pct"), *ALL), "quantity > 3"), s), vsql(EMPLOYEE_SQL, E3, [PRICE3, Vertical("1", None, "rows_pct")], ALL, where="WHERE quantity > 3"))
+for s in ("from_cells", "from_vertical", "from_fact"):
+    add(f"q_generated_{s}", lambda sp, d, s=s: generated(sp, d, PercentQuery(("linestatus",), (Horizontal("price", ("linenumber", "returnflag")), *ALL)), s), hsql(EMPLOYEE_SQL, ("linestatus",), [Horizontal("price", ("linenumber", "returnflag"), "pct", domain(("linenumber", "returnflag")))], ALL))
+
 # Missing rows.
 EV = ("user_id", "day", "event_type")
 EV_SQL = "(SELECT user_id, CAST(ts AS DATE) AS day, event_type, value FROM events)"
@@ -168,7 +221,23 @@ add("v_fill_pre", lambda sp, d: vertical(gaps.prefilled_fact(daily(sp, d), EV, (
 PRE = f"(SELECT user_id, day, event_type FROM {EV_SQL} AS e UNION ALL SELECT * FROM ({OBSERVED}) AS g WHERE NOT EXISTS (SELECT 1 FROM {EV_SQL} AS x WHERE x.user_id = g.user_id AND x.day = g.day AND x.event_type = g.event_type))"
 add("v_fill_pre_rowcount", lambda sp, d: vertical(gaps.prefilled_fact(daily(sp, d), EV, ("day", "event_type"), "value"), EV, [Vertical("1", ("day", "event_type"))]), vsql(PRE, EV, [Vertical("1", ("day", "event_type"))]))
 
+FILL_TWO = [Vertical("value", ("day", "event_type"), "pct"), Vertical("1", ("event_type",), "n_pct")]
+FILL_AGGS = [Aggregate("count", "1", "n"), Aggregate("sum", "value", "total")]
+
+
+def filled_sql(pre: bool) -> str:
+    """Two terms and two aggregates on the observed grid: cells are left-joined to it and totals made of what is then there."""
+    on = " AND ".join(f"g.{k} = c.{k}" for k in EV)
+    n = "coalesce(c.r, 1)" if pre else "coalesce(c.r, 0)"
+    rows = f"SELECT {', '.join('g.' + k for k in EV)}, coalesce(c.s, 0) AS s, {n} AS r, coalesce(c.n, 0) AS n, c.total FROM ({OBSERVED}) g LEFT JOIN (SELECT {', '.join(EV)}, sum(CAST(value AS DECIMAL(18,2))) AS s, count(*) AS r, count(1) AS n, CAST(sum(CAST(value AS DECIMAL(18,2))) AS DOUBLE) AS total FROM {EV_SQL} AS e GROUP BY ALL) c ON {on}"
+    return f"SELECT {', '.join(EV)}, CAST(s AS DOUBLE) / nullif(CAST(sum(s) OVER (PARTITION BY user_id) AS DOUBLE), 0) AS pct, CAST(r AS DOUBLE) / nullif(CAST(sum(r) OVER (PARTITION BY user_id, day) AS DOUBLE), 0) AS n_pct, n, total FROM ({rows})"
+
+
+for how in ("post", "pre"):
+    add(f"v_fill_{how}_terms", lambda sp, d, how=how: planner.run(daily(sp, d), PercentQuery(EV, (*FILL_TWO, *FILL_AGGS), options={"fill": how})), filled_sql(how == "pre"))
+
 # Horizontal plans.
+WIDE = Horizontal("cents", ("linenumber", "quantity"), "pct", domain(("linenumber", "quantity")))
 H3 = Horizontal("price", ("linenumber", "returnflag"), "pct", domain(("linenumber", "returnflag")))
 
 
@@ -202,23 +271,38 @@ h("h_with_sum", ("linestatus",), STATUS, [Aggregate("sum", "price", "total")])
 h("h_with_aggs", ("linestatus",), STATUS, ALL)
 TWO = [STATUS, Horizontal("1", ("linenumber",), "line", domain(("linenumber",)))]
 add("h_multi_by", lambda sp, d: several(employee(sp, d), ("linestatus",), TWO), hsql(EMPLOYEE_SQL, ("linestatus",), TWO))
+add("h_multi_by_aggs", lambda sp, d: planner.run(employee(sp, d), PercentQuery(("linestatus",), (*TWO, *ALL))), hsql(EMPLOYEE_SQL, ("linestatus",), TWO, ALL))
+add("h_multi_by_case", lambda sp, d: several(employee(sp, d), ("linestatus",), TWO, dispatch="case"), hsql(EMPLOYEE_SQL, ("linestatus",), TWO))
+add("h_multi_by_undeclared", lambda sp, d: several(employee(sp, d), ("linestatus",), [Horizontal("price", ("returnflag",)), Horizontal("1", ("linenumber",), "line")]), hsql(EMPLOYEE_SQL, ("linestatus",), TWO))
 add("h_vertical_partition", lambda sp, d: rejoin(horizontal(employee(sp, d), ("linestatus",), H3, max_columns=8), ("linestatus",)), hsql(EMPLOYEE_SQL, ("linestatus",), [H3]))
 add("h_policy_paper", lambda sp, d: planner.run(employee(sp, d), PercentQuery(("linestatus",), (STATUS,), options={"policy": "paper"})), hsql(EMPLOYEE_SQL, ("linestatus",), [STATUS]))
 add("h_auto", lambda sp, d: planner.run(employee(sp, d), PercentQuery(("linestatus",), (H3,))), hsql(EMPLOYEE_SQL, ("linestatus",), [H3]))
 MAPPED = f"SELECT linestatus, returnflag AS slot, pct FROM ({vsql(EMPLOYEE_SQL, E2, [PRICE])})"
 add("h_shape_map", lambda sp, d: horizontal(employee(sp, d), ("linestatus",), STATUS, shape="map").select("linestatus", F.explode("pct").alias("slot", "pct")), MAPPED)
 add("h_wide_map", lambda sp, d: horizontal(load(sp, d, "part"), ("p_type",), Horizontal("p_retailprice", ("p_brand", "p_size")), shape="map").select("p_type", F.size("pct").alias("slots")), "SELECT p_type, CAST(count(DISTINCT p_brand || '_' || p_size) AS INTEGER) AS slots FROM part GROUP BY p_type")
+add("h_shape_array", lambda sp, d: horizontal(employee(sp, d), ("linestatus",), STATUS, shape="array").select("linestatus", F.inline("pct")), f"SELECT linestatus, returnflag, coalesce(pct, 0) AS pct FROM (SELECT * FROM (SELECT DISTINCT linestatus FROM {EMPLOYEE_SQL} AS a), (SELECT unnest(['A', 'N', 'R']) AS returnflag)) AS g LEFT JOIN ({vsql(EMPLOYEE_SQL, E2, [PRICE])}) USING (linestatus, returnflag)")
+add("h_map_with_aggs", lambda sp, d: horizontal(employee(sp, d), ("linestatus",), H3, ALL, shape="map").select("linestatus", F.element_at("pct", "3_R").alias("third"), *[a.alias for a in ALL]), f"SELECT linestatus, pct__3_R AS third, {', '.join(a.alias for a in ALL)} FROM ({hsql(EMPLOYEE_SQL, ('linestatus',), [H3], ALL)})")
+for s in ("from_fact", "from_cells", "from_vertical"):
+    for x in ("case", "first_match", "hash"):
+        add(f"h_aggs_{s}_{x}", lambda sp, d, s=s, x=x: horizontal(employee(sp, d), ("linestatus",), H3, ALL, s, x), hsql(EMPLOYEE_SQL, ("linestatus",), [H3], ALL))
+    add(f"h_split_aggs_{s}", lambda sp, d, s=s: rejoin(horizontal(employee(sp, d), ("linestatus",), H3, ALL, s, max_columns=5), ("linestatus",)), hsql(EMPLOYEE_SQL, ("linestatus",), [H3], ALL))
+    add(f"h_undeclared_{s}", lambda sp, d, s=s: horizontal(employee(sp, d), ("linestatus",), Horizontal("price", ("linenumber", "returnflag")), ALL, s), hsql(EMPLOYEE_SQL, ("linestatus",), [H3], ALL))
+add("h_pivot_wide", lambda sp, d: horizontal(employee(sp, d), ("linestatus",), WIDE), hsql(EMPLOYEE_SQL, ("linestatus",), [WIDE]))
+add("h_split_having", lambda sp, d: rejoin(planner.run(employee(sp, d), PercentQuery(("linenumber",), (STATUS, Aggregate("sum", "price", "total")), having="total > 0 AND pct__N > 0.4", order_by=("linenumber DESC",), options={"max_columns": 2})), ("linenumber",)), f"SELECT * FROM ({hsql(EMPLOYEE_SQL, ('linenumber',), [STATUS], [Aggregate('sum', 'price', 'total')])}) WHERE total > 0 AND pct__N > 0.4")
 UNPIVOT = f"SELECT linestatus, 'pct__' || returnflag AS slot, coalesce(pct, 0) AS share FROM (SELECT * FROM (SELECT DISTINCT linestatus FROM {EMPLOYEE_SQL} AS a), (SELECT unnest(['A', 'N', 'R']) AS returnflag)) AS g LEFT JOIN ({vsql(EMPLOYEE_SQL, E2, [PRICE])}) USING (linestatus, returnflag)"
 add("h_unpivot_roundtrip", lambda sp, d: olap.unpivot_shares(horizontal(employee(sp, d), ("linestatus",), STATUS), ("linestatus",), STATUS), UNPIVOT)
 add("h_domain_other", lambda sp, d: horizontal(employee(sp, d), ("linestatus",), Horizontal("price", ("returnflag",), "pct", (("A",), ("N",))), dispatch="case", other_slot=True), f"SELECT linestatus, {', '.join(f'''CAST(coalesce(sum(CAST(price AS DECIMAL(18,2))) FILTER ({c}), 0) AS DOUBLE) / CAST(sum(CAST(price AS DECIMAL(18,2))) AS DOUBLE) AS {n}''' for n, c in (('pct__A', chr(39).join(('returnflag = ', 'A', ''))), ('pct__N', chr(39).join(('returnflag = ', 'N', ''))), ('pct__other', chr(39).join(('returnflag = ', 'R', '')))))} FROM {EMPLOYEE_SQL} AS e GROUP BY linestatus")
 
+for s in ("from_fact", "from_cells", "from_vertical"):
+    add(f"h_other_{s}", lambda sp, d, s=s: horizontal(employee(sp, d), ("linestatus",), Horizontal("price", ("returnflag",), "pct", (("A",), ("N",))), strategy=s, other_slot=True), ORACLES["h_domain_other"])
+
 # Baselines and related operators.
 add("o_detail", lambda sp, d: olap.olap_detail(employee(sp, d), E3, Vertical("price", ("linenumber", "returnflag"))), vsql(EMPLOYEE_SQL, E3, [Vertical("price", ("linenumber", "returnflag"))]))
 add("o_over_agg", lambda sp, d: olap.olap_over_aggregate(employee(sp, d), E3, Vertical("price", ("linenumber", "returnflag"))), ORACLES["o_detail"])
 add("o_horizontal", lambda sp, d: olap.olap_horizontal(employee(sp, d), ("linestatus",), STATUS), hsql(EMPLOYEE_SQL, ("linestatus",), [STATUS]))
 SUMS = f"SELECT linestatus, {', '.join(f'CAST(sum(CAST(price AS DECIMAL(18,2))) FILTER (returnflag = {chr(39)}{x}{chr(39)}) AS DOUBLE) AS {x}' for x in 'ANR')} FROM {EMPLOYEE_SQL} AS e GROUP BY linestatus"
-add("r_pivot", lambda sp, d: employee(sp, d).groupBy("linestatus").pivot("returnflag", ["A", "N", "R"]).agg(F.sum(amount("price")).cast("double")), SUMS)
-add("r_transpose", lambda sp, d: olap.transpose_rows(employee(sp, d).groupBy(*E2).agg(F.sum(amount("price")).cast("double").alias("s")), ("linestatus",), "returnflag", "s", ["A", "N", "R"]), SUMS)
+add("r_pivot", lambda sp, d: employee(sp, d).groupBy("linestatus").pivot("returnflag", ["A", "N", "R"]).agg(F.sum(F.col("price").cast("decimal(18,2)")).cast("double")), SUMS)
+add("r_transpose", lambda sp, d: olap.transpose_rows(employee(sp, d).groupBy(*E2).agg(F.sum(F.col("price").cast("decimal(18,2)")).cast("double").alias("s")), ("linestatus",), "returnflag", "s", ["A", "N", "R"]), SUMS)
 add("r_unpivot", lambda sp, d: olap.unpivot_shares(horizontal(employee(sp, d), ("linestatus",), STATUS, strategy="from_fact", dispatch="case"), ("linestatus",), STATUS), UNPIVOT)
 add("r_sample", lambda sp, d: olap.sample_percent(employee(sp, d), E2, PRICE, 0.5))
 
@@ -230,6 +314,7 @@ def cube_sql(kind: str) -> str:
 add("r_cube", lambda sp, d: olap.cube_percent(employee(sp, d), E2, "price"), cube_sql("CUBE"))
 add("r_rollup", lambda sp, d: olap.cube_percent(employee(sp, d), E2, "price", roll=True), cube_sql("ROLLUP"))
 add("x_mixed", lambda sp, d: olap.mixed(employee(sp, d), ("linestatus",), STATUS), f"SELECT a.linestatus, a.returnflag, a.pct AS vertical, h.pct__A, h.pct__N, h.pct__R FROM ({vsql(EMPLOYEE_SQL, E2, [PRICE])}) a JOIN ({hsql(EMPLOYEE_SQL, ('linestatus',), [STATUS])}) h USING (linestatus)")
+add("x_mixed_query", lambda sp, d: planner.run(employee(sp, d), PercentQuery(("linestatus", "linenumber"), (Vertical("price", ("linenumber",), "v"), STATUS, *ALL))), f"SELECT * FROM ({vsql(EMPLOYEE_SQL, ('linestatus', 'linenumber'), [Vertical('price', ('linenumber',), 'v')])}) JOIN ({hsql(EMPLOYEE_SQL, ('linestatus', 'linenumber'), [STATUS], ALL)}) USING (linestatus, linenumber)")
 for fn in ("sum", "count", "avg", "min", "max"):
     x = "CAST(price AS DECIMAL(18,2))"
     form = {"avg": "CAST(sum({x}) FILTER ({t}) AS DOUBLE) / nullif(CAST(count({x}) FILTER ({t}) AS DOUBLE), 0)", "count": "count({x}) FILTER ({t})"}.get(fn, f"CAST({fn}({{x}}) FILTER ({{t}}) AS DOUBLE)")
@@ -240,11 +325,9 @@ add("x_shared_summary", lambda sp, d: (lambda r: r["a"].select(F.concat_ws("|",
 
 # Experiment workloads, each by every method.
 for name, w in WORKLOADS.items():
-    for m in VERTICAL_METHODS:
-        add(f"w_{name}_{m}", lambda sp, d, w=w, m=m: run_vertical(sp, d, w, m), vsql(w.sql, w.keys, [w.term()]))
-    for m in HORIZONTAL_METHODS:
-        add(f"w_{name}_{m}", lambda sp, d, w=w, m=m: run_horizontal(sp, d, w, m), hsql(w.sql, w.groups, [Horizontal(w.measure, w.by, "pct", domain(w.by))]))
-    add(f"w_{name}_olap", lambda sp, d, w=w: run_olap(sp, d, w), vsql(w.sql, w.keys, [w.term()]))
+    for m in METHODS:
+        across = m in HORIZONTAL_METHODS or m == "olap_horizontal"
+        add(f"w_{name}_{m}", lambda sp, d, name=name, m=m: run_workload(sp, d, name, m), hsql(w.sql, w.groups, [w.across()]) if across else vsql(w.sql, w.keys, [w.term()]))
 OTHER = {
     "events_mix": ("events", ("user_id", "event_type"), Vertical("1", ("event_type",))),
     "documents_lang": ("documents", ("source", "lang"), Vertical("n_chars", ("lang",))),
@@ -270,7 +353,7 @@ add("f_in_between_like_null", lambda sp, d: load(sp, d, "part").where(TEST).sele
 add("p_project_expr", lambda sp, d: load(sp, d, "lineitem").where("l_quantity = 1").select("l_orderkey", F.expr(EXACT.replace("price", "l_extendedprice").replace("discount", "l_discount")).cast("double").alias("net")), f"SELECT l_orderkey, CAST({EXACT.replace('price', 'l_extendedprice').replace('discount', 'l_discount')} AS DOUBLE) AS net FROM lineitem WHERE l_quantity = 1")
 CASE = "CASE WHEN l_quantity < 10 THEN 'few' WHEN l_quantity < 40 THEN 'some' ELSE 'many' END"
 add("p_case_when", lambda sp, d: load(sp, d, "lineitem").groupBy(F.expr(CASE).alias("size")).agg(F.count(F.lit(1)).alias("n")), f"SELECT {CASE} AS size, count(*) AS n FROM lineitem GROUP BY 1")
-add("j_star", lambda sp, d: sales(sp, d).groupBy("state", "brand").agg(F.sum(amount("price")).cast("double").alias("s")), f"SELECT state, brand, CAST(sum(CAST(price AS DECIMAL(18,2))) AS DOUBLE) AS s FROM {SALES_SQL} AS f GROUP BY ALL")
+add("j_star", lambda sp, d: sales(sp, d).groupBy("state", "brand").agg(F.sum(F.col("price").cast("decimal(18,2)")).cast("double").alias("s")), f"SELECT state, brand, CAST(sum(CAST(price AS DECIMAL(18,2))) AS DOUBLE) AS s FROM {SALES_SQL} AS f GROUP BY ALL")
 for how in ("broadcast", "merge", "shuffle_hash"):
     add("j_" + how.replace("merge", "sort_merge"), lambda sp, d, how=how: (lambda c: join_totals(c, c.groupBy("linestatus").agg(F.sum("_sum_0").alias("t")), ("linestatus",), how).select(*E2, F.col("t").cast("double")))(cells(employee(sp, d), E2, [PRICE])), f"SELECT linestatus, returnflag, CAST(sum(sum(CAST(price AS DECIMAL(18,2)))) OVER (PARTITION BY linestatus) AS DOUBLE) AS t FROM {EMPLOYEE_SQL} AS e GROUP BY linestatus, returnflag")
 f, q = changed("linestatus", "nullif(linestatus, 'F')")
@@ -294,7 +377,7 @@ def _interval(sp: SparkSession, d: str) -> DataFrame:
 
 add("j_interval", _interval, "SELECT a.user_id, a.event_id AS click, b.event_id AS purchase FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND CAST(floor(epoch(b.ts)) AS BIGINT) - CAST(floor(epoch(a.ts)) AS BIGINT) BETWEEN 0 AND 3600")
 add("j_asof", lambda sp, d: (lambda e: frames.asof_join(e.where("event_type = 'purchase'").select("user_id", "ts", "event_id"), e.where("event_type = 'click'").groupBy("user_id", "ts").agg(F.max("event_id").alias("prior")), ["user_id"], "ts", "prior").select("event_id", F.coalesce("last_prior", F.lit(-1)).alias("last_prior")))(load(sp, d, "events")), "SELECT p.event_id, coalesce(c.prior, -1) AS last_prior FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS prior FROM events WHERE event_type = 'click' GROUP BY 1, 2) c ON p.user_id = c.user_id AND p.ts >= c.ts")
-add("a_sum_partial_final", lambda sp, d: employee(sp, d).groupBy(*E2).agg(F.sum(amount("price")).cast("double").alias("s")), f"SELECT linestatus, returnflag, CAST(sum(CAST(price AS DECIMAL(18,2))) AS DOUBLE) AS s FROM {EMPLOYEE_SQL} AS e GROUP BY ALL")
+add("a_sum_partial_final", lambda sp, d: employee(sp, d).groupBy(*E2).agg(F.sum(F.col("price").cast("decimal(18,2)")).cast("double").alias("s")), f"SELECT linestatus, returnflag, CAST(sum(CAST(price AS DECIMAL(18,2))) AS DOUBLE) AS s FROM {EMPLOYEE_SQL} AS e GROUP BY ALL")
 add("a_count_avg_min_max", lambda sp, d: planner.run(employee(sp, d), PercentQuery(("linestatus",), tuple(ALL))), f"SELECT linestatus, {', '.join(map(aggregate_sql, ALL))} FROM {EMPLOYEE_SQL} AS e GROUP BY 1")
 add("a_count_distinct", lambda sp, d: load(sp, d, "orders").groupBy("o_orderstatus").agg(F.count_distinct("o_custkey").alias("n")), "SELECT o_orderstatus, count(DISTINCT o_custkey) AS n FROM orders GROUP BY 1")
 add("a_approx_distinct", lambda sp, d: load(sp, d, "lineitem").agg(F.approx_count_distinct("l_partkey", 0.02).alias("n")))
@@ -302,10 +385,7 @@ add("a_percentile", lambda sp, d: load(sp, d, "events").groupBy("event_type").ag
 add("a_filtered", lambda sp, d: load(sp, d, "events").groupBy("event_type").agg(F.sum(F.when(F.col("value") > 50, 1)).alias("n")), "SELECT event_type, CAST(count(*) FILTER (value > 50) AS BIGINT) AS n FROM events GROUP BY 1")
 add("a_stats", lambda sp, d: employee(sp, d).groupBy("linestatus").agg(F.round(F.stddev("price"), 4).alias("sd"), F.round(F.corr("price", "quantity"), 6).alias("r"), F.round(F.covar_samp("price", "quantity"), 2).alias("cov")), f"SELECT linestatus, round(stddev_samp(price), 4) AS sd, round(corr(price, quantity), 6) AS r, round(covar_samp(price, quantity), 2) AS cov FROM {EMPLOYEE_SQL} AS e GROUP BY 1")
 add("a_grouping_sets", lambda sp, d: vertical(employee(sp, d), E2, [PRICE, Vertical("price", None, "all_pct")], strategy="shared_scan"), vsql(EMPLOYEE_SQL, E2, [PRICE, Vertical("price", None, "all_pct")]))
-add("a_cube", QUERIES["r_cube"], ORACLES["r_cube"])
-add("a_rollup", QUERIES["r_rollup"], ORACLES["r_rollup"])
 add("a_collect", lambda sp, d: load(sp, d, "orders").groupBy("o_orderstatus").agg(F.array_join(F.array_sort(F.collect_set("o_orderpriority")), ",").alias("p")), "SELECT o_orderstatus, array_to_string(list_sort(list(DISTINCT o_orderpriority)), ',') AS p FROM orders GROUP BY 1")
-add("w_share", QUERIES["o_detail"], ORACLES["o_detail"])
 V3 = vsql(EMPLOYEE_SQL, E3, [Vertical("price", ("linenumber", "returnflag"))])
 
 
@@ -338,7 +418,7 @@ for n, call, op in (("union", lambda a, b: a.unionByName(b).distinct(), "UNION")
 add("x_string", lambda sp, d: load(sp, d, "part").select("p_partkey", F.upper(F.substring("p_name", 1, 5)).alias("u"), F.concat_ws("_", "p_brand", "p_size").alias("slot"), F.length(F.trim("p_name")).alias("n"), F.split("p_name", " ")[0].alias("w")), "SELECT p_partkey, upper(substring(p_name, 1, 5)) AS u, concat_ws('_', p_brand, p_size) AS slot, CAST(length(trim(p_name)) AS INTEGER) AS n, split_part(p_name, ' ', 1) AS w FROM part")
 add("x_regex", lambda sp, d: load(sp, d, "documents").select("doc_id", F.regexp_extract("text", "([A-Za-z]+)", 1).alias("w"), F.regexp_count("text", F.lit("[0-9]+")).alias("n")), "SELECT doc_id, regexp_extract(text, '([A-Za-z]+)', 1) AS w, CAST(len(regexp_extract_all(text, '[0-9]+')) AS INTEGER) AS n FROM documents")
 add("x_date", lambda sp, d: load(sp, d, "orders").groupBy(F.year("o_orderdate").alias("y"), F.quarter("o_orderdate").alias("q"), (F.weekday("o_orderdate") + 1).alias("dw")).agg(F.count(F.lit(1)).alias("n")), "SELECT CAST(year(o_orderdate) AS INTEGER) AS y, CAST(quarter(o_orderdate) AS INTEGER) AS q, CAST(isodow(o_orderdate) AS INTEGER) AS dw, count(*) AS n FROM orders GROUP BY ALL")
-add("x_math_guard", lambda sp, d: load(sp, d, "lineitem").groupBy("l_linenumber").agg(share(F.sum(amount("l_tax")), F.sum(F.when(F.col("l_linenumber") > 3, amount("l_discount")).otherwise(0))).alias("ratio")), "SELECT l_linenumber, CAST(sum(CAST(l_tax AS DECIMAL(18,2))) AS DOUBLE) / nullif(CAST(sum(CASE WHEN l_linenumber > 3 THEN CAST(l_discount AS DECIMAL(18,2)) ELSE 0 END) AS DOUBLE), 0) AS ratio FROM lineitem GROUP BY 1")
+add("x_math_guard", lambda sp, d: load(sp, d, "lineitem").groupBy("l_linenumber").agg(share(F.sum(F.col("l_tax").cast("decimal(18,2)")), F.sum(F.when(F.col("l_linenumber") > 3, F.col("l_discount").cast("decimal(18,2)")).otherwise(0))).alias("ratio")), "SELECT l_linenumber, CAST(sum(CAST(l_tax AS DECIMAL(18,2))) AS DOUBLE) / nullif(CAST(sum(CASE WHEN l_linenumber > 3 THEN CAST(l_discount AS DECIMAL(18,2)) ELSE 0 END) AS DOUBLE), 0) AS ratio FROM lineitem GROUP BY 1")
 add("x_array", lambda sp, d: load(sp, d, "embeddings").select("label", F.posexplode("embedding").alias("i", "x")).where("x > 0").groupBy("label", "i").agg(F.count(F.lit(1)).alias("n")), "SELECT label, CAST(i - 1 AS INTEGER) AS i, count(*) AS n FROM (SELECT label, unnest(embedding) AS x, generate_subscripts(embedding, 1) AS i FROM embeddings) WHERE x > 0 GROUP BY ALL")
 add("x_map", lambda sp, d: horizontal(employee(sp, d), ("linestatus",), STATUS, shape="map").select("linestatus", F.element_at("pct", "A").alias("a")), f"SELECT linestatus, pct AS a FROM ({vsql(EMPLOYEE_SQL, E2, [PRICE])}) WHERE returnflag = 'A'")
 add("x_json", lambda sp, d: load(sp, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("bigint").alias("k")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events")
@@ -366,8 +446,28 @@ EVENT_TYPES = ("click", "view", "purchase", "signup", "error")
 SLIDES = "SELECT time_bucket(INTERVAL '6 hours', ts, TIMESTAMP '2024-01-01') - k * INTERVAL '6 hours' AS start, event_type, value FROM events, (SELECT unnest(range(4)) AS k)"
 add("st_tumbling", lambda sp, d: streams.drained(streams.vertical_per_window(events(sp, d), "event_type", "value", DAILY())), closed(TYPED, "1 day"))
 add("st_sliding", lambda sp, d: streams.drained(streams.vertical_per_window(events(sp, d), "event_type", "value", F.window("ts", "1 day", "6 hours"))), closed(vsql(f"({SLIDES})", ("start", "event_type"), [Vertical("value", ("event_type",))]), "1 day"))
-add("st_session", lambda sp, d: streams.drained(events(sp, d).groupBy(F.session_window("ts", "2 hours").alias("win"), "user_id").agg(F.count(F.lit(1)).alias("n")).select(F.col("win.start").cast("timestamp_ntz").alias("start"), "user_id", "n")))
-add("st_late", lambda sp, d: streams.drained(streams.vertical_per_window(events(sp, d), "event_type", "1", DAILY())), closed(vsql(f"({WINS})", ("start", "event_type"), [Vertical("1", ("event_type",))]), "1 day"))
-add("st_dedup", lambda sp, d: streams.drained(streams.deduplicated(events(sp, d), "event_id").select("event_id", "event_type")), "SELECT event_id, event_type FROM events")
+SESSIONS = """WITH e AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL '2 hours' THEN 0 ELSE 1 END AS fresh FROM events),
+    s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e)
+    SELECT min(ts) AS start, user_id, count(*) AS n FROM s GROUP BY user_id, k HAVING max(ts) + INTERVAL '2 hours' <= (SELECT max(ts) - INTERVAL '1 hour' FROM events)"""
+add("st_session", lambda sp, d: streams.drained(streams.sessions(events(sp, d), "user_id", "2 hours")), SESSIONS)
+
+
+def late(sp: SparkSession, d: str) -> DataFrame:
+    """All events in order of time, and in batches after them an hour of them once more: rows that come long after the watermark has passed."""
+    e = load(sp, d, "events")
+    again = e.where("ts < TIMESTAMP_NTZ'2024-01-05 00:00:00'")
+    folder = streams.in_batches(sp, [e, e.where("event_id < 0"), again, again.limit(0)])
+    return streams.stream_of(sp, folder, delay="1 hour", files_per_batch=1)
+
+
+def twice(sp: SparkSession, d: str) -> DataFrame:
+    """All events, each sent twice, a batch apart."""
+    e = load(sp, d, "events")
+    return streams.stream_of(sp, streams.in_batches(sp, [e, e]), delay="60 days", files_per_batch=1)
+
+
+add("st_late", lambda sp, d: streams.drained(streams.vertical_per_window(late(sp, d), "event_type", "1", DAILY())), closed(vsql(f"({WINS})", ("start", "event_type"), [Vertical("1", ("event_type",))]), "1 day"))
+add("st_dedup", lambda sp, d: streams.drained(streams.deduplicated(twice(sp, d), "event_id").select("event_id", "event_type")), "SELECT event_id, event_type FROM events")
+add("st_tracker", lambda sp, d: streams.drain_updates(streams.tracked_share(twice(sp, d), "user_id", "event_type", "click"), ["user_id"], "seen"), "SELECT user_id, CAST(2 * count(*) AS BIGINT) AS seen, CAST(2 * count(*) FILTER (event_type = 'click') AS BIGINT) AS hits, CAST(count(*) FILTER (event_type = 'click') AS DOUBLE) / count(*) AS pct FROM events GROUP BY 1")
 add("st_horizontal", lambda sp, d: streams.drained(streams.horizontal_per_window(events(sp, d), "event_type", "value", DAILY(), list(EVENT_TYPES)), "complete"), hsql(f"({WINS})", ("start",), [Horizontal("value", ("event_type",), "pct", tuple((t,) for t in EVENT_TYPES))]))
 add("st_running", lambda sp, d: streams.running_percent(events(sp, d), "event_type", "value"), vsql("events", ("event_type",), [Vertical("value")]))

@@ -34,6 +34,16 @@ def test_against_duckdb(spark, duck, name):
     assert plain(map(tuple, got.select(*[f"`{c}`" for c in cols]).collect())) == plain(want.fetchall())
 
 
-@pytest.mark.parametrize("name", [n for n in QUERIES if n not in ORACLES])
-def test_without_sql(spark, name):
-    assert QUERIES[name](spark, SF).count() >= 0
+def test_without_sql(spark, duck):
+    """The queries without SQL give estimates: they lie near the exact values."""
+    assert {n for n in QUERIES if n not in ORACLES} == {"r_sample", "a_approx_distinct", "a_percentile", "u_udtf"} - set(ORACLES)
+    exact = duck.execute("SELECT count(DISTINCT l_partkey) FROM lineitem").fetchone() if hasattr(duck, "fetchone") else duck.execute("SELECT count(DISTINCT l_partkey) FROM lineitem").fetchall()[0]
+    assert abs(QUERIES["a_approx_distinct"](spark, SF).first().n - exact[0]) <= 0.1 * exact[0]
+    ranks = {}
+    for kind, value in duck.execute("SELECT event_type, value FROM events").fetchall():
+        ranks.setdefault(kind, []).append(value)
+    for r in QUERIES["a_percentile"](spark, SF).collect():
+        below = sum(v < r.median for v in ranks[r.event_type]) / len(ranks[r.event_type])
+        above = sum(v > r.median for v in ranks[r.event_type]) / len(ranks[r.event_type])
+        assert below <= 0.51 and above <= 0.51
+    assert QUERIES["r_sample"](spark, SF).count() == 6

@@ -8,15 +8,17 @@ import pytest
 from pyspark.sql import functions as F
 
 from partwhole.catalog import EXAMPLE, WEEK, DAYS, WEEK_ROWS
-from partwhole.metrics import aggregations, largest_error, measure_run, phases, plan_text, shuffled_bytes, slot_tests, speedup
+from partwhole.metrics import aggregations, cell_scans, concurrent, final_plan, largest_error, measure_run, phases, plan_text, slot_tests, speedup, statements, temporary, width
 from partwhole.operators import frames, gaps
-from partwhole.operators.horizontal import horizontal, rejoin, slots
+from partwhole.operators.horizontal import horizontal, names, rejoin, several, slots
 from partwhole.operators.lattice import lattice, plan_lattice
-from partwhole.operators.olap import olap_detail, olap_horizontal
+from partwhole.operators.olap import both, olap_detail, olap_horizontal
 from partwhole.operators.vertical import STRATEGIES, vertical
-from partwhole.plans.planner import choose_horizontal, explain_percent, run
-from partwhole.plans.sqltext import parse, percent_sql, slot_name, to_spark_sql
+from partwhole.plans.planner import choose_horizontal, choose_vertical, explain_percent, run
+from partwhole.plans.sqltext import constant, parse, percent_sql, slot_name, to_spark_sql
+from partwhole.sources.storage import Kept, Versions, employee
 from partwhole.spec import Aggregate, Horizontal, PercentQuery, PercentRuleError, Vertical
+from partwhole.streaming import streams
 
 SF = "/root/testdata/sf0.001"
 CITY = Vertical("amount", ("city",))
@@ -145,7 +147,9 @@ def test_split_and_map(week):
     assert [len(p.columns) - 1 for p in parts] == [3, 3, 1]
     assert sorted(rejoin(parts, ("store",)).collect()) == sorted(horizontal(week, ("store",), t).collect())
     as_map = {r.store: r.p for r in horizontal(week, ("store",), t, shape="map").collect()}
-    assert sum(as_map[7].values()) == pytest.approx(1) and "Mon" not in as_map[4]
+    assert sum(as_map[7].values()) == pytest.approx(1) and as_map[4]["Mon"] == 0  # declared
+    read = {r.store: r.p for r in horizontal(week, ("store",), Horizontal("amount", ("day",), "p"), shape="map").collect()}
+    assert "Mon" not in read[4] and read[7] == as_map[7]
     with pytest.raises(ValueError):
         slots(week, ("day",), 3)
     assert slot_name("p", ("a b", None, 3)) == "p__a_b_null_3"
@@ -165,8 +169,11 @@ def test_text(cities, spark):
     assert [r.n for r in out.collect()] == [1, 3, 2, 4]
     wide = percent_sql(spark, "SELECT state, horizontal_pct(amount BY city) AS p FROM cities WHERE state = 'TX' GROUP BY state")
     assert wide.columns == ["state", "p__Dallas", "p__Houston"]
-    with pytest.raises(ValueError):
-        parse("DELETE FROM cities")
+    for bad in ("DELETE FROM cities", "SELECT amount, sum(amount) FROM cities GROUP BY state", "SELECT state FROM cities GROUP BY state LIMIT 3", "SELECT state, sum(amount BY city) FROM cities GROUP BY state", "SELECT state, 1 + horizontal_pct(amount BY city) FROM cities GROUP BY state", "SELECT (state FROM cities GROUP BY state", "SELECT state FROM cities WHERE x = 'a GROUP BY state"):
+        with pytest.raises(ValueError):
+            parse(bad)
+    named = percent_sql(spark, "SELECT vertical_pct(amount BY city) * 100 AS p, city AS town, upper(state) AS st FROM (SELECT * FROM cities) c GROUP BY state, city ORDER BY town DESC")
+    assert named.columns == ["p", "town", "st"] and [r.town for r in named.collect()] == ["San Francisco", "Los Angeles", "Houston", "Dallas"]
     assert len(to_spark_sql("cities", PercentQuery(("state",), (Horizontal("amount", ("city",), "p", (("Dallas",),)),)))) == 5
     assert "agg_window" in explain_percent(cities, PercentQuery(("state", "city"), (CITY,)))
 
@@ -214,5 +221,132 @@ def test_measures(spark, cities):
         shares = phases(cities, ("state", "city"), CITY, update)
         assert list(shares) == ["cells", "totals", "result"] and sum(shares.values()) == pytest.approx(1)
     a = measure_run(lambda: vertical(cities, ("state", "city"), [CITY]), 1)
-    assert speedup(a, a) == 1 and a.exchanges >= 1 and a.aggregates >= 2
-    assert min(shuffled_bytes(spark)) >= 0
+    assert speedup(a, a) == 1 and a.exchanges >= 1 and a.aggregates >= 2 and 0 < a.shuffle_bytes < 100_000 and a.spill_bytes == 0 < a.peak_memory
+    tables, size = temporary(cities, ("state", "city"), [CITY], strategy="totals_from_cells", materialize="insert")
+    assert tables == 2 and size > 0 and cell_scans("update") == cell_scans("insert") + 1
+    assert temporary(cities, ("state", "city"), [CITY], strategy="totals_from_cells", materialize="insert", layout="same")[0] == 4
+    h = Horizontal("amount", ("city",), "p", (("Dallas",), ("Houston",)))
+    assert statements(PercentQuery(("state",), (h,)), "from_vertical") == 5 and statements(PercentQuery(("state",), (h,)), "from_fact") == 1
+    assert width(cities, Horizontal("amount", ("city",))) == (4, 1) and width(cities, h, 1) == (2, 2)
+    took = concurrent(spark, {n: (lambda: vertical(cities, ("state", "city"), [CITY])) for n in "abc"})
+    assert set(took) == {"a", "b", "c"} and min(took.values()) > 0
+
+
+def test_exact_measures(spark):
+    fact = spark.createDataFrame([("g", "x", 0.014, 1e17, 7), ("g", "y", 0.006, 3e17, 9)], "g string, k string, fine double, large double, n int")
+    get = lambda m, **o: [r.p for r in vertical(fact, ("g", "k"), [Vertical(m, ("k",), "p", **o)]).orderBy("k").collect()]
+    assert get("fine") == [0.7, 0.3] and get("large") == [0.25, 0.75] and get("n") == [7 / 16, 9 / 16] and get("fine / 10") == [0.7, 0.3]
+    assert get("fine", decimal=(18, 2)) == [0.5, 0.5]  # asked for
+    assert get("fine * fine * fine * fine", decimal=(38, 18)) == pytest.approx([0.014**4 / (0.014**4 + 0.006**4), 0.006**4 / (0.014**4 + 0.006**4)])
+    with pytest.raises(Exception, match="digits beyond"):
+        get("fine / 10000000000")
+    with pytest.raises(TypeError):
+        get("k")
+
+
+def test_names(spark):
+    rows = [("g", "a", 1), ("g", "A", 2), ("g", "a b", 3), ("g", "a_b", 4), (None, "a", 5)]
+    fact = spark.createDataFrame(rows, "g string, k string, m int")
+    t = Horizontal("m", ("k",), "p")
+    assert names(t, (("A",), ("a",), ("a b",), ("a_b",))) == ["p__A", "p__a_2", "p__a_b", "p__a_b_2"]
+    for strategy in ("from_fact", "from_cells", "from_vertical"):
+        for dispatch in ("case", "first_match", "hash"):
+            got = {r.g: tuple(r)[1:] for r in horizontal(fact, ("g",), t, strategy=strategy, dispatch=dispatch).collect()}
+            assert got == {"g": (0.2, 0.1, 0.3, 0.4), None: (0, 1, 0, 0)}
+    pairs = spark.createDataFrame([("a_b", "c", 1), ("a", "b_c", 3), (None, "null", 0), ("null", None, 4)], "x string, y string, m int")
+    held = horizontal(pairs, (), Horizontal("m", ("x", "y"), "p"), shape="map").first().p
+    assert held == {"a\\_b_c": 0.125, "a_b\\_c": 0.375, "null_\\null": 0, "\\null_null": 0.5}
+    declared = Horizontal("m", ("x", "y"), "p", (("a", "b_c"), ("z", "z")))
+    assert horizontal(pairs, (), declared, shape="map").first().p == {"a_b\\_c": 0.375, "z_z": 0}
+    assert [tuple(r) for r in horizontal(pairs, (), declared, shape="array").first().p] == [("a", "b_c", 0.375), ("z", "z", 0)]
+
+
+def test_options(cities):
+    q = lambda *terms, **o: PercentQuery(("state", "city"), terms, options=o)
+    wide = Horizontal("amount", ("city",), "h")
+    for bad in (q(CITY, fills="post"), q(CITY, fill="sideways"), q(CITY, fill="post", join="merge"), q(CITY, max_columns=2), q(CITY, lattice="x"), q(CITY, vertical_strategy="x"), PercentQuery(("state",), (wide,), options={"join": "merge"}), PercentQuery(("state",), (wide,), options={"policy": "x"}), PercentQuery(("state",), (wide, Horizontal("1", ("city",), "n")), options={"shape": "map"}), PercentQuery(("state",), (Vertical("amount"), wide), options={"join": "merge"})):
+        with pytest.raises(ValueError):
+            run(cities, bad)
+    filled = {(r.state, r.city): (r.pct, r.n, r.top) for r in run(cities, q(CITY, Aggregate("count", "1", "n"), Aggregate("max", "amount", "top"), fill="post", scale=100)).collect()}
+    assert len(filled) == 8 and filled["CA", "Dallas"] == (0, 0, None) and filled["TX", "Dallas"] == (pytest.approx(8500 / 149), 2, 53)
+    pre = {(r.state, r.city): r.n for r in run(cities, q(CITY, Vertical("1", ("city",), "n"), fill="pre")).collect()}
+    assert pre["CA", "Dallas"] == pytest.approx(1 / 6) and pre["TX", "Houston"] == pytest.approx(4 / 8)
+    many = run(cities, q(CITY, Aggregate("sum", "amount", "s"), lattice="bottom_up"))
+    assert many.columns == ["state", "city", "pct", "s"]
+    mixed = run(cities, PercentQuery(("state",), (Vertical("amount", None, "v"), Horizontal("1", ("city",), "h"), Aggregate("max", "amount", "top"))))
+    got = {r.state: (r.v, r.h__Dallas, r.top) for r in mixed.collect()}
+    assert got == {"CA": (106 / 255, 0, 67), "TX": (149 / 255, 2 / 6, 53)}
+    assert "from_fact" in explain_percent(cities, PercentQuery(("state",), (wide,), options={"horizontal_strategy": "from_fact"})) and "fill_post" in explain_percent(cities, q(CITY, fill="post"))
+    few = choose_vertical([CITY], ("state", "city"), {"state": 2, "city": 10**7})
+    assert (few.strategy, few.join) == ("totals_from_cells", "broadcast") and choose_vertical([CITY], ("state", "city"), {"state": 2, "city": 10}).strategy == "agg_window"
+
+
+def test_one_scan(spark):
+    """The fact is read once by the plan that gives the result, or not at all where cells were written before."""
+    fact, keys = employee(spark, SF), ("linestatus", "returnflag")
+    t, aggs = Vertical("cents", ("returnflag",)), [Aggregate(f, "price", f) for f in ("sum", "count", "avg", "min", "max")]
+    h = Horizontal("cents", ("returnflag",), "h", (("A",), ("N",), ("R",)))
+    scans = lambda df: sum("lineitem.parquet" in x for x in final_plan(df).splitlines() if "FileScan" in x)
+    for strategy in STRATEGIES:
+        assert scans(vertical(fact, keys, [t], aggs, strategy=strategy)) == {"totals_from_fact": 2, "derived_single_stmt": 2, "totals_from_cells": 0, "shared_scan": 0}.get(strategy, 1)
+    for strategy in ("from_fact", "from_cells", "from_vertical"):
+        for dispatch in ("case", "first_match", "hash"):
+            assert scans(horizontal(fact, ("linestatus",), h, aggs, strategy, dispatch)) == 1
+    assert scans(several(fact, ("linestatus",), [h, Horizontal("1", ("linenumber",), "n", tuple((i,) for i in range(1, 8)))])) == 1
+    assert scans(both(fact, keys, [t], [Horizontal("1", ("linenumber",), "n", ((1,), (2,)))], aggs)) == 0
+    for how in ("post", "pre"):
+        assert scans(gaps.filled(fact, keys, [t], aggs, how)) == 0
+
+
+def test_update_rewrites_cells(cities):
+    table = Versions(cities.groupBy("state", "city").agg(F.sum("amount").alias("s")))
+    before = table.read().count()
+    after = table.rewrite(table.read().withColumn("s", F.lit(0.5)))
+    assert table.number == 1 and {r.s for r in after.collect()} == {0.5} and table.read().count() == before
+    kept = Kept(cities.sparkSession)
+    terms = [CITY, Vertical("1", None, "n")]
+    aggs = [Aggregate("max", "amount", "top")]
+    want = sorted(vertical(cities, ("state", "city"), terms, aggs).collect())
+    assert sorted(vertical(cities, ("state", "city"), terms, aggs, "totals_from_cells", materialize="update", layout="same", kept=kept).collect()) == want
+    names = [t.name for t in cities.sparkSession.catalog.listTables()]
+    assert set(kept.names) <= set(names)
+    kept.release()
+    vertical(cities, ("state", "city"), terms, aggs, "totals_from_cells", layout="different")
+    assert not [t.name for t in cities.sparkSession.catalog.listTables() if t.name.startswith("partwhole_") and not t.isTemporary and t.name in names]
+
+
+def test_late_rows(spark):
+    from partwhole.catalog import late
+
+    got = streams.drain(streams.vertical_per_window(late(spark, SF), "event_type", "1", F.window("ts", "1 day")))
+    sent = spark.read.parquet(f"{SF}/events.parquet").where("ts < TIMESTAMP_NTZ'2024-01-05 00:00:00'").count()
+    assert got.late >= 1 and sent > 0
+    once = streams.drain(streams.vertical_per_window(streams.stream(spark, SF, delay="1 hour"), "event_type", "1", F.window("ts", "1 day")))
+    assert once.late == 0 and sorted(map(tuple, once.result.collect())) == sorted(map(tuple, got.result.collect()))
+
+
+def test_constants(spark):
+    import datetime
+    import decimal
+
+    values = [None, True, "it's \\ a", 3, 1.5, decimal.Decimal("2.50"), datetime.date(2024, 1, 2), datetime.datetime(2024, 1, 2, 3, 4, 5)]
+    got = spark.sql("SELECT " + ", ".join(map(constant, values))).first()
+    assert list(got) == values
+    day = spark.createDataFrame([("a", datetime.date(2024, 1, 1), 1), ("a", datetime.date(2024, 1, 2), 3)], "g string, d date, m int")
+    day.createOrReplaceTempView("days")
+    for strategy in ("from_cells", "from_vertical", "from_fact"):
+        *before, last = to_spark_sql("days", PercentQuery(("g",), (Horizontal("m", ("d",), "p"),)), strategy, spark)
+        for text in before:
+            spark.sql(text)
+        assert tuple(spark.sql(last).first()) == ("a", 0.25, 0.75)
+    with pytest.raises(ValueError):
+        to_spark_sql("days", PercentQuery(("g",), (Horizontal("m", ("d",), "p"),)))
+
+
+def test_sample_estimates(spark):
+    from partwhole.operators.olap import sample_percent
+
+    fact, t = employee(spark, SF), Vertical("cents", ("returnflag",))
+    true = {(r.linestatus, r.returnflag): r.pct for r in vertical(fact, ("linestatus", "returnflag"), [t]).collect()}
+    near = {(r.linestatus, r.returnflag): r.pct for r in sample_percent(fact, ("linestatus", "returnflag"), t, 0.5).collect()}
+    assert near.keys() == true.keys() and max(abs(near[k] - true[k]) for k in true) < 0.1
