@@ -1,56 +1,70 @@
-"""Times headline queries and prints one JSON line.
+"""Times the workload shapes by every method and prints one JSON line.
 
-Each number is the median of runs into a sink that keeps nothing, after a first one. ``ratios`` sets methods side by side the way the published tables do.
+The facts are the given tables repeated until they have as many rows as the published ones, 1 M for the one-table fact and
+10 M for sales; the queries over the table as given are timed too (``_small``). Each number is the median of the runs into a sink that
+keeps nothing, after a first one; a first run over ten seconds counts by itself. ``ratios`` sets methods side by
+side the way the published tables do: ``insert`` is the reference of those that write their tables.
 """
 
 from __future__ import annotations
 
 import json
 import os
+import tempfile
 import time
-from statistics import median
+from collections.abc import Callable
+from statistics import geometric_mean, median
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from partwhole.catalog import QUERIES
+from partwhole.sources.storage import employee, insert, sales, sales_lines
+from partwhole.workloads import METHODS, WORKLOADS, run_method
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-METHODS = ("vertical", "from_cells", "layout_diff", "update", "totals_from_fact", "h_from_vertical", "h_from_fact", "h_from_cells", "olap")
-SHAPES = ("e1", "e2", "e3", "e4", "s1", "s2", "s3", "s4", "s4r")
+ROWS = {employee: 1_000_000, sales_lines: 10_000_000, sales: 10_000_000}
+SMALL = ("vertical", "h_from_vertical", "h_from_fact", "h_from_cells", "olap")
 
 
-def timed(spark: SparkSession, name: str) -> float:
-    """Median of the runs after the first; a first run over two seconds counts by itself."""
+def timed(make: Callable[[], DataFrame], most: int = 3) -> float:
     times = []
-    for _ in range(3):
+    for _ in range(most):
         began = time.perf_counter()
-        QUERIES[name](spark, SF_DIR).write.format("noop").mode("overwrite").save()
+        make().write.format("noop").mode("overwrite").save()
         times.append(time.perf_counter() - began)
-        if times[0] > 2:
+        if times[0] > 10 or sum(times) > 6 and len(times) > 1:
             break
     return round(median(times[1:] or times), 3)
 
 
+def repeated(fact: DataFrame, rows: int) -> DataFrame:
+    """At least ``rows`` rows: the whole fact, over and over, written once."""
+    times = -(-rows // max(1, fact.count()))
+    copies = fact.sparkSession.range(times).select(F.col("id").alias("_copy"))
+    return insert(fact.crossJoin(F.broadcast(copies)).drop("_copy"))
+
+
 def main() -> None:
-    spark = SparkSession.builder.master(f"local[{CPUS}]").config("spark.sql.shuffle.partitions", CPUS).config("spark.ui.enabled", "false").config("spark.driver.memory", "8g").getOrCreate()
+    builder = SparkSession.builder.master(f"local[{CPUS}]").config("spark.sql.shuffle.partitions", CPUS).config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.driver.memory", "8g")
+    spark = builder.config("spark.checkpoint.dir", os.environ.get("BENCH_SHARED_DIR") or tempfile.mkdtemp(prefix="partwhole-bench-")).getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    timed(spark, "w_e2_vertical")
-    queries = {f"w_{s}_{m}": timed(spark, f"w_{s}_{m}") for s in SHAPES for m in METHODS}
+    given = {f: f(spark, SF_DIR) for f in ROWS}
+    large = {f: repeated(given[f], n) for f, n in ROWS.items()}
+    timed(lambda: run_method(large[employee], WORKLOADS["e2"], "vertical"))
+    queries = {}
+    for name, w in WORKLOADS.items():
+        for m in METHODS:
+            queries[f"w_{name}_{m}"] = timed(lambda w=w, m=m: run_method(large[w.fact], w, m))
+        for m in SMALL:
+            queries[f"w_{name}_{m}_small"] = timed(lambda w=w, m=m: run_method(given[w.fact], w, m))
     at = lambda s, m: queries[f"w_{s}_{m}"]
-    ratios = {
-        s: {
-            "olap/vertical": round(at(s, "olap") / at(s, "vertical"), 2),
-            "olap/horizontal": round(at(s, "olap") / min(at(s, m) for m in METHODS if m.startswith("h_")), 2),
-            "totals_from_fact/from_cells": round(at(s, "totals_from_fact") / at(s, "from_cells"), 2),
-            "update/from_cells": round(at(s, "update") / at(s, "from_cells"), 2),
-            "layout_diff/from_cells": round(at(s, "layout_diff") / at(s, "from_cells"), 2),
-            "h_from_fact/h_from_vertical": round(at(s, "h_from_fact") / at(s, "h_from_vertical"), 2),
-        }
-        for s in SHAPES
-    }
-    best = sum(at(s, "vertical") for s in SHAPES)
-    print(json.dumps({"metric": "vertical percentages, all workload shapes", "value": round(best, 3), "unit": "sec", "queries": queries, "ratios": ratios, "sf": SF_DIR.rstrip("/").rpartition("sf")[2]}))
+    pairs = [("olap", "vertical"), ("layout_diff", "insert"), ("update", "insert"), ("totals_from_fact", "insert"), ("shared_scan", "insert"), ("h_from_fact", "h_from_vertical"), ("h_from_cells", "h_from_vertical")]
+    across = [m for m in METHODS if m.startswith("h_")]
+    ratios = {s: {f"{a}/{b}": round(at(s, a) / at(s, b), 2) for a, b in pairs} | {"olap_horizontal/horizontal": round(at(s, "olap_horizontal") / min(at(s, m) for m in across), 2)} for s in WORKLOADS}
+    means = {k: round(geometric_mean(r[k] for r in ratios.values()), 2) for k in ratios["e1"]}
+    best = sum(at(s, "vertical") for s in WORKLOADS)
+    print(json.dumps({"metric": "vertical percentages, all workload shapes at the published row counts", "value": round(best, 3), "unit": "sec", "queries": queries, "ratios": ratios, "mean_ratios": means, "rows": {f.__name__: large[f].count() for f in ROWS}, "sf": SF_DIR.rstrip("/").rpartition("sf")[2]}))
 
 
 if __name__ == "__main__":
