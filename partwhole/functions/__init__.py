@@ -1 +1 @@
-"""See the modules."""
+"""Python functions for small results."""

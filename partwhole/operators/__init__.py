@@ -1 +1 @@
-"""See the modules."""
+"""Plans of percentage queries and of what surrounds them."""

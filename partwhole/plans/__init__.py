@@ -1 +1 @@
-"""See the modules."""
+"""From a query or a text to a plan, and back to SQL."""

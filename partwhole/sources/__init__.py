@@ -1 +1 @@
-"""See the modules."""
+"""Tables in, tables out, and tables in between."""

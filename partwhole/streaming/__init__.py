@@ -1 +1 @@
-"""See the modules."""
+"""Percentages while rows arrive."""

@@ -350,3 +350,13 @@ def test_sample_estimates(spark):
     true = {(r.linestatus, r.returnflag): r.pct for r in vertical(fact, ("linestatus", "returnflag"), [t]).collect()}
     near = {(r.linestatus, r.returnflag): r.pct for r in sample_percent(fact, ("linestatus", "returnflag"), t, 0.5).collect()}
     assert near.keys() == true.keys() and max(abs(near[k] - true[k]) for k in true) < 0.1
+
+
+def test_jdbc(spark):
+    from partwhole.sources.storage import load, read_jdbc
+
+    url, driver = "jdbc:derby:memory:partwhole;create=true", "org.apache.derby.jdbc.EmbeddedDriver"
+    rows = load(spark, SF, "customer").select("c_custkey", "c_nationkey", "c_acctbal")
+    rows.write.jdbc(url, "customer_copy", mode="overwrite", properties={"driver": driver})
+    got = read_jdbc(spark, url, "customer_copy", "c_custkey", 1, 150, 4, driver=driver)
+    assert got.rdd.getNumPartitions() == 4 and sorted(map(tuple, got.collect())) == sorted(map(tuple, rows.collect()))
