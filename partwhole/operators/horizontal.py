@@ -2,7 +2,7 @@
 
 Plans: straight from the fact, from cells, or from the vertical result; a row
 finds its column by separate tests, by the first test that holds, or by hash: a broadcast
-dictionary gives each combination its ordinal, and cells are kept by ordinal. A
+dictionary gives each combination its ordinal. A
 group whose total is zero or NULL has NULL in every column; an absent cell is 0.
 """
 
@@ -115,7 +115,10 @@ def transposed(rows: DataFrame, keys: tuple[str, ...], terms: list[Horizontal],
     cells = strategy != "from_fact" or ready is not None
     parts = ready[1] if ready else {a.alias: rolled(rows, a, f"_a{k}") for k, a in enumerate(aggregates)}
     values = [F.col(s) for s in ready[0]] if ready else [amount(rows, t.measure, t.decimal) for t in terms]
-    marks, held = [], rows
+    marks, held, unique = [], rows, bool(ready) and len(terms) == 1
+    if dispatch == "hash" and strategy == "from_cells" and not ready and len(terms) == 1:  # a cell is looked up once, not each of its rows
+        held = rows.groupBy(*keys, *terms[0].by).agg(F.sum(values[0]).alias("_m0"), *[c.alias(n) for r in parts.values() for n, c in r.parts.items()])
+        values, unique = [F.col("_m0")], True
     for k, (t, f) in enumerate(zip(terms, found, strict=True)):
         marks.append(f"_at{k}")
         if dispatch == "hash":
@@ -124,7 +127,7 @@ def transposed(rows: DataFrame, keys: tuple[str, ...], terms: list[Horizontal],
             held = held.withColumn(marks[-1], ordinal(t.by, f))
     inputs = {n: c for r in parts.values() for n, c in (r.again if ready else r.parts).items()}
     if dispatch == "hash" and strategy != "from_vertical":
-        return by_hash(held, keys, terms, found, values, marks, inputs, parts, aggregates, scale, other_slot, only)
+        return by_hash(held, keys, terms, found, values, marks, inputs, parts, aggregates, scale, other_slot, only, unique)
     if cells and not ready:  # cells first, then tests on them
         by = list(dict.fromkeys(c for t in terms for c in t.by))
         ats = marks if dispatch != "case" else []
@@ -141,8 +144,8 @@ def transposed(rows: DataFrame, keys: tuple[str, ...], terms: list[Horizontal],
     return finish(wide, keys, terms, found, parts, aggregates, scale, other_slot, only)
 
 
-def by_hash(held: DataFrame, keys: tuple[str, ...], terms: list[Horizontal], found: list[tuple[tuple, ...]], values: list[Column], marks: list[str], inputs: dict[str, Column], parts: dict, aggregates: list[Aggregate], scale: int, other_slot: bool, only: set[str] | None) -> DataFrame:
-    """One pass: rows to cells by ordinal, cells to columns. Several terms share the pass: a row is sent to the cells of each."""
+def by_hash(held: DataFrame, keys: tuple[str, ...], terms: list[Horizontal], found: list[tuple[tuple, ...]], values: list[Column], marks: list[str], inputs: dict[str, Column], parts: dict, aggregates: list[Aggregate], scale: int, other_slot: bool, only: set[str] | None, unique: bool) -> DataFrame:
+    """One pass: rows to cells by ordinal (unless they are cells, ``unique``), cells to columns. Several terms share the pass: a row is sent to the cells of each."""
     offsets = [0]
     for f in found:
         offsets.append(offsets[-1] + len(f) + 1)  # one more for combinations outside the slots
@@ -154,7 +157,7 @@ def by_hash(held: DataFrame, keys: tuple[str, ...], terms: list[Horizontal], fou
         own = F.array(*[F.struct((F.col(m) + o).alias("_slot"), v.cast(kind).alias("_value")) for m, o, v in zip(marks, offsets, values, strict=False)])
         one = held.select(*keys, F.inline(own))
     shared = inputs if len(terms) == 1 else {}
-    small = one.groupBy(*keys, "_slot").agg(F.sum("_value").alias("_value"), *[c.alias(n) for n, c in shared.items()])
+    small = one if unique else one.groupBy(*keys, "_slot").agg(F.sum("_value").alias("_value"), *[c.alias(n) for n, c in shared.items()])
     again = [c.alias(n) for r in parts.values() for n, c in r.again.items()] if shared else []
     slot, value = F.col("_slot"), F.col("_value")
     if offsets[-1] <= WIDE or again or only is not None:
