@@ -29,6 +29,7 @@ from .tokens import Memo
 
 MARK = "▁"
 UNKNOWN = 10.0  # penalty of an unknown character under the lowest score
+NEVER = float("-inf")  # score of a position not reached
 STEP = 64  # positions between two looks for a common boundary
 
 
@@ -54,6 +55,12 @@ class Vocabulary:
                 self.trie[piece] = (scores[-1], i)
                 for k in range(1, len(piece)):
                     self.trie.setdefault(piece[:k], None)
+        self.tree: dict[str, tuple] = {}  # by character: what may follow, score and id (None where no piece ends)
+        for piece in sorted(self.trie):
+            below = self.tree
+            for c in piece[:-1]:
+                below = below[c][0]
+            below[piece[-1]] = ({}, *(self.trie[piece] or (None, None)))
         self.longest = max(map(len, self.trie), default=1)
         self.least = min(scores, default=0.0) - UNKNOWN
         #: Does no piece hold a mark after another character?
@@ -75,32 +82,31 @@ class Vocabulary:
 
     def stream(self, text: str, step: int = STEP) -> Iterator[int]:
         """Ids in order, each as soon as it is final. Held are ``step`` positions since the last look, those before them that are not final yet, and ``longest`` ahead."""
-        get, longest, least, n = self.trie.get, self.longest, self.least, len(text)
+        tree, longest, least, n = self.tree, self.longest, self.least, len(text)
         base, best, back, ids = 0, [0.0], [0], [-1]  # of position base + k: score, length of the last piece, its id
         for start in range(0, n, step):
             stop = min(start + step, n)
             room = min(stop - 1 + longest, n) - base + 1 - len(best)
-            best += [None] * room
+            best += [NEVER] * room
             back += [0] * room
             ids += [-1] * room
             for i in range(start, stop):
-                here, single, k = best[i - base], False, i - base
-                for j in range(i + 1, min(n, i + longest) + 1):
-                    hit = get(text[i:j], 0)
-                    if hit:
-                        to, score = j - base, here + hit[0]
-                        if best[to] is None or score > best[to]:
-                            best[to], back[to], ids[to] = score, j - i, hit[1]
-                        if j == i + 1:
-                            single = True
-                    elif hit == 0:
+                k = to = i - base
+                here, below = best[k], tree
+                for c in text[i : i + longest]:
+                    to += 1
+                    node = below.get(c)
+                    if node is None:
                         break
-                if not single and (best[k + 1] is None or here + least > best[k + 1]):
+                    below, gain, piece = node
+                    if gain is not None and here + gain > best[to]:
+                        best[to], back[to], ids[to] = here + gain, to - k, piece
+                if here + least > best[k + 1]:  # no piece of this character: it is spelled out
                     best[k + 1], back[k + 1], ids[k + 1] = here + least, 1, -1
             if stop < n and (common := self._common(back, stop - base)):
                 yield from self._ids(text, base, back, ids, common)
                 base, shift = base + common, best[common]
-                best, back, ids = [b - shift if b is not None else None for b in best[common:]], [0, *back[common + 1 :]], ids[common:]
+                best, back, ids = [b - shift for b in best[common:]], [0, *back[common + 1 :]], ids[common:]
         yield from self._ids(text, base, back, ids, n - base)
 
     @staticmethod
