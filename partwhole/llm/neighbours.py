@@ -4,14 +4,18 @@ Equal vectors become one class first. Random hyperplanes cut each label into
 leaves of bounded size, several times over; the best neighbours within the leaves
 are the first graph. Rounds of NN-descent then join each vector's neighbours
 with their neighbours and keep what is closer. A list holds the ``k`` nearest,
-and is enlarged to all above the threshold where those alone fill it. Another bounded
+and is enlarged to all links where there are more. A vector is dense if more than CAP links
+fill its list from one leaf, or if its leaf cannot be cut to BLOCK vectors: its list is then enlarged to
+its whole label, block by block, and kept as a number of links, the links that join it to vectors that are not dense, and
+stars that connect what its other links connect, so that no group is written out as pairs. Another bounded
 sample each turn is compared with everything to audit recall; leaves are added while
 it falls short, and where they do not help, or samples have too few links to tell,
-every pair of a label is compared. Edges at or over the threshold are the links.
+all vectors that are left count as dense. Edges at or over the threshold are the links.
 """
 
 from __future__ import annotations
 
+import logging
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,7 +29,9 @@ from .common import empty, release, written
 from .components import connected_components
 
 EDGE = "u long, v long, cos double"
-BLOCK = 1024
+LOG = logging.getLogger(__name__)
+BLOCK = 1024  # vectors compared at once
+CAP = 64  # links in the list of a vector from one leaf
 
 
 def classes(vectors: DataFrame, id_col: str, vec_col: str, label_col: str) -> tuple[DataFrame, DataFrame]:
@@ -44,7 +50,10 @@ def unit(vec: pa.ListArray) -> np.ndarray:
 
 
 def leaf_edges(held: DataFrame, threshold: float, k: int, floor: float, trees: range, leaf: int) -> DataFrame:
-    """Edges ``(u, v, cos)`` with u < v from the leaves of the given trees; of links, all that share a leaf."""
+    """Edges ``(u, v, cos)`` with u < v from the leaves of the given trees: the k best and all links; dense vectors have a row with u = v.
+
+    Of a vector with more than CAP links in a leaf the best CAP are there.
+    """
     sizes = held.groupBy("label", F.size("vec").alias("dim")).count()
     bits = F.least(F.lit(40), F.greatest(F.lit(0), F.ceil(F.log2(F.col("count") / leaf)))).cast("int")
     sized = held.select("rep", "label", "vec", F.size("vec").alias("dim")).join(sizes.select("label", "dim", bits.alias("bits")), ["label", "dim"])
@@ -61,65 +70,114 @@ def leaf_edges(held: DataFrame, threshold: float, k: int, floor: float, trees: r
                     if (t, dim) not in planes:
                         planes[t, dim] = np.random.default_rng([t, dim]).standard_normal((dim, 40))
                     code = ((x @ planes[t, dim]) > 0).astype(np.int64) @ (1 << np.arange(40, dtype=np.int64)) & ((1 << bits.astype(np.int64)) - 1)
-                    yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), part.column(2), part.column(4), pa.array(np.full(len(part), t, np.int32)), pa.array(code)], names=["rep", "label", "vec", "dim", "tree", "code"])
+                    yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), part.column(4), pa.array(np.full(len(part), t, np.int32)), pa.array(code)], names=["rep", "label", "dim", "tree", "code"])
 
-    cut_up = sized.select("rep", "label", "vec", "bits", "dim").mapInArrow(cut, "rep long, label string, vec array<double>, dim int, tree int, code long")
-    counts = cut_up.groupBy("label", "dim", "tree", "code").agg(F.count(F.lit(1)).alias("n"))
-    salted = cut_up.join(counts, ["label", "dim", "tree", "code"]).withColumn("salts", F.expr(f"CAST(ceil(n / {BLOCK}.0) AS int)"))
-    salted = salted.withColumn("salt", F.expr("CAST(pmod(xxhash64(rep, tree), salts) AS int)")).withColumn("other", F.explode(F.expr("sequence(0, salts - 1)")))
-    names = ["label", "dim", "tree", "code", F.least("salt", "other"), F.greatest("salt", "other")]  # blocks of a large leaf meet in pairs
-    grouped = salted.select(F.xxhash64(*names).alias("leaf"), "rep", "vec", "dim", F.expr("CAST(sign(salt - other) AS int)").alias("side")).repartition("leaf").sortWithinPartitions("leaf", "dim")
+    where = ["label", "dim", "tree", "code"]
+    codes = written(sized.select("rep", "label", "vec", "bits", "dim").mapInArrow(cut, "rep long, label string, dim int, tree int, code long"))
+    counted = codes.join(codes.groupBy(*where).agg(F.count(F.lit(1)).alias("n")), where)
+    over = counted.where(F.col("n") > BLOCK).select(F.col("rep").alias("u"), F.col("rep").alias("v"), F.lit(2.0).alias("cos"))
+    vec = held.select(F.col("rep").alias("r"), "vec")
+    meet = counted.where(F.col("n").between(2, BLOCK)).join(vec, F.col("rep") == F.col("r"))
+    grouped = meet.select(F.xxhash64(*where).alias("leaf"), "label", "dim", "rep", "vec").repartition("leaf").sortWithinPartitions("leaf", "label", "dim")
 
-    def compared(rep: np.ndarray, x: np.ndarray, side: np.ndarray) -> pa.RecordBatch:
-        """Edges within one block (side 0), or between two (sides -1 and 1)."""
+    def compared(rep: np.ndarray, x: np.ndarray) -> pa.RecordBatch:
         us, vs, cs = [], [], []
-        one = not side.any()
-        lefts, rights = (np.arange(len(rep)),) * 2 if one else (np.flatnonzero(side < 0), np.flatnonzero(side > 0))
-        for mine, theirs in [(lefts, rights)] if one else [(lefts, rights), (rights, lefts)]:
-            for a in range(0, len(mine) if len(theirs) else 0, 512):  # a block is bounded; its products are taken in strips all the same
-                strip = mine[a : a + 512]
-                cos = x[strip] @ x[theirs].T
-                if one:
-                    cos[np.arange(len(strip)), strip] = -2
-                least = np.full(len(strip), floor)
-                if len(theirs) > k:
-                    least = np.maximum(np.partition(cos, -k, axis=1)[:, -k], floor)
-                i, j = np.nonzero(cos >= np.minimum(least, threshold)[:, None])
-                c, u, v = cos[i, j], strip[i], theirs[j]
-                ok = np.where(c >= threshold, rep[u] < rep[v], c >= least[i])  # a link is met from both its ends, and needed once
-                us.append(rep[u[ok]])
-                vs.append(rep[v[ok]])
-                cs.append(c[ok])
-        u, v = (np.concatenate([np.empty(0, np.int64), *q]) for q in (us, vs))
-        return pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v)), pa.array(np.concatenate([np.empty(0), *cs]))], names=["u", "v", "cos"])
+        for a in range(0, len(rep), 512):  # a leaf is bounded; its products are taken in strips all the same
+            cos = x[a : a + 512] @ x.T
+            cos[np.arange(len(cos)), a + np.arange(len(cos))] = -2
+            least = np.full(len(cos), floor)
+            if len(rep) > k:
+                least = np.maximum(np.partition(cos, -k, axis=1)[:, -k], floor)
+            full = (cos >= threshold).sum(1) > CAP
+            least = np.minimum(least, threshold)
+            if full.any():
+                least[full] = np.partition(cos[full], -CAP, axis=1)[:, -CAP]
+            i, j = np.nonzero(cos >= least[:, None])
+            dense = rep[a : a + 512][full]
+            us += [rep[a + i], dense]
+            vs += [rep[j], dense]
+            cs += [cos[i, j], np.full(len(dense), 2.0)]
+        u, v = np.concatenate(us), np.concatenate(vs)
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v)), pa.array(np.concatenate(cs))], names=["u", "v", "cos"])
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-        for b in batches:
-            keys = np.asarray(b.column(0))
-            ends = np.append(np.flatnonzero(keys[1:] != keys[:-1]) + 1, len(keys)) if len(keys) else []
-            start = 0
-            for end in ends:
-                piece = b.slice(start, end - start)
-                if held and (held[-1].column(0)[0] != piece.column(0)[0] or held[-1].column(2)[0] != piece.column(2)[0]):
-                    yield leafed(held)
-                    held = []
-                held.append(piece)
-                start = end
-        if held:
-            yield leafed(held)
+        for t in groups(batches, 3):
+            yield compared(np.asarray(t.column(3)), unit(t.column(4).chunk(0)))
+
+    return grouped.mapInArrow(join, EDGE).unionByName(over).groupBy("u", "v").agg(F.max("cos").alias("cos"))
+
+
+def groups(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[pa.Table]:
+    """Sorted rows as one table for each value of the first ``keys`` columns."""
+    held: list[pa.RecordBatch] = []
+    for b in batches:
+        if not len(b):
+            continue
+        fresh = np.zeros(len(b), bool)
+        for c in b.columns[:keys]:
+            fresh[1:] |= np.asarray(pa.compute.not_equal(c[1:], c[:-1]))
+        cuts = [0, *np.flatnonzero(fresh).tolist(), len(b)]
+        for start, end in zip(cuts, cuts[1:], strict=False):
+            piece = b.slice(start, end - start)
+            if held and any(held[-1].column(k)[0] != piece.column(k)[0] for k in range(keys)):
+                yield pa.Table.from_batches(held).combine_chunks()
+                held = []
+            held.append(piece)
+    if held:
+        yield pa.Table.from_batches(held).combine_chunks()
+
+
+def stars(link: np.ndarray, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Edges that connect the same vectors as ``link``: from the least of each component to its other members."""
+    rows, cols = link.any(1), link.any(0)
+    link, left, right = link[rows][:, cols], left[rows], right[cols]
+    if not len(left):
+        return left, right
+    far, of_left, of_right = np.iinfo(np.int64).max, left, right
+    while True:
+        to_right = np.minimum(of_right, np.where(link, of_left[:, None], far).min(0))
+        to_left = np.minimum(of_left, np.where(link, to_right, far).min(1))
+        if (to_left == of_left).all() and (to_right == of_right).all():
+            break
+        of_left, of_right = to_left, to_right
+    root, member = np.concatenate([of_left, of_right]), np.concatenate([left, right])
+    return root[root != member], member[root != member]
 
-    def leafed(parts: list[pa.RecordBatch]) -> pa.RecordBatch:
-        t = pa.Table.from_batches(parts).combine_chunks()
-        return compared(np.asarray(t.column(1)), unit(t.column(3).chunk(0)), np.asarray(t.column(4)))
 
-    found = grouped.select("leaf", "rep", "dim", "vec", "side").mapInArrow(join, EDGE)
-    return found.groupBy("u", "v").agg(F.max("cos").alias("cos"))
+def in_full(held: DataFrame, dense: DataFrame, threshold: float) -> DataFrame:
+    """``(a, b, cos, n)`` from comparing the dense vectors (``rep``) with their whole label, block by block.
 
+    Rows with ``n`` are parts of the number of links of a = b, copies included; rows with ``cos`` are
+    links of a dense vector with one that is not; the others connect dense vectors.
+    """
+    marked = held.join(dense.select(F.col("rep").alias("d")), F.col("rep") == F.col("d"), "left").select("rep", "label", "vec", "copies", F.size("vec").alias("dim"), F.col("d").isNotNull().alias("dense"))
+    sizes = marked.groupBy("label", "dim").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("dense").cast("long")).alias("m")).where("m > 0")
+    salts = sizes.select("label", "dim", *[F.ceil(F.col(c) / BLOCK).cast("int").alias(s) for c, s in (("n", "others"), ("m", "owns"))])
+    rows = marked.join(salts, ["label", "dim"])
+    own = rows.where("dense").withColumn("x", F.expr("pmod(xxhash64(rep, 1), owns)")).withColumn("y", F.explode(F.expr("sequence(0L, others - 1L)"))).withColumn("own", F.lit(True))
+    other = rows.withColumn("y", F.expr("pmod(xxhash64(rep, 2), others)")).withColumn("x", F.explode(F.expr("sequence(0L, owns - 1L)"))).withColumn("own", F.lit(False))
+    met = own.unionByName(other).select(F.xxhash64("label", "dim", "x", "y").alias("block"), "label", "dim", "x", "y", "own", "rep", "vec", "copies", "dense")
+    kinds = (pa.int64(), pa.int64(), pa.float64(), pa.int64())
 
-def every_pair(held: DataFrame, threshold: float, k: int) -> DataFrame:
-    """All links: each label is one leaf."""
-    return leaf_edges(held, threshold, k, 2.0, range(1), 1 << 62)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def rows(a: np.ndarray, b: np.ndarray, cos: np.ndarray | None = None, n: np.ndarray | None = None) -> pa.RecordBatch:
+            cols = (np.minimum(a, b), np.maximum(a, b), cos, n)
+            return pa.RecordBatch.from_arrays([pa.nulls(len(a), k) if c is None else pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["a", "b", "cos", "n"])
+
+        for t in groups(batches, 5):
+            mine = np.asarray(t.column(5))
+            rep, x, copies, dense = np.asarray(t.column(6)), unit(t.column(7).chunk(0)), np.asarray(t.column(8)), np.asarray(t.column(9))
+            left, right = np.flatnonzero(mine), np.flatnonzero(~mine)
+            for a in range(0, len(left), BLOCK):  # blocks come out somewhat over BLOCK
+                here = left[a : a + BLOCK]
+                cos = x[here] @ x[right].T
+                link = (cos >= threshold) & (rep[here][:, None] != rep[right])
+                yield rows(rep[here], rep[here], n=link @ copies[right])
+                i, j = np.nonzero(link & ~dense[right])
+                yield rows(rep[here[i]], rep[right[j]], cos=cos[i, j])
+                yield rows(*stars(link[:, dense[right]], rep[here], rep[right][dense[right]]))
+
+    return met.repartition("block").sortWithinPartitions("block", "label", "dim", "x", "y").mapInArrow(run, "a long, b long, cos double, n long")
 
 
 def cosines(pairs: DataFrame, held: DataFrame, at_least: float) -> DataFrame:
@@ -214,9 +272,12 @@ def links_of(held: DataFrame, shared: Broadcast, threshold: float, block: int) -
     return held.select("rep", "label", "vec").mapInArrow(run, "asked long, v long, cos double")
 
 
-def near_duplicates(vectors: DataFrame, threshold: float = 0.93, k: int = 12, floor: float = 0.8, trees: int = 16, leaf: int = 48, rounds: int = 6, target: float = 0.999, turns: int = 4, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label") -> DataFrame:
+def near_duplicates(vectors: DataFrame, threshold: float = 0.93, k: int = 12, floor: float = 0.8, trees: int = 16, leaf: int = 48, rounds: int = 6, target: float = 0.999, turns: int = 4, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label", recalls: list[float | None] | None = None) -> DataFrame:
     """``vec_id, n_links, component_id, kept``, one row per input row.
 
+    The recall of every audit is logged, and appended to ``recalls``; None means that samples had too few
+    links to tell, upon which, as where the last turn misses the target, all vectors are compared in full.
+
     Links join vectors of one label, one length and a cosine of at least
     ``threshold``. A null id, label or vector, a zero vector, and a null or
     non-finite component link with nothing: such a row is its own component.
@@ -225,33 +286,57 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.93, k: int = 12, fl
     """
     rows, held = classes(vectors, id_col, vec_col, label_col)
     held = written(held)
-    edges = written(leaf_edges(held, threshold, k, floor, range(trees), leaf))
+    found = written(leaf_edges(held, threshold, k, floor, range(trees), leaf))
+    dense = written(found.where("u = v").select(F.col("u").alias("rep")))
+    plain, edges = written(outside(held, dense)), written(between(found, dense))
+    release(found)
     fresh = audited = None  # what audits find is kept apart, so that none scores the links of another
     for turn in range(1, turns + 1):
-        edges = descend(edges, held, threshold, k, floor, rounds, fresh)
-        share, true = audit(held, edges, threshold, turn)
+        edges = descend(edges, plain, threshold, k, floor, rounds, fresh)
+        share, true = audit(plain, edges, threshold, turn)
+        LOG.info("audit %d: recall %s", turn, share)
+        if recalls is not None:
+            recalls.append(share)
         audited = true if audited is None else audited.unionByName(true)
         if share is not None and share >= target:
             break
         if share is None or turn == turns:
-            edges = every_pair(held, threshold, k)
+            dense, edges = held.select("rep"), edges.limit(0)
             break
-        again = leaf_edges(held, threshold, k, floor, range(trees * turn, trees * (turn + 1)), leaf)
-        fresh = written(again.join(edges.select("u", "v"), ["u", "v"], "left_anti"))
+        again = written(leaf_edges(plain, threshold, k, floor, range(trees * turn, trees * (turn + 1)), leaf))
+        more = written(again.where("u = v").select(F.col("u").alias("rep")))
+        if not empty(more):
+            dense, plain, edges = written(dense.unionByName(more)), written(outside(plain, more)), written(between(edges, more))
+        fresh = written(between(again, more).join(edges.select("u", "v"), ["u", "v"], "left_anti"))
         edges = written(edges.unionByName(fresh))
-    edges = written(edges.unionByName(audited).groupBy("u", "v").agg(F.max("cos").alias("cos")))
-    links = edges.where(F.col("cos") >= threshold)
+    whole = written(in_full(held, dense, threshold))
+    cross = whole.where("cos IS NOT NULL").select(F.col("a").alias("u"), F.col("b").alias("v"), "cos")
+    links = written(edges.where(F.col("cos") >= threshold).unionByName(audited).unionByName(cross).groupBy("u", "v").agg(F.max("cos").alias("cos")))
     both = links.select("u", "v").unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
     weight = held.select(F.col("rep").alias("v"), "copies")
-    others = both.join(weight, "v").groupBy(F.col("u").alias("rep")).agg(F.sum("copies").alias("others"))
-    roots = connected_components(links, "u", "v")
-    of = held.join(others, "rep", "left").join(roots, F.col("rep") == F.col("node"), "left")
-    of = of.select(F.col("key").alias("k"), F.col("label").alias("l"), F.col("vec").alias("x"), (F.coalesce("others", F.lit(0)) + F.col("copies") - 1).alias("n"), F.coalesce("root", "rep").alias("c"))
+    sums = both.join(weight, "v").groupBy(F.col("u").alias("rep")).agg(F.sum("copies").alias("some"))
+    full = whole.where("n IS NOT NULL").groupBy(F.col("a").alias("rep")).agg(F.sum("n").alias("whole"))
+    roots = connected_components(links.select("u", "v").unionByName(whole.where("cos IS NULL AND a <> b").select(F.col("a").alias("u"), F.col("b").alias("v"))), "u", "v")
+    of = held.join(sums, "rep", "left").join(full, "rep", "left").join(roots, F.col("rep") == F.col("node"), "left")
+    others = F.coalesce("whole", "some", F.lit(0)) + F.col("copies") - 1
+    of = of.select(F.col("key").alias("k"), F.col("label").alias("l"), F.col("vec").alias("x"), others.alias("n"), F.coalesce("root", "rep").alias("c"))
     out = rows.join(of, (F.col("key") == F.col("k")) & (F.col("label") == F.col("l")) & (F.col("vec") == F.col("x")), "left")
     root = F.coalesce("c", "vec_id")
     return out.select("vec_id", F.coalesce("n", F.lit(0)).cast("long").alias("n_links"), root.alias("component_id"), (F.col("vec_id") == root).alias("kept"))
 
 
+def outside(held: DataFrame, dense: DataFrame) -> DataFrame:
+    """Vectors that are not dense."""
+    return held.join(dense, "rep", "left_anti")
+
+
+def between(edges: DataFrame, dense: DataFrame) -> DataFrame:
+    """Edges between vectors that are not dense."""
+    for end in ("u", "v"):
+        edges = edges.join(dense.select(F.col("rep").alias(end)), end, "left_anti")
+    return edges.select("u", "v", "cos").where("u <> v")
+
+
 def oracle(threshold: float = 0.93) -> str:
     """DuckDB SQL for the rows of :func:`near_duplicates`: every pair of a label, then reachability."""
     return f"""WITH RECURSIVE v AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS e FROM embeddings WHERE label IS NOT NULL AND embedding IS NOT NULL

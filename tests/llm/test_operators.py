@@ -277,16 +277,57 @@ def dense(spark, n: int, spread: float, dims: int = 16):
     return x, spark.createDataFrame([(i, [float(c) for c in v], 1) for i, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
 
 
+def reached(ids, links) -> dict[int, int]:
+    """The least id that each id reaches."""
+    root = {int(i): int(i) for i in ids}
+    for _ in ids:
+        for a, b in links:
+            root[a] = root[b] = min(root[a], root[b])
+    return root
+
+
+def test_stars():
+    r = np.random.default_rng(4)
+    for _ in range(200):
+        link = r.random((r.integers(1, 9), r.integers(1, 9))) < 0.25
+        left, right = (r.permutation(50)[:n].astype(np.int64) for n in link.shape)  # an id may be on both sides
+        i, j = np.nonzero(link)
+        a, b = neighbours.stars(link, left, right)
+        ids = [*left, *right]
+        made, want = list(zip(a.tolist(), b.tolist(), strict=True)), list(zip(left[i].tolist(), right[j].tolist(), strict=True))
+        assert reached(ids, made) == reached(ids, want) and len(made) <= len(ids)
+
+
 def test_neighbours_of_dense_groups(spark, monkeypatch):
-    monkeypatch.setattr(neighbours, "BLOCK", 64, raising=False)
-    _, held = neighbours.classes(dense(spark, 600, 1e-7)[1], "vec_id", "embedding", "label")
-    assert neighbours.leaf_edges(held, 0.93, 12, 0.8, range(1), 8).where("cos >= 0.93").count() == 600 * 599 // 2
+    monkeypatch.setattr(neighbours, "BLOCK", 64)
+    x, frame = dense(spark, 600, 1e-7)
+    more = spark.createDataFrame([(1000 + i, [float(c) for c in x[i]], 1) for i in range(5)], frame.schema)
+    got = {r.vec_id: (r.n_links, r.component_id) for r in neighbours.near_duplicates(frame.unionByName(more), leaf=8).collect()}
+    assert set(got.values()) == {(604, 0)} and len(got) == 605
+    _, held = neighbours.classes(frame, "vec_id", "embedding", "label")
+    found = neighbours.leaf_edges(held, 0.93, 12, 0.8, range(2), 8)
+    assert found.where("u = v").count() == 600 and found.count() <= 600 + 2 * 600 * neighbours.CAP
+    whole = neighbours.in_full(held, held.where("rep < 100").select("rep"), 0.93)
+    assert {(r.a, r.n) for r in whole.where("n IS NOT NULL").groupBy("a").agg(F.sum("n").alias("n")).collect()} == {(i, 599) for i in range(100)}
+    assert whole.where("cos IS NOT NULL").count() == 100 * 500
     _, held = neighbours.classes(dense(spark, 80, 1e-3)[1], "vec_id", "embedding", "label")
     ring = spark.createDataFrame([(min(i, j), max(i, j), 0.99) for i in range(80) for j in [(i + d) % 80 for d in (1, 2, 3)]], neighbours.EDGE)
+    named = spark.createDataFrame([(i, [1.0, 0.0], 1, 2, 3, "a", 4.0, 5) for i in range(3)], "vec_id long, embedding array<double>, label int, key int, rep int, node string, cos double, u int")
+    assert {r.n_links for r in neighbours.near_duplicates(named).collect()} == {2}  # columns with names used inside
     found = neighbours.descend(ring, held, 0.93, 12, 0.8, 8)
     assert found.select("u", "v").distinct().count() == found.count() == 80 * 79 // 2
 
 
+@pytest.mark.parametrize("n", [1500, 3000])
+def test_neighbours_of_one_dense_label(spark, n):
+    x, frame = dense(spark, n, 0.2, 32)
+    y = x / np.linalg.norm(x, axis=1, keepdims=True)
+    near = y @ y.T >= 0.93
+    assert near.mean() > 0.9
+    got = {r.vec_id: (r.n_links, r.component_id) for r in neighbours.near_duplicates(frame).collect()}
+    assert got == {i: (int(near[i].sum()) - 1, 0) for i in range(n)}
+
+
 def test_recall_is_secured(spark):
     g = np.random.default_rng(3)
     base = g.standard_normal((300, 16))
@@ -294,8 +335,9 @@ def test_recall_is_secured(spark):
     frame = spark.createDataFrame([(i, [float(c) for c in v], 1) for i, v in enumerate(x)], "vec_id long, embedding array<double>, label int")
     y = x / np.linalg.norm(x, axis=1, keepdims=True)
     want = (y @ y.T >= 0.93).sum(1) - 1
-    got = {r.vec_id: r.n_links for r in neighbours.near_duplicates(frame, trees=1, leaf=8, rounds=0).collect()}
-    assert [got[i] for i in range(2400)] == want.tolist()
+    recalls = []
+    got = {r.vec_id: r.n_links for r in neighbours.near_duplicates(frame, trees=1, leaf=8, rounds=0, recalls=recalls).collect()}
+    assert [got[i] for i in range(2400)] == want.tolist() and len(recalls) >= 2 and recalls[0] < 0.999
     _, held = neighbours.classes(frame, "vec_id", "embedding", "label")
     none = spark.createDataFrame([], neighbours.EDGE)
     (share, one), (_, two) = (neighbours.audit(held, none, 0.93, t, sample=100) for t in (1, 2))
