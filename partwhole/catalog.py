@@ -164,8 +164,8 @@ add(
 LARGE = "CAST(quantity AS DOUBLE) * 144115188075855872"  # a power of two: whole, and over what two decimals hold
 add(
     "v_large_measure",
-    lambda sp, d: vertical(employee(sp, d), E2, [Vertical(LARGE, ("returnflag",), decimal=(38, 0))]),
-    vsql(EMPLOYEE_SQL, E2, [Vertical("CAST(quantity AS DECIMAL(38,0))", ("returnflag",))]),
+    lambda sp, d: vertical(employee(sp, d), E2, [Vertical(LARGE, ("returnflag",), decimal=(38, 0))]).withColumn("pct", F.round("pct", 12)),
+    f"SELECT linestatus, returnflag, round(pct, 12) AS pct FROM ({vsql(EMPLOYEE_SQL, E2, [Vertical('CAST(quantity AS DECIMAL(38,0))', ('returnflag',))])})",
 )
 add(
     "v_decimal_option",

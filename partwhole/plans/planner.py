@@ -65,6 +65,15 @@ def ndv(fact: DataFrame, cols: tuple[str, ...]) -> list[int]:
     return [row[c] for c in cols]
 
 
+def estimated_rows(fact: DataFrame) -> float:
+    """Rows of the fact by the optimizer's statistics, without a job; 0 where it knows nothing."""
+    stats = fact._jdf.queryExecution().optimizedPlan().stats()
+    if stats.rowCount().isDefined():
+        return float(stats.rowCount().get().toString())
+    size = float(stats.sizeInBytes().toString())
+    return 0 if size > 1e18 else size / max(1, fact._jdf.schema().defaultSize())
+
+
 def kinds(q: PercentQuery) -> tuple[list[Vertical], list[Horizontal], list[Aggregate]]:
     return tuple([t for t in q.terms if isinstance(t, k)] for k in (Vertical, Horizontal, Aggregate))
 
@@ -107,7 +116,9 @@ def choose(fact: DataFrame, q: PercentQuery) -> Choice:
             return Choice(o["horizontal_strategy"], "option horizontal_strategy")
         t, policy = across[0], o.get("policy", "cost")
         wide = len(t.domain) if t.domain is not None else CASE_SLOTS + 1
-        return choose_horizontal(policy, ndv(fact, t.by) if policy == "paper" else [], stats.get("rows", 0), wide, stats.get("cells", 0))
+        n = stats.get("rows") or estimated_rows(fact)
+        groups = prod(stats.get("distinct", {}).get(k, FEW_VALUES) for k in q.group_by)
+        return choose_horizontal(policy, ndv(fact, t.by) if policy == "paper" else [], n, wide, stats.get("cells") or min(n, groups * wide))
     return Choice("aggregate", "no percentage")
 
 

@@ -14,7 +14,7 @@ from partwhole.operators.horizontal import horizontal, names, rejoin, several, s
 from partwhole.operators.lattice import lattice, plan_lattice
 from partwhole.operators.olap import both, olap_detail, olap_horizontal
 from partwhole.operators.vertical import STRATEGIES, vertical
-from partwhole.plans.planner import choose_horizontal, choose_vertical, explain_percent, run
+from partwhole.plans.planner import choose, choose_horizontal, choose_vertical, estimated_rows, explain_percent, run
 from partwhole.plans.sqltext import constant, parse, percent_sql, slot_name, to_spark_sql
 from partwhole.sources.storage import Kept, Versions, employee
 from partwhole.spec import Aggregate, Horizontal, PercentQuery, PercentRuleError, Vertical
@@ -277,6 +277,10 @@ def test_options(cities):
     got = {r.state: (r.v, r.h__Dallas, r.top) for r in mixed.collect()}
     assert got == {"CA": (106 / 255, 0, 67), "TX": (149 / 255, 2 / 6, 53)}
     assert "from_fact" in explain_percent(cities, PercentQuery(("state",), (wide,), options={"horizontal_strategy": "from_fact"})) and "fill_post" in explain_percent(cities, q(CITY, fill="post"))
+    lines = employee(cities.sparkSession, SF)
+    assert 600 < estimated_rows(lines) < 600_000
+    by = lambda n, **o: choose(lines, PercentQuery(("linestatus",), (Horizontal("cents", ("linenumber",), "h", tuple((i,) for i in range(n))),), options=o)).strategy
+    assert (by(3), by(12)) == ("from_fact", "from_cells") and by(5, stats={"rows": 100, "cells": 100}) == "from_fact"
     few = choose_vertical([CITY], ("state", "city"), {"state": 2, "city": 10**7})
     assert (few.strategy, few.join) == ("totals_from_cells", "broadcast") and choose_vertical([CITY], ("state", "city"), {"state": 2, "city": 10}).strategy == "agg_window"
 
