@@ -155,7 +155,7 @@ def vocabulary(docs: DataFrame) -> list[str]:
 
 
 def average(docs: DataFrame, words: list[str], start: np.ndarray, rate: float) -> np.ndarray:
-    """One pass over all documents from ``start``; the token-weighted mean of the tasks' parameters."""
+    """One pass over all documents from ``start``; the token-weighted mean of the tasks' parameters, the same for the same tasks."""
     shared = docs.sparkSession.sparkContext.broadcast((words, start))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -182,7 +182,7 @@ def average(docs: DataFrame, words: list[str], start: np.ndarray, rate: float) -
         if seen:
             yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(net.flat), dtype=np.int32)), pa.array(net.flat.astype(np.float64) * seen), pa.array(np.full(len(net.flat), seen, np.int64))], names=["at", "value", "n"])
 
-    sums = docs.mapInArrow(run, "at int, value double, n long").groupBy("at").agg((F.sum("value") / F.sum("n")).alias("value"))
+    sums = docs.mapInArrow(run, "at int, value double, n long").groupBy("at").agg((F.sum(F.col("value").cast("decimal(38,12)")).cast("double") / F.sum("n")).alias("value"))  # decimals: the order of tasks does not matter
     got = sums.toPandas()  # one row per parameter
     out = start.copy()
     out[got["at"].to_numpy()] = got["value"].to_numpy()

@@ -362,6 +362,7 @@ def test_pseudo_likelihood(spark, docs, nothing):
     text = spark.createDataFrame([(i, words(i, 400)) for i in range(30)], "doc_id long, text string")
     vocab = scoring.vocabulary(text)
     start = scoring.Network().flat
+    assert (scoring.average(text, vocab, start, 0.08) == scoring.average(text, vocab, start, 0.08)).all()
     flat, before = start, np.mean([r.mean_log_probability for r in scoring.scores(text, vocab, scoring.Network(start)).collect()])
     for _ in range(3):
         flat = scoring.average(text, vocab, flat, 0.08)
