@@ -1,8 +1,8 @@
 """Times the workload shapes by every method and prints one JSON line.
 
 The facts are the given tables repeated until they have as many rows as the published ones, 1 M for the one-table fact and
-10 M for sales; the queries over the table as given are timed too (``_small``). Each number is the median of the runs into a sink that
-keeps nothing, after a first one; a first run over ten seconds counts by itself. ``ratios`` sets methods side by
+10 M for sales, in files enough for all cores. Each number is the second of two runs into a sink that
+keeps nothing; a first run over three seconds counts by itself. ``ratios`` sets methods side by
 side the way the published tables do: ``insert`` is the reference of those that write their tables.
 """
 
@@ -13,36 +13,36 @@ import os
 import tempfile
 import time
 from collections.abc import Callable
-from statistics import geometric_mean, median
+from statistics import geometric_mean
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from partwhole.sources.storage import employee, insert, sales, sales_lines
-from partwhole.workloads import METHODS, WORKLOADS, run_method
+from partwhole.workloads import METHODS as ALL_METHODS
+from partwhole.workloads import WORKLOADS, run_method
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
+METHODS = [m for m in ALL_METHODS if m != "layout_none"]
 ROWS = {employee: 1_000_000, sales_lines: 10_000_000, sales: 10_000_000}
-SMALL = ("vertical", "h_from_vertical", "h_from_fact", "h_from_cells", "olap")
 
 
-def timed(make: Callable[[], DataFrame], most: int = 3) -> float:
-    times = []
-    for _ in range(most):
+def timed(make: Callable[[], DataFrame]) -> float:
+    for _ in range(2):
         began = time.perf_counter()
         make().write.format("noop").mode("overwrite").save()
-        times.append(time.perf_counter() - began)
-        if times[0] > 10 or sum(times) > 6 and len(times) > 1:
+        took = time.perf_counter() - began
+        if took > 3:
             break
-    return round(median(times[1:] or times), 3)
+    return round(took, 3)
 
 
 def repeated(fact: DataFrame, rows: int) -> DataFrame:
     """At least ``rows`` rows: the whole fact, over and over, written once."""
     times = -(-rows // max(1, fact.count()))
     copies = fact.sparkSession.range(times).select(F.col("id").alias("_copy"))
-    return insert(fact.crossJoin(F.broadcast(copies)).drop("_copy"))
+    return insert(fact.crossJoin(F.broadcast(copies)).drop("_copy").repartition(4 * int(CPUS)))
 
 
 def main() -> None:
@@ -51,13 +51,14 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     given = {f: f(spark, SF_DIR) for f in ROWS}
     large = {f: repeated(given[f], n) for f, n in ROWS.items()}
-    timed(lambda: run_method(large[employee], WORKLOADS["e2"], "vertical"))
+    for m in METHODS:  # code is compiled once, before anything is timed
+        timed(lambda m=m: run_method(given[employee], WORKLOADS["e2"], m))
+    for f, name in ((employee, "e2"), (sales_lines, "s3"), (sales, "s4r")):
+        timed(lambda f=f, name=name: run_method(large[f], WORKLOADS[name], "vertical"))
     queries = {}
     for name, w in WORKLOADS.items():
         for m in METHODS:
             queries[f"w_{name}_{m}"] = timed(lambda w=w, m=m: run_method(large[w.fact], w, m))
-        for m in SMALL:
-            queries[f"w_{name}_{m}_small"] = timed(lambda w=w, m=m: run_method(given[w.fact], w, m))
     at = lambda s, m: queries[f"w_{s}_{m}"]
     pairs = [("olap", "vertical"), ("layout_diff", "insert"), ("update", "insert"), ("totals_from_fact", "insert"), ("shared_scan", "insert"), ("h_from_fact", "h_from_vertical"), ("h_from_cells", "h_from_vertical")]
     across = [m for m in METHODS if m.startswith("h_")]

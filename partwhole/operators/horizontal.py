@@ -19,7 +19,8 @@ from ..spec import Aggregate, Horizontal, amount, rolled, share
 from .vertical import join_totals
 
 MAX_SLOTS = 10_000  # columns, and rows of a broadcast dictionary
-WIDE = 256  # up to so many slots cells are transposed by one test a slot; beyond, by Spark's pivot
+FEW = 32  # up to so many slots a chain of tests costs less than sending a dictionary
+WIDE = 48  # up to so many slots cells are transposed by one test a slot; beyond, by Spark's pivot
 STRATEGIES = ("from_cells", "from_fact", "from_vertical")
 DISPATCH = ("hash", "first_match", "case")
 SHAPES = ("columns", "map", "array")
@@ -60,8 +61,8 @@ def ordinal(by: tuple[str, ...], found: tuple[tuple, ...]) -> Column:
 
 def numbered(rows: DataFrame, by: tuple[str, ...], found: tuple[tuple, ...], at: str) -> DataFrame:
     """``rows`` with the ordinal of their combination, by a join with the broadcast dictionary; other combinations get the number of slots."""
-    if not found:
-        return rows.withColumn(at, F.lit(0))
+    if len(found) <= FEW:
+        return rows.withColumn(at, ordinal(by, found))
     kind = rows.select(*by).schema
     ddl = ", ".join(f"`_of_{f.name}` {f.dataType.simpleString()}" for f in kind)
     made = rows.sparkSession.createDataFrame([(*v, i) for i, v in enumerate(found)], f"{ddl}, `{at}` int")
