@@ -69,8 +69,8 @@ def estimated_rows(fact: DataFrame) -> float:
     """Rows of the fact by the optimizer's statistics, without a job; 0 where it knows nothing."""
     stats = fact._jdf.queryExecution().optimizedPlan().stats()
     if stats.rowCount().isDefined():
-        return float(stats.rowCount().get().toString())
-    size = float(stats.sizeInBytes().toString())
+        return float(str(stats.rowCount().get()))
+    size = float(str(stats.sizeInBytes()))
     return 0 if size > 1e18 else size / max(1, fact._jdf.schema().defaultSize())
 
 
