@@ -95,7 +95,8 @@ class Network:
         np.tanh(h, out=h)
         z = h @ self.w
         z += self.c
-        z -= z.max(1, keepdims=True)
+        if np.abs(self.w).sum(0).max() + np.abs(self.c).max() > 80:  # no output can be larger than this; up to there exp does not overflow
+            z -= z.max(1, keepdims=True)
         return h, z
 
     def log_probabilities(self, ids: np.ndarray) -> np.ndarray:
