@@ -4,7 +4,9 @@ A 64-bit fingerprint is cut into two halves. Two fingerprints within three bits
 agree on one half up to one bit, so each fingerprint looks up the Hamming ball
 of radius one around both its halves in a table keyed by half, and every hit is
 verified over all 64 bits. Only distinct fingerprints take part: copies meet in
-a partial aggregate before anything is shuffled.
+a partial aggregate before anything is shuffled. All joins are merge joins by hint:
+Spark's estimate of the probes leaves out that a ball multiplies rows, so it would send
+them all to the driver to broadcast them.
 """
 
 from __future__ import annotations
@@ -73,16 +75,16 @@ def hamming_links(fps: DataFrame, radius: int = 3, halves: int = 2) -> DataFrame
         stored = held if stored is None else stored.unionByName(held)
         probes = asked if probes is None else probes.unionByName(asked)
     near = F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius
-    return probes.join(stored, "slot").where((F.col("a") < F.col("b")) & near).select("a", "b")
+    return probes.join(stored.hint("merge"), "slot").where((F.col("a") < F.col("b")) & near).select("a", "b")
 
 
 def components(per_row: DataFrame, best: Column, radius: int) -> DataFrame:
     """``(fp, best)``: each fingerprint with the least ``best`` of its component."""
     distinct = written(per_row.groupBy("fp").agg(F.min(best).alias("best")))
     roots = connected_components(hamming_links(distinct, radius))
-    rooted = distinct.join(roots, F.col("fp") == F.col("node"), "left").select("fp", "best", F.coalesce("root", "fp").alias("root"))
+    rooted = distinct.join(roots.hint("merge"), F.col("fp") == F.col("node"), "left").select("fp", "best", F.coalesce("root", "fp").alias("root"))
     least = rooted.groupBy("root").agg(F.min("best").alias("best"))
-    return rooted.select("fp", "root").join(least, "root").select("fp", "best")
+    return rooted.select("fp", "root").join(least.hint("merge"), "root").select("fp", "best")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = 3, shingle: int = 3) -> DataFrame:
@@ -97,7 +99,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     per_row = written(fingerprints(docs, id_col, text_col, shingle))
     of = components(per_row, F.col("doc_id"), radius).select(F.col("fp").alias("key"), F.col("best").alias("component_id"))
     hexed = F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint")
-    return per_row.join(of, F.col("fp") == F.col("key")).select("doc_id", hexed, "component_id")
+    return per_row.join(of.hint("merge"), F.col("fp") == F.col("key")).select("doc_id", hexed, "component_id")
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = 3, shingle: int = 3) -> DataFrame:

@@ -14,7 +14,8 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from partwhole.llm import decontaminate, neighbours, pieces, pii, repeats, scoring, secrets, simhash, tokens, toxicity
+from partwhole.llm import components, decontaminate, neighbours, pieces, pii, repeats, scoring, secrets, simhash, tokens, toxicity
+from partwhole.llm.common import written
 from partwhole.llm.components import connected_components
 
 BPE, SPM = _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("piece_bpe_32k.model")
@@ -74,6 +75,24 @@ def test_hamming_links_by_brute_force(spark):
     assert got == {(a, b) for a in signed for b in signed if a < b and ((a & mask) ^ (b & mask)).bit_count() <= 3}
 
 
+def test_links_are_never_broadcast(spark, docs, monkeypatch):
+    """A ball multiplies its rows by 33, which Spark's estimate leaves out: no join may pass through the driver, however small it looks."""
+    plans = []
+
+    def seen(df):
+        plans.append(df._jdf.queryExecution().executedPlan().toString())
+        return written(df)
+
+    monkeypatch.setattr(simhash, "written", seen)
+    monkeypatch.setattr(components, "written", seen)
+    fps = written(spark.createDataFrame([(v,) for v in (0, 1, 3, 7, 1 << 40, 255 << 8)], "fp long"))
+    assert {x.node: x.root for x in connected_components(seen(simhash.hamming_links(fps))).collect()} == {1: 0, 3: 0, 7: 0, 1 << 40: 0}
+    for out in (simhash.near_duplicates(docs),):
+        seen(out)
+    joins = [p for p in plans if "Join" in p]
+    assert len(joins) > 8 and not [p for p in joins if "Broadcast" in p]
+
+
 def test_components(spark):
     r = random.Random(3)
     links = [(i, i + 1) for i in range(100, 160)] + [(r.randint(0, 60), r.randint(0, 60)) for _ in range(40)] + [(7, 7), (None, 3)]
