@@ -116,4 +116,4 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ra
     per_row = written(fingerprints(docs.select(text.alias("text"), F.struct(*[keys[k].alias(k) for k in ("unnamed", "at", "hash", "size")]).alias("row")), "row", "text", shingle, "struct<unnamed:boolean,at:long,hash:long,size:int>"))
     winners = components(per_row, F.col("doc_id"), radius).select(*[F.col(f"best.{k}").alias(n) for k, n in named.items()]).distinct()
     marked = docs.withColumns({n: keys[k] for k, n in named.items()})
-    return marked.join(winners, list(named.values()), "left_semi").dropDuplicates(list(named.values())).select(*docs.columns)
+    return marked.join(winners.hint("merge"), list(named.values()), "left_semi").dropDuplicates(list(named.values())).select(*docs.columns)

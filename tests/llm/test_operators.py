@@ -87,7 +87,7 @@ def test_links_are_never_broadcast(spark, docs, monkeypatch):
     monkeypatch.setattr(components, "written", seen)
     fps = written(spark.createDataFrame([(v,) for v in (0, 1, 3, 7, 1 << 40, 255 << 8)], "fp long"))
     assert {x.node: x.root for x in connected_components(seen(simhash.hamming_links(fps))).collect()} == {1: 0, 3: 0, 7: 0, 1 << 40: 0}
-    for out in (simhash.near_duplicates(docs),):
+    for out in (simhash.near_duplicates(docs), simhash.keep_one(docs)):
         seen(out)
     joins = [p for p in plans if "Join" in p]
     assert len(joins) > 8 and not [p for p in joins if "Broadcast" in p]
