@@ -34,6 +34,12 @@ def test_against_duckdb(spark, duck, name):
     assert plain(map(tuple, got.select(*[f"`{c}`" for c in cols]).collect())) == plain(want.fetchall())
 
 
+@pytest.mark.parametrize("name", ["v_example"])
+def test_reads_given_tables(spark, name):
+    """The worked examples run on the tables of the folder they are given, not on rows of their own."""
+    assert QUERIES[name](spark, SF).inputFiles()
+
+
 def test_without_sql(spark, duck):
     """The queries without SQL give estimates: they lie near the exact values."""
     assert {n for n in QUERIES if n not in ORACLES} == {"r_sample", "a_approx_distinct", "a_percentile", "u_udtf"} - set(ORACLES)
