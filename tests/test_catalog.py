@@ -34,7 +34,7 @@ def test_against_duckdb(spark, duck, name):
     assert plain(map(tuple, got.select(*[f"`{c}`" for c in cols]).collect())) == plain(want.fetchall())
 
 
-@pytest.mark.parametrize("name", ["v_example", "x_percent_text", "h_example"])
+@pytest.mark.parametrize("name", ["v_example", "x_percent_text", "h_example", "u_udtf"])
 def test_reads_given_tables(spark, name):
     """The worked examples run on the tables of the folder they are given, not on rows of their own."""
     assert QUERIES[name](spark, SF).inputFiles()
