@@ -31,11 +31,21 @@ def scratch_root(spark: SparkSession) -> str:
     return root
 
 
-def written(df: DataFrame) -> DataFrame:
-    """``df`` written once to the shared folder and read back: cuts lineage and survives lost executors."""
+def written(df: DataFrame, keep_shuffles: bool = True) -> DataFrame:
+    """``df`` written once to the shared folder and read back: cuts lineage and survives lost executors.
+
+    Without ``keep_shuffles`` the shuffle files of the write go as soon as it is done, not when the driver next collects garbage.
+    """
     spark = df.sparkSession
     path = f"{scratch_root(spark).rstrip('/')}/partwhole-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    option = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(option, None)
+    if not keep_shuffles:
+        spark.conf.set(option, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(option) if before is None else spark.conf.set(option, before)
     out = spark.read.schema(df.schema).parquet(path)
     out._scratch_path = path
     return out
@@ -50,11 +60,6 @@ def release(df: DataFrame | None) -> None:
         p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
-def sweep(spark: SparkSession) -> None:
-    """Lets Spark's cleaner delete the shuffle files of plans that have run and that nothing refers to: it learns of them when the driver's JVM collects garbage."""
-    spark._jvm.System.gc()
-
-
 def fresh(name: str, df: DataFrame) -> str:
     """``name``, with as many underscores after it as it takes not to be a column of ``df``."""
     taken = {c.lower() for c in df.columns}

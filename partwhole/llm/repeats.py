@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_text, release, sweep, written
+from .common import id_text, release, written
 
 LENGTH, ANCHOR = 200, 64
 SPAN = LENGTH - ANCHOR + 1  # anchors inside one string
@@ -376,13 +376,14 @@ def without_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     classes = found.groupBy("gram", "around").agg(F.count(F.lit(1)).alias("n"))
     again = classes.groupBy("gram").agg(F.count("around").alias("kinds"), F.sum("n").alias("total")).where("total > 1")
     shared = classes.join(again.select(F.col("gram").alias("g"), "kinds"), F.col("gram") == F.col("g")).select(F.col("gram").alias("g"), F.col("around").alias("a"), "n", "kinds")
-    placed = written(found.join(shared, (F.col("gram") == F.col("g")) & (F.col("around") == F.col("a"))).select(*KEY, "at", "gram", "around", "n", "kinds"))
+    placed = written(found.join(shared, (F.col("gram") == F.col("g")) & (F.col("around") == F.col("a"))).select(*KEY, "at", "gram", "around", "n", "kinds"), keep_shuffles=False)
     release(anchors_of)
-    sweep(docs.sparkSession)
     one = placed.where("kinds > 1").groupBy("gram", "around").agg(F.min(F.struct(*KEY, "at")).alias("p")).select("p.*")
     differing = merged_repeats(surroundings(one, t))
     equal = placed.where("n > 1").select(*KEY, F.greatest(F.col("at") - (LENGTH - ANCHOR), F.lit(0)).alias("lo"), (F.col("at") + LENGTH).alias("hi"))
-    spans = equal.unionByName(differing).groupBy(*KEY).agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
+    found_spans = written(equal.unionByName(differing), keep_shuffles=False)  # the texts shuffled for the merges go before those of the last join come
+    release(placed)
+    spans = found_spans.groupBy(*KEY).agg(F.collect_list(F.struct("lo", "hi")).alias("spans"))
     joined = same_document(spans, t, "left").select("doc_id", "text", "spans")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

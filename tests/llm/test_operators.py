@@ -5,6 +5,7 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -481,6 +482,20 @@ def test_repeats(docs, nothing):
     assert repeats.without_repeats(nothing).count() == 0
 
 
+def test_repeats_leave_no_shuffles(spark, docs):
+    """Shuffle files of the earlier steps are gone before the last join, which alone is left in the plan."""
+    def shuffled() -> set:
+        return set(re.findall(r"shuffle_\d+_\d+_\d+\.data", spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles().mkString(" ")))
+
+    before = shuffled()
+    got = repeats.without_repeats(docs)
+    deadline = time.time() + 10
+    while shuffled() - before and time.time() < deadline:
+        time.sleep(0.1)
+    assert not shuffled() - before
+    assert got._jdf.queryExecution().executedPlan().toString().count("MapInArrow") == 1
+
+
 @pytest.mark.parametrize("bucket", [1, 1 << 17])
 def test_repeats_of_edited_passages(spark, monkeypatch, bucket):
     monkeypatch.setattr(repeats, "BUCKET", bucket)
