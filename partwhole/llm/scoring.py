@@ -34,7 +34,8 @@ from .common import id_text, written
 WORDS, SHAPES, SIDE, WIDTH = 95, 32, 2, 16
 PARTS = ["chunk", "word", "at", "doc_id", "n_tokens", "value"]
 EDGE = WORDS + SHAPES  # stands outside a document
-CHUNK = 16384
+ONES = np.ones(EDGE, np.float32)
+CHUNK = BLOCK = 1024  # places at once, whose outputs stay in a core's cache
 ADDED = 0.5  # to the count of every word of a shape, and of one not seen
 
 
@@ -42,9 +43,23 @@ def tokens(text: str | None) -> list[str]:
     return (text or "").lower().split()
 
 
+class Tails(dict):
+    """The hash of a word's last two characters."""
+
+    def __missing__(self, tail: str) -> int:
+        if len(self) > 100_000:
+            self.clear()
+        out = self[tail] = zlib.crc32(tail.encode("utf-8", "surrogatepass")) % 8
+        return out
+
+
+TAILS = Tails()
+
+
 def shape(word: str) -> int:
     """One of SHAPES: length, and a hash of the last two characters."""
-    return WORDS + (min(len(word) // 4, 3) * 8 + zlib.crc32(word[-2:].encode("utf-8", "surrogatepass")) % 8) % SHAPES
+    n = len(word)
+    return WORDS + ((n // 4 if n < 12 else 3) * 8 + TAILS[word[-2:]]) % SHAPES
 
 
 def shape_sql(word: str = "word") -> str:
@@ -105,26 +120,29 @@ class Network:
         for a in range(0, len(ids), CHUNK):
             _, z = self.forward(seen[a : a + CHUNK])
             picked = z[np.arange(len(z)), ids[a : a + CHUNK]].astype(np.float64)
-            out[a : a + CHUNK] = picked - np.log(np.exp(z, out=z).sum(1))
+            out[a : a + CHUNK] = picked - np.log(np.exp(z, out=z) @ ONES)
         return out
 
     def step(self, ids: np.ndarray, seen: np.ndarray, rate: float) -> None:
-        h, z = self.forward(seen)
-        np.exp(z, out=z)
-        z /= z.sum(1, keepdims=True)
-        z[np.arange(len(z)), ids] -= 1
-        z *= rate / math.sqrt(len(z))
-        back = (z @ self.w.T) * (1 - h * h)
-        self.w -= h.T @ z
-        self.c -= z.sum(0)
+        """One gradient step; the gradient is summed over blocks that stay in a core's cache."""
+        scale, n = np.float32(rate / math.sqrt(len(ids))), len(ids)
+        w, c, back = np.zeros_like(self.w), np.zeros_like(self.c), np.empty((n, WIDTH), np.float32)
+        for a in range(0, n, BLOCK):
+            h, z = self.forward(seen[a : a + BLOCK])
+            np.exp(z, out=z)
+            z *= (scale / (z @ ONES))[:, None]
+            z[np.arange(len(z)), ids[a : a + BLOCK]] -= scale
+            w += h.T @ z
+            c += z.sum(0)
+            np.multiply(z @ self.w.T, 1 - h * h, out=back[a : a + BLOCK])
+        self.w -= w
+        self.c -= c
         self.b -= back.sum(0)
         for k in range(2 * SIDE):
-            at = seen[:, k] + self.slot[k]
-            hot = np.zeros((EDGE + 1, WIDTH), np.float32)
+            at = seen[:, k].astype(np.int16)  # small enough for a radix sort
             order = np.argsort(at, kind="stable")
-            firsts = np.flatnonzero(np.diff(at[order], prepend=-1))
-            hot[at[order][firsts] - self.slot[k]] = np.add.reduceat(back[order], firsts)
-            self.e[self.slot[k] : self.slot[k] + EDGE + 1] -= hot
+            firsts = np.flatnonzero(np.diff(at[order], prepend=np.int16(-1)))
+            self.e[at[order][firsts] + self.slot[k]] -= np.add.reduceat(back[order], firsts)
 
 
 def word_counts(docs: DataFrame) -> DataFrame:

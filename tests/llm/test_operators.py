@@ -473,6 +473,27 @@ def repeats_by_brute_force(rows: list[tuple]) -> list[tuple]:
     return sorted(want, key=repr)
 
 
+def test_network_works_in_blocks(monkeypatch):
+    """No more than BLOCK places are held as outputs at once, and a step is that of the whole batch."""
+    rng, sizes = np.random.default_rng(5), []
+    forward = scoring.Network.forward
+    monkeypatch.setattr(scoring.Network, "forward", lambda self, seen: sizes.append(len(seen)) or forward(self, seen))
+    ids = rng.integers(0, scoring.EDGE, 4096).astype(np.int32)
+    seen, net, old = scoring.windows(ids), scoring.Network(), scoring.Network()
+    h, z = forward(old, seen)
+    p = np.exp(z.astype(np.float64))
+    p /= p.sum(1, keepdims=True)
+    assert np.allclose(net.log_probabilities(ids), np.log(p[np.arange(len(ids)), ids]), atol=1e-5)
+    p[np.arange(len(ids)), ids] -= 1
+    p *= 0.08 / len(ids) ** 0.5
+    back = (p @ old.w.T) * (1 - h * h)
+    net.step(ids, seen, 0.08)
+    assert np.allclose(net.w, old.w - h.T @ p, atol=1e-5) and np.allclose(net.c, old.c - p.sum(0), atol=1e-5) and np.allclose(net.b, old.b - back.sum(0), atol=1e-5)
+    for k in range(2 * scoring.SIDE):
+        np.subtract.at(old.e, seen[:, k] + old.slot[k], back)
+    assert np.allclose(net.e, old.e, atol=1e-5) and max(sizes) <= 1024
+
+
 def test_repeats(docs, nothing):
     shared = words(20, 60)
     extra = [(60, words(21, 50) + shared + words(22, 50)), (61, shared + words(23, 70)), (62, words(24, 70) + shared), (63, ("ab" * 300)), (64, "q" * 199), (65, "q" * 199), (66, "w" * 200), (67, "w" * 200), (68, words(25, 60) + words(26, 9) + words(25, 60))]
