@@ -20,7 +20,6 @@ from __future__ import annotations
 import math
 import uuid
 import zlib
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,7 +34,11 @@ WORDS, SHAPES, SIDE, WIDTH = 95, 32, 2, 16
 PARTS = ["chunk", "word", "at", "doc_id", "n_tokens", "value"]
 EDGE = WORDS + SHAPES  # stands outside a document
 ONES = np.ones(EDGE, np.float32)
-CHUNK = BLOCK = 1024  # places at once, whose outputs stay in a core's cache
+BLOCK = 416  # places at once: outputs stay in a core's cache, products are small enough for the library's kernels that copy nothing
+ROWS = np.arange(BLOCK)
+HELD, HELD_BYTES = 2_000_000, 2**27  # words, and their bytes, that a task holds before it counts or lists them
+BATCH = 4096  # places of a gradient step
+GROUP, CHARACTERS = 65536, 2**24  # words, and characters, of the documents that are taken together
 ADDED = 0.5  # to the count of every word of a shape, and of one not seen
 
 
@@ -82,11 +85,49 @@ class Ids(dict):
         return out
 
 
+def classes(words: pa.Array, vocabulary: pa.Array) -> np.ndarray:
+    """What :class:`Ids` gives, for many words at once."""
+    known = pa.compute.index_in(words, vocabulary).fill_null(-1).to_numpy()
+    tails = pa.compute.utf8_slice_codeunits(words, -2).dictionary_encode()
+    hashes = np.array([TAILS[t] for t in tails.dictionary.to_pylist()], np.int32)
+    lengths = np.minimum(pa.compute.utf8_length(words).to_numpy() // 4, 3)
+    return np.where(known < 0, WORDS + (lengths * 8 + hashes[tails.indices.to_numpy()]) % SHAPES, known)
+
+
+def groups(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Array, pa.Array, np.ndarray]]:
+    """Ids of documents, all their words and how many each has, for about GROUP words or CHARACTERS at a time."""
+    docs: list[int | None] = []
+    words: list[str] = []
+    lengths: list[int] = []
+    size = 0
+    for b in batches:
+        for doc_id, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+            found = tokens(text)
+            docs.append(doc_id)
+            words += found
+            lengths.append(len(found))
+            size += len(text or "")
+            if len(words) >= GROUP or size >= CHARACTERS:
+                yield pa.array(docs, pa.int64()), pa.array(words, pa.string()), np.array(lengths)
+                docs, words, lengths, size = [], [], [], 0
+    if docs:
+        yield pa.array(docs, pa.int64()), pa.array(words, pa.string()), np.array(lengths)
+
+
+def stretches(ids: np.ndarray, lengths: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """The ids of up to BATCH places of documents at once and those on both sides of each, one row a place; no place sees another document."""
+    places = np.repeat(np.arange(1, len(lengths) + 1) * SIDE, lengths)
+    places += np.arange(len(places))
+    padded = np.full(len(places) + (len(lengths) + 1) * SIDE, EDGE)
+    padded[places] = ids
+    for a in range(0, len(ids), BATCH):
+        at = places[a : a + BATCH]
+        yield ids[a : a + BATCH], np.stack([padded.take(at + k) for k in range(-SIDE, SIDE + 1) if k]).T
+
+
 def windows(ids: np.ndarray) -> np.ndarray:
-    """The ids on both sides of every place, one row each."""
-    padded = np.concatenate([np.full(SIDE, EDGE, np.int32), ids, np.full(SIDE, EDGE, np.int32)])
-    n = len(ids)
-    return np.stack([padded[k : k + n] for k in range(2 * SIDE + 1) if k != SIDE], 1)
+    """The ids on both sides of every place of one document, one row each."""
+    return np.concatenate([np.empty((0, 2 * SIDE), np.int64), *(seen for _, seen in stretches(ids, np.array([len(ids)])))])
 
 
 class Network:
@@ -101,65 +142,81 @@ class Network:
         self.flat = flat.astype(np.float32).copy()
         ends = np.cumsum([0, *(int(np.prod(s)) for s in self.SHAPES)])
         self.e, self.b, self.w, self.c = (self.flat[a:z].reshape(s) for a, z, s in zip(ends, ends[1:], self.SHAPES, strict=False))
+        self.out = self.flat[ends[2] :].reshape(WIDTH + 1, EDGE)  # w and below it c, the weights of a constant
         self.slot = np.arange(2 * SIDE, dtype=np.int32) * (EDGE + 1)
+        self.inside, self.outputs = np.ones((BLOCK, WIDTH + 1), np.float32), np.empty((BLOCK, EDGE), np.float32)
+        self.changed()
+
+    def changed(self) -> None:
+        """To be called when parameters have changed."""
+        self.tables = self.e.reshape(2 * SIDE, EDGE + 1, WIDTH).copy()
+        self.tables[0] += self.b
+        self.bounded = np.abs(self.w).sum(0).max() + np.abs(self.c).max() <= 75  # no output can be larger than this; up to there neither exp nor its products leave the range
 
     def forward(self, seen: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        h = self.b + self.e[seen[:, 0]]
+        """The hidden layer and the outputs; outputs of up to BLOCK places hold until the next call."""
+        n = len(seen)
+        inside, z = (self.inside[:n], self.outputs[:n]) if n <= BLOCK else (np.ones((n, WIDTH + 1), np.float32), None)
+        h = self.tables[0].take(seen[:, 0], 0)
         for k in range(1, 2 * SIDE):
-            h += self.e[seen[:, k] + self.slot[k]]
-        np.tanh(h, out=h)
-        z = h @ self.w
-        z += self.c
-        if np.abs(self.w).sum(0).max() + np.abs(self.c).max() > 80:  # no output can be larger than this; up to there exp does not overflow
+            h += self.tables[k].take(seen[:, k], 0)
+        inside[:, :WIDTH] = np.tanh(h, out=h)
+        z = np.matmul(inside, self.out, out=z)
+        if not self.bounded:
             z -= z.max(1, keepdims=True)
         return h, z
 
-    def log_probabilities(self, ids: np.ndarray) -> np.ndarray:
-        """Of every token of one document given both its sides."""
-        out, seen = np.empty(len(ids), np.float64), windows(ids)
-        for a in range(0, len(ids), CHUNK):
-            _, z = self.forward(seen[a : a + CHUNK])
-            picked = z[np.arange(len(z)), ids[a : a + CHUNK]].astype(np.float64)
-            out[a : a + CHUNK] = picked - np.log(np.exp(z, out=z) @ ONES)
+    def log_probabilities(self, ids: np.ndarray, seen: np.ndarray | None = None) -> np.ndarray:
+        """Of every token given both its sides; ``seen`` are its windows, by default those of one document."""
+        out, seen = np.empty(len(ids), np.float64), windows(ids) if seen is None else seen
+        for a in range(0, len(ids), BLOCK):
+            _, z = self.forward(seen[a : a + BLOCK])
+            picked = z[ROWS[: len(z)], ids[a : a + BLOCK]].astype(np.float64)
+            out[a : a + BLOCK] = picked - np.log(np.exp(z, out=z) @ ONES)
         return out
 
     def step(self, ids: np.ndarray, seen: np.ndarray, rate: float) -> None:
         """One gradient step; the gradient is summed over blocks that stay in a core's cache."""
         scale, n = np.float32(rate / math.sqrt(len(ids))), len(ids)
         w, c, back = np.zeros_like(self.w), np.zeros_like(self.c), np.empty((n, WIDTH), np.float32)
+        turned = np.ascontiguousarray(self.w.T)
         for a in range(0, n, BLOCK):
             h, z = self.forward(seen[a : a + BLOCK])
-            np.exp(z, out=z)
-            z *= (scale / (z @ ONES))[:, None]
-            z[np.arange(len(z)), ids[a : a + BLOCK]] -= scale
-            w += h.T @ z
-            c += z.sum(0)
-            np.multiply(z @ self.w.T, 1 - h * h, out=back[a : a + BLOCK])
+            total = np.exp(z, out=z) @ ONES
+            z[ROWS[: len(z)], ids[a : a + BLOCK]] -= total
+            shares = scale / total  # applied to the narrow hidden layer instead of all outputs
+            held = h * shares[:, None]
+            w += held.T @ z
+            c += shares @ z
+            np.multiply(z @ turned, shares[:, None] - h * held, out=back[a : a + BLOCK])
         self.w -= w
         self.c -= c
         self.b -= back.sum(0)
         for k in range(2 * SIDE):
             at = seen[:, k].astype(np.int16)  # small enough for a radix sort
             order = np.argsort(at, kind="stable")
-            firsts = np.flatnonzero(np.diff(at[order], prepend=np.int16(-1)))
-            self.e[at[order][firsts] + self.slot[k]] -= np.add.reduceat(back[order], firsts)
+            at = at.take(order)
+            firsts = np.flatnonzero(np.diff(at, prepend=np.int16(-1)))
+            self.e[at[firsts] + self.slot[k]] -= np.add.reduceat(back.take(order, 0), firsts)
+        self.changed()
 
 
 def word_counts(docs: DataFrame) -> DataFrame:
     """``(word, n)`` for every word of the corpus. Tasks count their own words before the shuffle."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        def out(counts: Counter) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(list(counts), pa.string()), pa.array(list(counts.values()), pa.int64())], names=["word", "n"])
-
-        counts: Counter = Counter()
-        for b in batches:
-            for text in b.column(1).to_pylist():
-                counts.update(tokens(text))
-            if len(counts) > 200_000:
-                yield out(counts)
-                counts = Counter()
-        yield out(counts)
+        def out() -> pa.RecordBatch:
+            counts = pa.chunked_array(held, pa.string()).value_counts()
+            return pa.RecordBatch.from_arrays([counts.field(0), counts.field(1)], names=["word", "n"])
+
+        held: list[pa.Array] = []
+        for _, words, _ in groups(batches):
+            held.append(words)
+            if sum(map(len, held)) > HELD or sum(w.nbytes for w in held) > HELD_BYTES:
+                yield out()
+                held = []
+        if held:
+            yield out()
 
     return written(docs.mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n")))
 
@@ -179,25 +236,11 @@ def average(docs: DataFrame, words: list[str], start: np.ndarray, rate: float) -
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words, start = shared.value
-        ids_of, net, held, size, seen = Ids(words), Network(start), [], 0, 0
-
-        def learn() -> None:
-            ids = np.concatenate([i for i, _ in held])
-            around = np.concatenate([w for _, w in held])
-            for a in range(0, len(ids), 4096):
-                net.step(ids[a : a + 4096], around[a : a + 4096], rate)
-
-        for b in batches:
-            for text in b.column(1).to_pylist():
-                ids = np.fromiter(map(ids_of.__getitem__, tokens(text)), np.int32)
-                if len(ids):
-                    held.append((ids, windows(ids)))
-                    size, seen = size + len(ids), seen + len(ids)
-                if size >= 65536:
-                    learn()
-                    held, size = [], 0
-        if held:
-            learn()
+        vocabulary, net, seen = pa.array(words, pa.string()), Network(start), 0
+        for _, found, lengths in groups(batches):
+            for ids, around in stretches(classes(found, vocabulary), lengths):
+                net.step(ids, around, rate)
+            seen += len(found)
         if seen:
             yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(net.flat), dtype=np.int32)), pa.array(net.flat.astype(np.float64) * seen), pa.array(np.full(len(net.flat), seen, np.int64))], names=["at", "value", "n"])
 
@@ -218,20 +261,6 @@ def train(docs: DataFrame, rounds: int = 1, rate: float = 0.08, id_col: str = "d
     return words, Network(flat), counts
 
 
-class Places(dict):
-    """Numbers of words in order of first sight, and the class of each."""
-
-    def __init__(self, fixed: dict[str, int]):
-        super().__init__()
-        self.fixed, self.classes = fixed, []
-
-    def __missing__(self, word: str) -> int:
-        out = self[word] = len(self.classes)
-        known = self.fixed.get(word)
-        self.classes.append(shape(word) if known is None else known)
-        return out
-
-
 def scores(docs: DataFrame, words: list[str], net: Network, counts: DataFrame | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, n_tokens, log_probability, mean_log_probability`` per input row.
 
@@ -248,36 +277,34 @@ def scores(docs: DataFrame, words: list[str], net: Network, counts: DataFrame |
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """One row for each document (word null, ``at`` its number) and one for each rarer word of a chunk (``at`` the numbers of its places' documents)."""
         words, flat = shared.value
-        fixed, net = {w: i for i, w in enumerate(words)}, Network(flat)
-        places, held, first, size = Places(fixed), [], 0, 0
+        vocabulary, net = pa.array(words, pa.string()), Network(flat)
+        rare: list[pa.Array] = []
+        of: list[np.ndarray] = []
+        first = size = volume = 0
         chunk = uuid.uuid4().int >> 65
 
         def listed() -> pa.RecordBatch:
-            number, doc = np.concatenate(held), np.repeat(np.arange(first, first + len(held), dtype=np.int32), [len(h) for h in held])
-            rare = np.asarray(places.classes, np.int32) >= WORDS
-            keep = rare[number]
-            number, doc = number[keep], doc[keep]
-            ends = np.cumsum(np.bincount(number, minlength=len(rare)))[rare]
-            at = pa.ListArray.from_arrays(pa.array(np.append(0, ends).astype(np.int32)), pa.array(doc[np.argsort(number, kind="stable")]))
-            names = pa.array(list(places), pa.string()).filter(pa.array(rare))
-            n = len(names)
+            coded = pa.concat_arrays(rare).dictionary_encode()
+            number, names = coded.indices.to_numpy(), coded.dictionary
+            pairs = np.sort(number.astype(np.int64) << 32 | np.concatenate(of))
+            ends, n = np.cumsum(np.bincount(number, minlength=len(names))), len(names)
+            at = pa.ListArray.from_arrays(pa.array(np.append(0, ends).astype(np.int32)), pa.array((pairs & 0xFFFFFFFF).astype(np.int32)))
             return pa.RecordBatch.from_arrays([pa.array(np.full(n, chunk)), names, at, pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.float64())], names=PARTS)
 
-        for b in batches:
-            sums = []
-            for text in b.column(1).to_pylist():
-                numbers = np.fromiter(map(places.__getitem__, tokens(text)), np.int32)
-                held.append(numbers)
-                size += len(numbers)
-                sums.append(float(net.log_probabilities(np.fromiter(map(places.classes.__getitem__, numbers.tolist()), np.int32, len(numbers))).sum()))
-            n = len(sums)
-            at = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32)), pa.array(np.arange(first + len(held) - n, first + len(held), dtype=np.int32)))
-            lengths = pa.array([len(h) for h in held[len(held) - n :]], pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(n, chunk)), pa.nulls(n, pa.string()), at, b.column(0), lengths, pa.array(sums, pa.float64())], names=PARTS)
-            if len(places) > 400_000 or size > 4_000_000:
+        for doc_ids, found, lengths in groups(batches):
+            n, ids = len(doc_ids), classes(found, vocabulary)
+            doc = np.repeat(np.arange(n), lengths)
+            values = np.concatenate([np.empty(0), *(net.log_probabilities(i, seen) for i, seen in stretches(ids, lengths))])
+            at = pa.ListArray.from_arrays(pa.array(np.arange(n + 1, dtype=np.int32)), pa.array(np.arange(first, first + n, dtype=np.int32)))
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(n, chunk)), pa.nulls(n, pa.string()), at, doc_ids, pa.array(lengths, pa.int64()), pa.array(np.bincount(doc, values, n), pa.float64())], names=PARTS)
+            keep = ids >= WORDS
+            rare.append(found.filter(pa.array(keep)))
+            of.append((doc[keep] + first).astype(np.int32))
+            first, size, volume = first + n, size + len(found), volume + rare[-1].nbytes
+            if size > 3 * HELD or volume > HELD_BYTES:
                 yield listed()
-                first, held, size, places = first + len(held), [], 0, Places(fixed)
-        if held:
+                rare, of, size, volume = [], [], 0, 0
+        if rare:
             yield listed()
 
     parts = written(t.mapInArrow(run, "chunk long, word string, at array<int>, doc_id long, n_tokens long, value double"))

@@ -11,6 +11,7 @@ from collections import Counter
 
 import numpy as np
 from partwhole import _tokenizer_assets
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -494,6 +495,53 @@ def test_network_works_in_blocks(monkeypatch):
     assert np.allclose(net.e, old.e, atol=1e-5) and max(sizes) <= 1024
 
 
+def test_network_takes_documents_together(monkeypatch):
+    """Short documents share blocks of the network, small enough for products that copy nothing; none sees another, and words get the classes of :class:`Ids`."""
+    texts = [words(i, 3 + i % 7) for i in range(300)] + ["İstanbul ΣΑΣ ΟΔΟΣ a\x1cb\x85c\xa0d q\x00z", None, "", " \n ", "\U0001f600\U0001f600 é 日本語", "w" * 5000, "x x"]
+    ids = [*range(len(texts) - 1), None]
+    batches = [pa.RecordBatch.from_arrays([pa.array(ids[a:z], pa.int64()), pa.array(texts[a:z], pa.string())], names=["doc_id", "text"]) for a, z in ((0, 200), (200, len(texts)))]
+    ((doc_ids, found, lengths),) = scoring.groups(iter(batches))
+    split = [scoring.tokens(t) for t in texts]
+    assert doc_ids.to_pylist() == ids and found.to_pylist() == sum(split, []) and lengths.tolist() == [len(w) for w in split]
+    vocabulary = sorted(set(split[0]) | {"x"})
+    number = scoring.Ids(vocabulary)
+    classes = scoring.classes(found, pa.array(vocabulary))
+    assert classes.tolist() == [number[w] for w in found.to_pylist()] and (scoring.classes(found, pa.array([], pa.string())) >= scoring.WORDS).all()
+    net, sizes = scoring.Network(), []
+    want = np.concatenate([net.log_probabilities(np.array([number[w] for w in d], np.int32)) for d in split])
+    forward = scoring.Network.forward
+    monkeypatch.setattr(scoring.Network, "forward", lambda self, seen: sizes.append(len(seen)) or forward(self, seen))
+    got = np.concatenate([net.log_probabilities(i, seen) for i, seen in scoring.stretches(classes, lengths)])
+    assert np.allclose(got, want, atol=1e-6) and len(sizes) == -(-len(found) // scoring.BLOCK) and max(sizes) * (scoring.WIDTH + 1) * scoring.EDGE <= 10**6
+    monkeypatch.setattr(scoring, "CHARACTERS", 100)
+    parts = list(scoring.groups(iter(batches)))
+    assert len(parts) > 30 and sum((d.to_pylist() for d, _, _ in parts), []) == ids and sum((w.to_pylist() for _, w, _ in parts), []) == found.to_pylist()
+
+
+@pytest.mark.parametrize("bound", [74.0, 76.0, 400.0])
+def test_network_of_large_weights(bound):
+    """Steps and scores at and beyond the bound below which outputs are not lowered by their maximum are those in double precision."""
+    rng = np.random.default_rng(6)
+    flat = scoring.Network().flat
+    old = scoring.Network(flat)
+    old.e[:] *= 30  # hidden units near -1 and 1, so that outputs come near the bound
+    old.w[:] *= (bound - np.abs(old.c).max()) / np.abs(old.w).sum(0).max()
+    net = scoring.Network(old.flat)
+    assert net.bounded == (bound < 75)
+    ids = rng.integers(0, scoring.EDGE, 1000).astype(np.int32)
+    seen, e = scoring.windows(ids), old.e.astype(np.float64)
+    h = np.tanh(old.b + sum(e[seen[:, k] + old.slot[k]] for k in range(2 * scoring.SIDE)))
+    z = h @ old.w.astype(np.float64) + old.c
+    p = z - z.max(1, keepdims=True)
+    p -= np.log(np.exp(p).sum(1, keepdims=True))
+    assert np.allclose(net.log_probabilities(ids), p[np.arange(len(ids)), ids], atol=bound * 1e-5)
+    p = np.exp(p)
+    p[np.arange(len(ids)), ids] -= 1
+    p *= 0.08 / len(ids) ** 0.5
+    net.step(ids, seen, 0.08)
+    assert np.allclose(net.w, old.w - h.T @ p, atol=1e-4) and np.allclose(net.c, old.c - p.sum(0), atol=1e-4) and np.allclose(net.b, old.b - ((p @ old.w.T) * (1 - h * h)).sum(0), atol=1e-3)
+
+
 def test_repeats(docs, nothing):
     shared = words(20, 60)
     extra = [(60, words(21, 50) + shared + words(22, 50)), (61, shared + words(23, 70)), (62, words(24, 70) + shared), (63, ("ab" * 300)), (64, "q" * 199), (65, "q" * 199), (66, "w" * 200), (67, "w" * 200), (68, words(25, 60) + words(26, 9) + words(25, 60))]
