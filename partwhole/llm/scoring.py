@@ -38,7 +38,7 @@ BLOCK = 416  # places at once: outputs stay in a core's cache, products are smal
 ROWS = np.arange(BLOCK)
 HELD, HELD_BYTES = 2_000_000, 2**27  # words, and their bytes, that a task holds before it counts or lists them
 BATCH = 4096  # places of a gradient step
-GROUP, CHARACTERS = 65536, 2**24  # words, and characters, of the documents that are taken together
+GROUP, CHARACTERS = 65536, 2**24  # words or documents, and characters, that are taken together
 ADDED = 0.5  # to the count of every word of a shape, and of one not seen
 
 
@@ -95,7 +95,7 @@ def classes(words: pa.Array, vocabulary: pa.Array) -> np.ndarray:
 
 
 def groups(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Array, pa.Array, np.ndarray]]:
-    """Ids of documents, all their words and how many each has, for about GROUP words or CHARACTERS at a time."""
+    """Ids of documents, all their words and how many each has, for about GROUP words or documents, or CHARACTERS, at a time."""
     docs: list[int | None] = []
     words: list[str] = []
     lengths: list[int] = []
@@ -107,7 +107,7 @@ def groups(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.Array, pa.Arr
             words += found
             lengths.append(len(found))
             size += len(text or "")
-            if len(words) >= GROUP or size >= CHARACTERS:
+            if max(len(words), len(docs)) >= GROUP or size >= CHARACTERS:
                 yield pa.array(docs, pa.int64()), pa.array(words, pa.string()), np.array(lengths)
                 docs, words, lengths, size = [], [], [], 0
     if docs:

@@ -516,6 +516,9 @@ def test_network_takes_documents_together(monkeypatch):
     monkeypatch.setattr(scoring, "CHARACTERS", 100)
     parts = list(scoring.groups(iter(batches)))
     assert len(parts) > 30 and sum((d.to_pylist() for d, _, _ in parts), []) == ids and sum((w.to_pylist() for _, w, _ in parts), []) == found.to_pylist()
+    monkeypatch.setattr(scoring, "GROUP", 50)
+    none = pa.RecordBatch.from_arrays([pa.array(range(500), pa.int64()), pa.nulls(500, pa.string())], names=["doc_id", "text"])
+    assert [len(d) for d, _, _ in scoring.groups(iter([none]))] == [50] * 10  # texts without words are not held without end
 
 
 @pytest.mark.parametrize("bound", [74.0, 76.0, 400.0])
